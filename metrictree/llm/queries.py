@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, quality_rules, url_cascade
+from . import cap_filters, language_id, mixing, quality_rules, url_cascade
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,7 +25,15 @@ def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_cascade.filter_urls(_table(spark, sf_dir, "pages")).drop("listed")
 
 
-QUERIES = {"op2_quality_rules": op2_quality_rules, "op7_mixing": op7_mixing, "op8_url_filter": op8_url_filter}
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify_languages(_table(spark, sf_dir, "documents"))
+
+
+def op10_cap_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cap_filters.link_vectors(_table(spark, sf_dir, "embeddings"))
+
+
+QUERIES = {f.__name__: f for f in (op2_quality_rules, op7_mixing, op8_url_filter, op9_language_id, op10_cap_filters)}
 
 _RULE_SQL = "\n".join(
     f"    WHEN (host = '{h}' OR host LIKE '%.{h}') AND starts_with(path, '/{p}') THEN '{act} {h}/{p}'"
