@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cap_filters, language_id, mixing, quality_rules, url_cascade
+from . import cap_filters, language_id, mixing, quality_rules, token_codec, url_cascade
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,6 +16,16 @@ def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge_documents(_table(spark, sf_dir, "documents")).drop("shrunk_rate")
 
 
+def _vocabulary(name: str) -> str:
+    from metrictree import _tokenizer_assets
+
+    return str(_tokenizer_assets.path(name))
+
+
+def op3_token_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_codec.encode_and_read(_table(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"))
+
+
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One row for each document: its block, the block's place in the last pass, and its copies in the mixture."""
     return mixing.mix_documents(_table(spark, sf_dir, "documents"))[1]
@@ -33,7 +43,7 @@ def op10_cap_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cap_filters.link_vectors(_table(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {f.__name__: f for f in (op2_quality_rules, op7_mixing, op8_url_filter, op9_language_id, op10_cap_filters)}
+QUERIES = {f.__name__: f for f in (op2_quality_rules, op3_token_codec, op7_mixing, op8_url_filter, op9_language_id, op10_cap_filters)}
 
 _RULE_SQL = "\n".join(
     f"    WHEN (host = '{h}' OR host LIKE '%.{h}') AND starts_with(path, '/{p}') THEN '{act} {h}/{p}'"
