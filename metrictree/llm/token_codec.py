@@ -30,13 +30,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import need, scratch
+from .word_memo import WordMemo, slices
 
 LIMIT = 18
 BLOCK = 1 << 17
 STRIDE = 64
 END = 0
-_PIECE = 8 << 20
-_MEMO = 350_000
 #: Characters with the White_Space property and the four ASCII separators.
 _WHITE = "\\x09-\\x0d\\x1c-\\x20\\x{85}\\x{a0}\\x{1680}\\x{2000}-\\x{200a}\\x{2028}\\x{2029}\\x{202f}\\x{205f}\\x{3000}"
 _ODD = f" [{_WHITE}]|[{_WHITE}] "
@@ -44,7 +43,7 @@ _ODD = f" [{_WHITE}]|[{_WHITE}] "
 _TAIL = re.compile("( ?[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+)([!-/:-@\\[-`{-~]+)")
 
 
-class Encoder:
+class Encoder(WordMemo):
     """Ids of whole texts by a tokenizers file. Texts are cut before single spaces, where a byte-level pre-tokenizer always
     cuts, and a piece that was seen is not encoded again. Texts with a space beside other white space go whole."""
 
@@ -54,76 +53,27 @@ class Encoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.size = self.tokenizer.get_vocab_size(with_added_tokens=True)
-        self.kind = np.dtype("<u2" if self.size <= 1 << 16 else "<u4")
-        self.code = "H" if self.kind.itemsize == 2 else "I"
-        self.memo: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
-
-    def _fresh(self, texts: list[str]) -> list[bytes]:
-        return [array(self.code, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _learn(self, pieces) -> None:
-        """Every piece gets an entry in the memo, from the one before it or from the tokenizer."""
-        memo, older = self.memo, self.older
-        missing = []
-        for p in dict.fromkeys(pieces):
-            if p not in memo:
-                if p in older:
-                    memo[p] = older[p]
-                else:
-                    missing.append(p)
-        for i in range(0, len(missing), 20_000):
-            part = missing[i : i + 20_000]
-            memo.update(zip(part, self._fresh(part), strict=True))
-
-    def _pieces(self, words: list[str]) -> list[bytes]:
-        if len(self.memo) > _MEMO:
-            self.memo, self.older = {}, self.memo
-        cut = _TAIL.fullmatch
-        halves = [m.groups() if (m := cut(w)) else (w, "") for w in words]
-        self._learn([h for h, _ in halves] + [t for _, t in halves])
-        memo = self.memo
-        return [memo[h] + memo[t] if t else memo[h] for h, t in halves]
+        super().__init__(self.size)
+
+    def fresh(self, pieces: list[str]) -> list[bytes]:
+        return [array(self.code, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
+
+    def halves(self, word: str) -> tuple[str, str]:
+        return m.groups() if (m := _TAIL.fullmatch(word)) else (word, "")
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids, offsets) with the end id after each text."""
         texts = texts.fill_null("").cast(pa.large_string())
-        n = len(texts)
-        odd = np.asarray(pc.match_substring_regex(texts, _ODD)) if n else np.zeros(0, bool)
-        plain = texts.filter(pa.array(~odd))
-        split = pc.split_pattern(plain, " ")
-        if isinstance(split, pa.ChunkedArray):
-            split = split.combine_chunks()
-        flat = split.flatten().dictionary_encode()
-        at = np.asarray(split.offsets).astype(np.int64) - split.offsets[0].as_py() if len(split) else np.zeros(1, np.int64)
-        code = np.asarray(flat.indices).astype(np.int64) * 2 + 1
-        code[at[:-1]] -= 1  # the first of a text has no space before it
-        used = np.zeros(2 * len(flat.dictionary) + 1, bool)
-        used[code] = True
-        codes = np.nonzero(used)[0]
-        names = flat.dictionary.to_pylist()
-        ids = self._pieces([" " + names[c >> 1] if c & 1 else names[c >> 1] for c in codes.tolist()])
-        wide = self.kind.itemsize
-        size = np.fromiter(map(len, ids), np.int64, len(ids)) // wide
-        bank = np.frombuffer(b"".join(ids), self.kind)
-        first = np.cumsum(size) - size
-        place = np.empty(len(used), np.int64)
-        place[codes] = np.arange(len(codes))
-        word = place[code]
-        length = size[word]
-        ends = np.cumsum(length)
-        total = int(ends[-1]) if len(ends) else 0
-        gathered = bank[np.repeat(first[word] - (ends - length), length) + np.arange(total)]
-        text_ends = np.concatenate([[0], ends])[at]  # ids before each plain text
+        odd = np.asarray(pc.match_substring_regex(texts, _ODD)) if len(texts) else np.zeros(0, bool)
+        gathered, text_ends = self.gather(texts.filter(pa.array(~odd)), mark_first=True)
         if not odd.any():
-            own = np.diff(text_ends)
-            out_at = np.concatenate([[0], np.cumsum(own + 1)])
+            out_at = np.concatenate([[0], np.cumsum(np.diff(text_ends) + 1)])
             out = np.full(int(out_at[-1]), END, self.kind)
             keep = np.ones(len(out), bool)
             keep[out_at[1:] - 1] = False
             out[keep] = gathered
             return out, out_at
-        whole = iter(self._fresh(texts.filter(pa.array(odd)).to_pylist()))
+        whole = iter(self.fresh(texts.filter(pa.array(odd)).to_pylist()))
         parts, sizes, j = [], [], 0
         end = np.array([END], self.kind)
         for o in odd.tolist():
@@ -144,16 +94,6 @@ def encoder(path: str) -> Encoder:
     return _ENCODERS[path]
 
 
-def slices(batch: pa.RecordBatch, column: str, most: int = _PIECE) -> Iterator[pa.RecordBatch]:
-    """Runs of rows with about so many bytes in a column, one row at least."""
-    size = np.asarray(pc.binary_length(batch.column(column)).fill_null(0)).astype(np.int64)
-    ends, lo = np.cumsum(size), 0
-    while lo < len(size):
-        hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + most, "right")))
-        yield batch.slice(lo, hi - lo)
-        lo = hi
-
-
 def code_lengths(counts: np.ndarray, limit: int = LIMIT) -> np.ndarray:
     """Length of each id's code, 0 for ids that don't occur: optimal among those of at most ``limit`` bits (package-merge)."""
     used = np.nonzero(counts)[0]
