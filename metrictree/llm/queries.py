@@ -5,13 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cap_filters, html_lstm, language_id, mixing, piece_viterbi, quality_rules, token_codec, url_cascade
+from . import cap_filters, html_lstm, language_id, mixing, piece_viterbi, quality_rules, suffix_dedup, token_codec, url_cascade
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove_repeats(_table(spark, sf_dir, "documents"))
+
+
 def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge_documents(_table(spark, sf_dir, "documents")).drop("shrunk_rate")
 
@@ -51,7 +55,7 @@ def op10_cap_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cap_filters.link_vectors(_table(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {f.__name__: f for f in (op2_quality_rules, op3_token_codec, op5_html_lstm, op6_piece_viterbi, op7_mixing, op8_url_filter, op9_language_id, op10_cap_filters)}
+QUERIES = {f.__name__: f for f in (op1_suffix_dedup, op2_quality_rules, op3_token_codec, op5_html_lstm, op6_piece_viterbi, op7_mixing, op8_url_filter, op9_language_id, op10_cap_filters)}
 
 _RULE_SQL = "\n".join(
     f"    WHEN (host = '{h}' OR host LIKE '%.{h}') AND starts_with(path, '/{p}') THEN '{act} {h}/{p}'"
