@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import cap_filters, html_lstm, language_id, mixing, piece_viterbi, quality_rules, suffix_dedup, token_codec, url_cascade
+from . import cap_filters, html_lstm, language_id, mixing, piece_viterbi, quality_rules, suffix_dedup, token_codec, url_cascade, weighted_minhash
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -20,14 +20,18 @@ def op2_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge_documents(_table(spark, sf_dir, "documents")).drop("shrunk_rate")
 
 
-def _vocabulary(name: str) -> str:
+def vocabulary(name: str) -> str:
     from metrictree import _tokenizer_assets
 
     return str(_tokenizer_assets.path(name))
 
 
 def op3_token_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return token_codec.encode_and_read(_table(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"))
+    return token_codec.encode_and_read(_table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"))
+
+
+def op4_weighted_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return weighted_minhash.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
 def op5_html_lstm(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -35,7 +39,7 @@ def op5_html_lstm(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_piece_viterbi(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return piece_viterbi.encode_documents(_table(spark, sf_dir, "documents"), _vocabulary("piece_bpe_32k.model"), with_ids=False)
+    return piece_viterbi.encode_documents(_table(spark, sf_dir, "documents"), vocabulary("piece_bpe_32k.model"), with_ids=False)
 
 
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -55,7 +59,7 @@ def op10_cap_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cap_filters.link_vectors(_table(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {f.__name__: f for f in (op1_suffix_dedup, op2_quality_rules, op3_token_codec, op5_html_lstm, op6_piece_viterbi, op7_mixing, op8_url_filter, op9_language_id, op10_cap_filters)}
+QUERIES = {f.__name__: f for f in (op1_suffix_dedup, op2_quality_rules, op3_token_codec, op4_weighted_minhash, op5_html_lstm, op6_piece_viterbi, op7_mixing, op8_url_filter, op9_language_id, op10_cap_filters)}
 
 _RULE_SQL = "\n".join(
     f"    WHEN (host = '{h}' OR host LIKE '%.{h}') AND starts_with(path, '/{p}') THEN '{act} {h}/{p}'"
