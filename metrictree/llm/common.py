@@ -81,3 +81,16 @@ def flat_bytes(column) -> tuple[np.ndarray, np.ndarray]:
     off = np.frombuffer(offsets, np.int64)[column.offset : column.offset + n + 1]
     raw = np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8)
     return raw[off[0] : off[-1]], off - off[0]
+
+
+def release() -> None:
+    """Gives memory that numpy and Arrow no longer use back to the system; workers are long-lived and share an executor's limit."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U, flat_bytes, mix64, need
+from .common import U, flat_bytes, mix64, need, release
 from .suffix_sort import equal_windows
 
 WINDOW = 50
@@ -150,13 +150,14 @@ def _cut_documents(docs: DataFrame, keep_text: bool) -> DataFrame:
     total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
     n_blocks = max(least, math.ceil(total / BLOCK_BYTES))
-    n_buckets = max(least, math.ceil(total * 2 / (WINDOW - GRAM + 2) / BUCKET_ANCHORS))
-    n_suffix = 4 * n_buckets
+    wanted = total * 2 / (WINDOW - GRAM + 2) / BUCKET_ANCHORS
+    n_buckets, n_suffix = max(least, math.ceil(wanted)), max(least, math.ceil(4 * wanted))
     extra = ["lang", "source"] if keep_text else []
     base = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("data"), *extra, F.pmod(F.xxhash64("doc_id"), F.lit(n_blocks)).cast("int").alias("block"))
     base = base.repartition("block")
 
     def send_anchors(key: tuple[pa.Scalar, ...], group: pa.Table) -> pa.Table:
+        release()
         b = Block(group)
         order = np.argsort(b.anchor, kind="stable")
         h, doc = b.anchor[order], b.ids[b.doc[order]]
@@ -191,6 +192,7 @@ def _cut_documents(docs: DataFrame, keep_text: bool) -> DataFrame:
     def send_stretches(group: pa.Table, told: pa.Table) -> pa.Table:
         out = []
         if group.num_rows and told.num_rows:
+            release()
             b = Block(group)
             known = np.concatenate([_blob(x, "<u4").astype(U) | U(k) << U(32) for k, x in zip(told.column("bucket").to_pylist(), told.column("keys"), strict=True)])
             state = np.concatenate([_blob(x, np.uint8) for x in told.column("state")])
@@ -208,7 +210,7 @@ def _cut_documents(docs: DataFrame, keep_text: bool) -> DataFrame:
                     size = count[r] + WINDOW - 1
                     ends = np.cumsum(size)
                     index = np.repeat(at_[r] - (ends - size), size) + np.arange(int(ends[-1]))
-                    out.append((k, block, kind, key[r].tobytes(), least_id[i].tobytes(), (count[r] | more[i] * 128).astype(np.uint8).tobytes(), b.data[index].tobytes()))
+                    out.append((k, block, kind, key[r].tobytes(), least_id[i].tobytes(), (count[r] | more[i] * 128).astype(np.uint8).tobytes(), pa.compress(b.data[index].tobytes(), codec="zstd", asbytes=True)))
 
             cool = np.flatnonzero(of == 1)
             if len(cool):
@@ -229,13 +231,16 @@ def _cut_documents(docs: DataFrame, keep_text: bool) -> DataFrame:
         return pa.table([pa.array([o[i] for o in out], t) for i, t in enumerate(kinds)], names=names)
 
     def least_ids(key: tuple[pa.Scalar, ...], group: pa.Table) -> pa.Table:
+        release()
         sent_key = [_blob(x, U) for x in group.column("keys")]
         flat_key = np.concatenate(sent_key)
         ids = np.concatenate([_blob(x, np.int64) for x in group.column("ids")])
         flags = np.concatenate([_blob(x, np.uint8) for x in group.column("counts")])
         count, more = (flags & 127).astype(np.int64), flags > 127
-        data = np.concatenate([_blob(x, np.uint8) for x in group.column("data")])
         size = count + WINDOW - 1
+        ends_sent = np.cumsum([len(x) for x in sent_key])
+        sizes = np.add.reduceat(size, ends_sent - [len(x) for x in sent_key])
+        data = np.concatenate([np.frombuffer(pa.decompress(x.as_py(), int(n), "zstd"), np.uint8) for x, n in zip(group.column("data"), sizes, strict=True)])
         at = np.cumsum(size) - size
         # each content once, with the smallest id of all blocks
         row, low, _ = _least_by_key(flat_key, ids)
@@ -257,7 +262,6 @@ def _cut_documents(docs: DataFrame, keep_text: bool) -> DataFrame:
         of_row = np.searchsorted(flat_key[row], flat_key)
         smaller = np.minimum.reduceat(got, first)[of_row] < ids
         say = smaller | more
-        ends_sent = np.cumsum([len(x) for x in sent_key])
         out = []
         for block, kind, i in zip(group.column("block").to_pylist(), group.column("kind").to_pylist(), np.split(np.arange(len(flat_key)), ends_sent[:-1]), strict=True):
             i = i[say[i]]
@@ -274,6 +278,7 @@ def _cut_documents(docs: DataFrame, keep_text: bool) -> DataFrame:
         kinds = np.array(told.column("kind").to_pylist(), np.int64)
         pick = lambda name, kind, t: np.concatenate([_blob(x, t) for x, k in zip(told.column(name), kinds, strict=True) if k == kind] or [np.zeros(0, t)])
         hot = pick("keys", 1, U)
+        release()
         b = Block(group, hot)
         change = np.zeros(len(b.data) + 1, np.int32)
 
