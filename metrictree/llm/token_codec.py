@@ -2,7 +2,7 @@
 
 Layout of a written corpus (a folder in a store that Spark reaches):
 
-* ``tokens``: one row for each document with its ids, the work table of the two passes; removed at the end.
+* ``tokens``: one row for each document with its ids, and one for each task with its counts; removed at the end.
 * ``codebook``: one row: vocabulary size, code length limit, and one length byte for each id. Codes are canonical
   (shorter first, then by id), so lengths suffice.
 * ``blocks``: one row for each block of whole documents in ascending doc_id order: part, place in the part, ids before
@@ -18,7 +18,6 @@ ids; an empty table gives an empty corpus; extra columns are ignored.
 from __future__ import annotations
 
 import os
-import re
 import zlib
 from array import array
 from collections.abc import Iterator
@@ -29,7 +28,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import need, scratch
+from .common import flat_bytes, need, release, scratch
 from .word_memo import WordMemo, slices
 
 LIMIT = 18
@@ -39,13 +38,18 @@ END = 0
 #: Characters with the White_Space property and the four ASCII separators.
 _WHITE = "\\x09-\\x0d\\x1c-\\x20\\x{85}\\x{a0}\\x{1680}\\x{2000}-\\x{200a}\\x{2028}\\x{2029}\\x{202f}\\x{205f}\\x{3000}"
 _ODD = f" [{_WHITE}]|[{_WHITE}] "
-#: Latin letters, then ASCII punctuation only: always cut between the two.
-_TAIL = re.compile("( ?[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+)([!-/:-@\\[-`{-~]+)")
+#: Bytes by kind: letters (ASCII, and the leads of U+00C0 to U+024F), others that are safe, and bytes that keep a word whole.
+_LETTER, _LEAD, _UNSAFE = (np.zeros(256, bool) for _ in range(3))
+for _c in range(256):
+    _LEAD[_c] = 0xC3 <= _c <= 0xC9
+    _LETTER[_c] = _c < 128 and chr(_c).isalpha() or _LEAD[_c]
+    _UNSAFE[_c] = _c < 32 and _c != 10 or _c in (39, 127) or _c >= 0xC0 and not _LEAD[_c]
+_GROUP = 200
 
 
 class Encoder(WordMemo):
-    """Ids of whole texts by a tokenizers file. Texts are cut before single spaces, where a byte-level pre-tokenizer always
-    cuts, and a piece that was seen is not encoded again. Texts with a space beside other white space go whole."""
+    """Ids of whole texts by a tokenizers file. Texts are cut where a byte-level pre-tokenizer always cuts, and a piece that
+    was seen is not encoded again. Texts with a space beside other white space go whole."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -55,17 +59,61 @@ class Encoder(WordMemo):
         self.size = self.tokenizer.get_vocab_size(with_added_tokens=True)
         super().__init__(self.size)
 
+        self.line = self.tokenizer.encode("\n", add_special_tokens=False).ids
+
     def fresh(self, pieces: list[str]) -> list[bytes]:
-        return [array(self.code, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
+        """Runs of letters go in groups, one a line: a line feed is always a token of its own beside them."""
+        plain = [i for i, p in enumerate(pieces) if p[1:].isalpha() and (p[0] == " " or p[0].isalpha())] if len(self.line) == 1 else []
+        out: list = [None] * len(pieces)
+        groups = [plain[i : i + _GROUP] for i in range(0, len(plain), _GROUP)]
+        for group, e in zip(groups, self.tokenizer.encode_batch_fast(["\n".join([pieces[i] for i in g]) for g in groups], add_special_tokens=False), strict=True):
+            ids = np.array(e.ids, self.kind)
+            ends = np.append(np.flatnonzero(ids == self.line[0]), len(ids)) * self.kind.itemsize
+            blob, lo = ids.tobytes(), 0
+            for i, hi in zip(group, ends.tolist(), strict=True):
+                out[i] = blob[lo:hi]
+                lo = hi + self.kind.itemsize
+        rest = [i for i, o in enumerate(out) if o is None]
+        for i, e in zip(rest, self.tokenizer.encode_batch_fast([pieces[i] for i in rest], add_special_tokens=False), strict=True):
+            out[i] = array(self.code, e.ids).tobytes()
+        return out
 
-    def halves(self, word: str) -> tuple[str, str]:
-        return m.groups() if (m := _TAIL.fullmatch(word)) else (word, "")
+    def pieces(self, texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
+        """(pieces, place of each text's first one) of texts without a space beside white space.
+
+        A piece starts with a text, at a space, and between a run of letters and a run of the rest, where a byte-level
+        pre-tokenizer always cuts. Words with an apostrophe, white space side by side, the start of a special token
+        or anything outside ASCII and Latin letters stay whole.
+        """
+        data, off = flat_bytes(texts)
+        n = len(data)
+        if not n:
+            return pa.array([], pa.large_string()), np.zeros(len(off), np.int64)
+        letter, lead = _LETTER[data], _LEAD[data]
+        letter[1:] |= lead[:-1]
+        space = data == 32
+        opens = space.copy()
+        opens[off[:-1][np.diff(off) > 0]] = True
+        unsafe = _UNSAFE[data]
+        a, b = data[:-1], data[1:]
+        unsafe[1:] |= (a == 10) & (b == 10) | (a == 60) & (b == 124)  # two line feeds, "<|"
+        unsafe[1:] |= (a == 0xC3) & ((b == 0x97) | (b == 0xB7)) | (a == 0xC9) & (b >= 0x90)
+        inner = np.zeros(n, bool)
+        inner[1:] = (letter[1:] != letter[:-1]) & ~space[:-1]
+        word = np.cumsum(opens, dtype=np.int32)
+        whole = np.zeros(int(word[-1]) + 1, bool)
+        whole[word[unsafe]] = True
+        if whole.any():
+            inner &= ~whole[word]
+        starts = np.flatnonzero(opens | inner)
+        bounds = np.append(starts, n)
+        return pa.Array.from_buffers(pa.large_string(), len(starts), [None, pa.py_buffer(bounds.astype(np.int64)), pa.py_buffer(np.ascontiguousarray(data))]), np.searchsorted(starts, off)
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids, offsets) with the end id after each text."""
         texts = texts.fill_null("").cast(pa.large_string())
         odd = np.asarray(pc.match_substring_regex(texts, _ODD)) if len(texts) else np.zeros(0, bool)
-        gathered, text_ends = self.gather(texts.filter(pa.array(~odd)), mark_first=True)
+        gathered, text_ends = self.expand(*self.pieces(texts.filter(pa.array(~odd))))
         if not odd.any():
             out_at = np.concatenate([[0], np.cumsum(np.diff(text_ends) + 1)])
             out = np.full(int(out_at[-1]), END, self.kind)
@@ -184,30 +232,40 @@ def write_corpus(docs: DataFrame, path: str, tokenizer: str, partitions: int | N
     """Encodes ``doc_id, text`` into ``path``."""
     spark = docs.sparkSession
 
+    enc = encoder(tokenizer)
+    size, kind = enc.size, enc.kind
+    shape = pa.schema([("doc_id", pa.int64()), ("ids", pa.binary()), ("counts", pa.binary())])
+
     def tokens(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(tokenizer)
+        total = np.zeros(size, np.int64)
         for whole in batches:
             for b in slices(whole, "text"):
                 ids, at = enc.encode(b.column("text"))
                 wide = ids.dtype.itemsize
                 blob = pa.Array.from_buffers(pa.large_binary(), b.num_rows, [None, pa.py_buffer((at * wide).astype(np.int64)), pa.py_buffer(np.ascontiguousarray(ids))])
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), blob.cast(pa.binary())], ["doc_id", "ids"])
+                total += np.bincount(ids, minlength=size)
+                yield pa.RecordBatch.from_arrays([b.column("doc_id"), blob.cast(pa.binary()), pa.nulls(b.num_rows, pa.binary())], schema=shape)
+            release()
+        if total.any():  # the task's last row
+            yield pa.RecordBatch.from_pylist([{"doc_id": None, "ids": None, "counts": total.astype("<i8").tobytes()}], schema=shape)
 
-    need(docs, doc_id="long", text="string").mapInArrow(tokens, "doc_id long, ids binary").write.option("compression", "zstd").parquet(f"{path}/tokens")
-    found = spark.read.schema("doc_id long, ids binary").parquet(f"{path}/tokens")
-    enc = encoder(tokenizer)
-    size, kind = enc.size, enc.kind
+    schema = "doc_id long, ids binary, counts binary"
+    need(docs, doc_id="long", text="string").mapInArrow(tokens, schema).write.option("compression", "zstd").parquet(f"{path}/tokens")
+    written = spark.read.schema(schema).parquet(f"{path}/tokens")
+    found = written.where("ids is not null").select("doc_id", "ids")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(size, np.int64)
         for b in batches:
-            for x in slices(b, "ids"):
-                total += np.bincount(np.frombuffer(b"".join(x.column("ids").to_pylist()), kind), minlength=size)
+            for x in b.column(0):
+                total += np.frombuffer(x.as_py(), "<i8")
         at = np.nonzero(total)[0]
         yield pa.RecordBatch.from_pydict({"id": pa.array(at.astype(np.int32)), "n": pa.array(total[at])})
 
     counts = np.zeros(size, np.int64)
-    for r in found.select("ids").mapInArrow(count, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect():  # at most the vocabulary
+    tallies = written.where("counts is not null").select("counts").mapInArrow(count, "id int, n long")
+    for r in tallies.groupBy("id").agg(F.sum("n").alias("n")).collect():  # at most the vocabulary
         counts[r["id"]] = r["n"]
     lengths = code_lengths(counts)
     spark.createDataFrame([(size, LIMIT, bytearray(lengths.tobytes()))], "vocabulary int, max_bits int, lengths binary").coalesce(1).write.parquet(f"{path}/codebook")
@@ -244,6 +302,7 @@ def write_corpus(docs: DataFrame, path: str, tokenizer: str, partitions: int | N
                     have = 0
         if held:
             yield done()
+        release()
 
     partitions = partitions or max(found.rdd.getNumPartitions(), int(spark.conf.get("spark.sql.shuffle.partitions")))
     ordered = found.repartitionByRange(partitions, "doc_id").sortWithinPartitions("doc_id", "ids")
@@ -278,6 +337,7 @@ def read_corpus(spark: SparkSession, path: str, with_ids: bool = False) -> DataF
                     columns.append(pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(ids.astype(np.int32))))
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(columns, names)
+        release()
 
     # ids before each part: one row a part
     parts = rows.groupBy("part").agg(F.sum("n").alias("n"))

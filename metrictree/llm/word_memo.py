@@ -9,8 +9,8 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Bytes of text that are taken at once, and words that a memo holds in each of its two generations.
-PIECE = 8 << 20
-MEMO = 350_000
+PIECE = 4 << 20
+MEMO = 250_000
 
 
 def slices(batch: pa.RecordBatch, column: str, most: int = PIECE) -> Iterator[pa.RecordBatch]:
@@ -35,58 +35,54 @@ class WordMemo:
     def fresh(self, pieces: list[str]) -> list[bytes]:
         raise NotImplementedError
 
-    def halves(self, word: str) -> tuple[str, str]:
-        return word, ""
-
-    def _learn(self, pieces) -> None:
-        """Every piece gets an entry in the memo, from the one before it or anew."""
-        memo, older = self.memo, self.older
-        missing = []
-        for p in dict.fromkeys(pieces):
-            if p not in memo:
-                if p in older:
-                    memo[p] = older[p]
-                else:
-                    missing.append(p)
-        for i in range(0, len(missing), 20_000):
-            part = missing[i : i + 20_000]
-            memo.update(zip(part, self.fresh(part), strict=True))
-
     def words(self, words: list[str]) -> list[bytes]:
+        """Ids of different words: from this generation of the memo, from the one before it, or anew."""
         if len(self.memo) > MEMO:
             self.memo, self.older = {}, self.memo
-        pairs = list(map(self.halves, words))
-        self._learn([h for h, _ in pairs] + [t for _, t in pairs if t])
-        memo = self.memo
-        return [memo[h] + memo[t] if t else memo[h] for h, t in pairs]
+        memo, older = self.memo, self.older
+        out = list(map(memo.get, words))
+        missing = []
+        for i, known in enumerate(out):
+            if known is None:
+                word = words[i]
+                if (known := older.get(word)) is None:
+                    missing.append(i)
+                else:
+                    out[i] = memo[word] = known
+        for lo in range(0, len(missing), 20_000):
+            part = missing[lo : lo + 20_000]
+            for i, ids in zip(part, self.fresh([words[i] for i in part]), strict=True):
+                out[i] = memo[words[i]] = ids
+        return out
 
-    def gather(self, texts: pa.Array, mark_first: bool) -> tuple[np.ndarray, np.ndarray]:
-        """(ids, offsets). mark_first: only words that aren't the first of a text get a space in front."""
-        if not len(texts):
-            return np.zeros(0, self.kind), np.zeros(1, np.int64)
-        split = pc.split_pattern(texts, " ")
-        if isinstance(split, pa.ChunkedArray):
-            split = split.combine_chunks()
-        flat = split.flatten().dictionary_encode()
-        at = np.asarray(split.offsets).astype(np.int64) - split.offsets[0].as_py()
-        names = flat.dictionary.to_pylist()
-        code = np.asarray(flat.indices).astype(np.int64)
-        if mark_first:
-            code = code * 2 + 1
-            code[at[:-1]] -= 1
-            used = np.zeros(2 * len(names), bool)
-            used[code] = True
-            codes = np.nonzero(used)[0]
-            place = np.empty(len(used), np.int64)
-            place[codes] = np.arange(len(codes))
-            code = place[code]
-            names = [" " + names[c >> 1] if c & 1 else names[c >> 1] for c in codes.tolist()]
+    def expand(self, pieces, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, offsets) of texts given as an Arrow array of pieces and the place of each text's first one."""
+        flat = pieces.dictionary_encode()
+        # joined by a character that no text has, one long string parts into its words faster than value by value
+        bare = flat.dictionary.cast(pa.string())
+        names = pc.binary_join(pa.ListArray.from_arrays(pa.array([0, len(bare)], pa.int32()), bare), "\uffff")[0].as_py().split("\uffff") if len(bare) else []
+        if len(names) != len(bare):
+            names = bare.to_pylist()
+        code = np.asarray(flat.indices)
         ids = self.words(names)
         size = np.fromiter(map(len, ids), np.int64, len(ids)) // self.kind.itemsize
         bank = np.frombuffer(b"".join(ids), self.kind)
         first = np.cumsum(size) - size
         length = size[code]
         ends = np.cumsum(length)
-        index = np.repeat(first[code] - (ends - length), length)
-        index += np.arange(len(index))
+        if len(ends) and int(ends[-1]) < 1 << 31:  # half the memory
+            index = np.repeat((first[code] - (ends - length)).astype(np.int32), length)
+            index += np.arange(len(index), dtype=np.int32)
+        else:
+            index = np.repeat(first[code] - (ends - length), length)
+            index += np.arange(len(index))
         return bank[index], np.concatenate([[0], ends])[at]
+
+    def gather(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, offsets) of texts whose words are the parts between single spaces."""
+        if not len(texts):
+            return np.zeros(0, self.kind), np.zeros(1, np.int64)
+        split = pc.split_pattern(texts, " ")
+        if isinstance(split, pa.ChunkedArray):
+            split = split.combine_chunks()
+        return self.expand(split.flatten(), np.asarray(split.offsets).astype(np.int64) - split.offsets[0].as_py())
