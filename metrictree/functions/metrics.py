@@ -10,6 +10,7 @@ from collections.abc import Callable, Sequence
 from dataclasses import dataclass, field
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -154,8 +155,6 @@ def register_metric(name: str, distance: Callable[[object, object], float], sql_
         return np.fromiter((distance(q, store[i]) for i in rows), float, len(rows))
 
     def by_udf(a: Column, b: Column) -> Column:
-        import pandas as pd
-
         def run(x: pd.Series, y: pd.Series) -> pd.Series:
             return pd.Series([float(distance(p, q)) for p, q in zip(x, y, strict=True)])
 
