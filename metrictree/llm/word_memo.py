@@ -35,6 +35,9 @@ class WordMemo:
     def fresh(self, pieces: list[str]) -> list[bytes]:
         raise NotImplementedError
 
+    def forget(self) -> None:
+        self.memo, self.older = {}, {}
+
     def words(self, words: list[str]) -> list[bytes]:
         """Ids of different words: from this generation of the memo, from the one before it, or anew."""
         if len(self.memo) > MEMO:
