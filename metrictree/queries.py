@@ -366,7 +366,7 @@ def _with_segments(s, d) -> DataFrame:
 _joined = "FROM a JOIN customer ON c_custkey = obj_id JOIN nation ON n_nationkey = c_nationkey"
 for _kind, _spark in (("rollup", lambda t: t.rollup("n_regionkey", "c_mktsegment")), ("cube", lambda t: t.cube("n_regionkey", "c_mktsegment")), ("grouping_sets", lambda t: t.groupingSets([[F.col("n_regionkey")], [F.col("c_mktsegment")]], "n_regionkey", "c_mktsegment"))):
     _sql = {"rollup": "ROLLUP (n_regionkey, c_mktsegment)", "cube": "CUBE (n_regionkey, c_mktsegment)", "grouping_sets": "GROUPING SETS ((n_regionkey), (c_mktsegment))"}[_kind]
-    _add(f"answers_{_kind}", lambda s, d, f=_spark: f(_with_segments(s, d)).agg(F.count("*").alias("n"), F.round(F.max("dist"), 6).alias("farthest")), f"{_ans} SELECT n_regionkey, c_mktsegment, count(*) AS n, round(max(dist), 6) AS farthest {_joined} GROUP BY {_sql}")
+    _add(f"answers_{_kind}", lambda s, d, f=_spark: f(_with_segments(s, d)).agg(F.count("*").alias("n"), F.round(F.max("dist"), 6).alias("farthest")).withColumns({c: F.coalesce(F.col(c).cast("string"), F.lit("all")) for c in ("n_regionkey", "c_mktsegment")}), f"{_ans} SELECT coalesce(n_regionkey::VARCHAR, 'all') AS n_regionkey, coalesce(c_mktsegment, 'all') AS c_mktsegment, count(*) AS n, round(max(dist), 6) AS farthest {_joined} GROUP BY {_sql.replace("n_regionkey", "nation.n_regionkey").replace("c_mktsegment", "customer.c_mktsegment")}")
 _w = lambda: Window.partitionBy("query_id").orderBy("dist", "obj_id")
 _add("answers_rank_windows", lambda s, d: _rounded(_balances(s, d).select("query_id", "obj_id", "dist", F.rank().over(Window.partitionBy("query_id").orderBy("dist")).alias("rk"), F.dense_rank().over(Window.partitionBy("query_id").orderBy("dist")).alias("dr"), F.ntile(4).over(_w()).alias("quarter"))),
      f"{_ans} SELECT query_id, obj_id, round(dist, 6) AS dist, (rank() OVER (PARTITION BY query_id ORDER BY dist))::INT AS rk, (dense_rank() OVER (PARTITION BY query_id ORDER BY dist))::INT AS dr, (ntile(4) OVER (PARTITION BY query_id ORDER BY dist, obj_id))::INT AS quarter FROM a")
