@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 from .common import cut
 
+ROWS_A_PART = 100_000
+
 
 def components(links: DataFrame) -> DataFrame:
     """``node long, root long`` for each node of ``a long, b long``; root is the smallest node that is reachable.
@@ -18,14 +20,18 @@ def components(links: DataFrame) -> DataFrame:
     e = cut(ok.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
     sign = lambda x: x.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
     last = sign(e)
+    # the table never gets more rows, so a small one stays in few files
+    few = -(-last[0] // ROWS_A_PART)
+    small = lambda x: x.coalesce(few) if 0 < few < x.sparkSession.sparkContext.defaultParallelism else x
+    e = small(e)
     while last[0]:
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("x"), F.least("u", "m").alias("m"))
         large = both.where("v > u").join(low, F.col("u") == F.col("x")).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        large = cut(large)
+        large = cut(small(large))
         low = large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "x")
         moved = large.join(low, F.col("u") == F.col("x")).where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        e = cut(moved.unionByName(low.select(F.col("x").alias("u"), F.col("m").alias("v"))).distinct())
+        e = cut(small(moved.unionByName(low.select(F.col("x").alias("u"), F.col("m").alias("v"))).distinct()))
         now = sign(e)
         if now == last:
             break

@@ -7,7 +7,14 @@ similarity. Documents that agree on all ROWS samples of a band meet in a bucket,
 
 Equal texts form a class first; only the class with its smallest id goes on. A bucket isn't turned into all its pairs:
 in each of several rounds its documents are compared with one hub, and what was found linked counts as one from then
-on. Only documents that are still apart are compared pair by pair; buckets with many of those are first dealt by further samples.
+on. What is still apart then is compared in cells: a bucket's documents outside its largest group with all of the bucket's,
+CHUNK of each side at a time, by matrix products on an executor. Cells return links that span what they join, never all pairs.
+
+Equal texts form a class first; only the class with its smallest id goes on. A bucket isn't turned into all its pairs:
+in each of several rounds its documents are compared with one hub, and what was found linked counts as one from then
+on. Only documents that are still apart are compared pair by pair. Where a bucket still has many of those, as a passage that
+many documents share brings about, they are first dealt by prefixes: two documents that are similar enough share one
+of their rarest shingles, those outside which less than SIMILARITY of the weight is left. That loses no pair.
 
 Edge cases: texts with fewer words than a shingle (null and empty ones too) link with equal texts only, and null is like empty; rows of one
 doc_id and one text are one document; rows with a null doc_id are kept and link with nothing; an empty table gives an empty
@@ -24,8 +31,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import U, cut, flat_bytes, mix64, need, written
-from .graph import components
+from .common import U, cut, flat_bytes, mix64, need, release, written
+from .graph import components, local_roots
 from .word_memo import slices
 
 SHINGLE = 5
@@ -33,8 +40,8 @@ SIMILARITY = 0.8
 BANDS, ROWS = 10, 3
 IDF_BITS = 20
 HUB_ROUNDS = 3
-#: Documents of a bucket that are compared pair by pair; larger buckets are dealt by SPLITS further samples each.
-SMALL, SPLITS, DEPTH = 24, 8, 3
+#: Documents on each side of a cell.
+CHUNK = 512
 _PIECE = 2 << 20
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, *range(9, 14)]] = True
@@ -175,6 +182,7 @@ def signatures(docs: DataFrame, idf, n_samples: int) -> DataFrame:
                 values = pa.array(np.ascontiguousarray(found.T).ravel().view(np.int64))
                 lists = pa.ListArray.from_arrays(pa.array(np.cumsum(size, dtype=np.int32)), values)
                 yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(digest, pa.binary()), lists], ["doc_id", "digest", "samples"])
+            release()
 
     return docs.mapInArrow(sign, "doc_id long, digest binary, samples array<long>")
 
@@ -211,6 +219,7 @@ def _verify(pairs: DataFrame, texts: DataFrame, idf) -> DataFrame:
                     hubs.append(last[1])
                 ok = [similarities(x, y, table) >= SIMILARITY for x, y in zip(sets(b.column("one")), hubs, strict=True)]
                 yield b.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
+            release()
 
     one = texts.select(F.col("doc_id").alias("_a"), F.col("data").alias("one"))
     two = texts.select(F.col("doc_id").alias("_b"), F.col("data").alias("two"))
@@ -218,24 +227,114 @@ def _verify(pairs: DataFrame, texts: DataFrame, idf) -> DataFrame:
     return joined.mapInArrow(check, "a long, b long")
 
 
-def _pairs(members: DataFrame) -> DataFrame:
-    """All pairs of documents of small buckets that aren't linked yet: the lists of a bucket hold SMALL documents at most."""
-    lists = members.groupBy("key").agg(F.collect_list(F.struct("root", "node")).alias("m"))
-    rows = lists.select(F.explode("m").alias("x"), "m").select("x", F.explode("m").alias("y"))
-    rows = rows.where("x.node > y.node and x.root != y.root")
-    return rows.select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
-
-
-def _rooted(members: DataFrame, links: DataFrame | None) -> DataFrame:
-    """Members of buckets in which two documents or more aren't linked, with their roots."""
-    m = members.select("key", "node")
-    if links is not None:
-        roots = components(links).withColumnRenamed("node", "_n")
-        m = m.join(roots, F.col("node") == F.col("_n"), "left").select("key", "node", F.coalesce("root", "node").alias("root"))
-    else:
-        m = m.withColumn("root", F.col("node"))
-    open_ = cut(m.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("n")).where("lo < hi").select(F.col("key").alias("_k"), "n"))
-    return cut(m.join(open_, F.col("key") == F.col("_k")).drop("_k"))
+def _hub_pairs(members: DataFrame, turn: int) -> DataFrame:
+    """Each document of a bucket with the bucket's hub of this round, unless they are linked."""
+    order = F.xxhash64(F.lit(turn), "node")
+    hubs = members.groupBy("key").agg(F.min_by("node", order).alias("hub"), F.min_by("root", order).alias("hub_root"))
+    hubs = cut(hubs).withColumnRenamed("key", "_k")
+    return members.join(hubs, F.col("key") == F.col("_k")).where("root != hub_root").select(F.col("node").alias("a"), F.col("hub").alias("b")).distinct()
+
+
+def cell_similarities(left: list[tuple], right: list[tuple], table: np.ndarray) -> np.ndarray:
+    """Weighted Jaccard of every set of (hash, tf) on the left with every one on the right.
+
+    The smaller of two counts is the number of levels k for which both have k occurrences or more, so sums of minima are inner
+    products over (shingle, level); only those that occur on both sides matter.
+    """
+
+    def unary(sets):
+        n = np.array([len(s) for s, _ in sets])
+        s, tf = np.concatenate([s for s, _ in sets]), np.concatenate([t for _, t in sets]).astype(np.int64)
+        row, size = np.repeat(np.arange(len(sets)), n), np.bincount(np.repeat(np.arange(len(sets)), n), tf * table[_feature(s)].astype(float), len(sets))
+        level = np.arange(int(tf.sum())) - np.repeat(np.cumsum(tf) - tf, tf)
+        s = np.repeat(s, tf)
+        return np.repeat(row, tf), s, mix64(s + level.astype(U) * U(0xD6E8FEB86659FD93)), size
+
+    r1, s1, f1, w1 = unary(left)
+    r2, s2, f2, w2 = unary(right)
+    shared = np.intersect1d(f1, f2)
+    low = np.zeros((len(left), len(right)))
+    for lo in range(0, len(shared), 2048):
+        part = shared[lo : lo + 2048]
+        sides = []
+        for r, s, f, n, weigh in ((r1, s1, f1, len(left), True), (r2, s2, f2, len(right), False)):
+            at = np.minimum(np.searchsorted(part, f), len(part) - 1)
+            hit = part[at] == f
+            m = np.zeros((n, len(part)))
+            m[r[hit], at[hit]] = table[_feature(s[hit])] if weigh else 1.0
+            sides.append(m)
+        low += sides[0] @ sides[1].T
+    total = w1[:, None] + w2[None, :] - low
+    return np.divide(low, total, out=np.zeros_like(low), where=total > 0)
+
+
+def _cells(members: DataFrame, texts: DataFrame, idf) -> DataFrame:
+    """Links ``a, b`` that join all documents of each bucket that are similar enough and not linked yet."""
+    sizes = members.groupBy("key", "root").agg(F.count("*").alias("c"))
+    sizes = sizes.groupBy("key").agg(F.max_by("root", F.struct("c", "root")).alias("major"), F.sum("c").alias("n"), F.max("c").alias("most"))
+    chunks = lambda c: F.ceil(c / CHUNK).cast("int")
+    sizes = cut(sizes.select(F.col("key").alias("_k"), "major", chunks(F.col("n")).alias("k_all"), chunks(F.col("n") - F.col("most")).alias("k_minor")))
+    m = members.select("key", "node", "root").join(sizes, F.col("key") == F.col("_k")).drop("_k")
+    place = F.pmod(F.xxhash64(F.lit(3), "node"), F.lit(1 << 30))
+    upto = lambda c: F.sequence(F.lit(0), F.col(c) - 1)
+    right = m.select("key", "node", "root", F.lit(False).alias("minor"), F.explode(upto("k_minor")).alias("i"), (place % F.col("k_all")).cast("int").alias("j"))
+    minor = m.where("root != major")
+    left = minor.select("key", "node", "root", F.lit(True).alias("minor"), (place % F.col("k_minor")).cast("int").alias("i"), F.explode(upto("k_all")).alias("j"))
+    rows = right.unionByName(left).join(texts.withColumnRenamed("doc_id", "_n"), F.col("node") == F.col("_n")).drop("_n")
+
+    def compare(key: tuple[pa.Scalar, ...], group: pa.Table) -> pa.Table:
+        release()
+        sets = []
+        for b in group.select(["data"]).combine_chunks().to_batches():
+            for part in slices(b, "data", _PIECE // 2):  # a cell may hold long texts
+                doc, s, tf = weighted_sets(*flat_bytes(part.column(0)))
+                at = np.searchsorted(doc, np.arange(part.num_rows + 1))
+                sets += [(s[lo:hi].copy(), tf[lo:hi].copy()) for lo, hi in zip(at, at[1:], strict=False)]
+        node, root = np.asarray(group.column("node")), np.asarray(group.column("root"))
+        minor = np.asarray(group.column("minor"))
+        one, two = np.flatnonzero(minor), np.flatnonzero(~minor)
+        if not len(one) or not len(two):
+            return pa.table({"a": pa.array([], pa.int64()), "b": pa.array([], pa.int64())})
+        ok = (cell_similarities([sets[i] for i in one], [sets[i] for i in two], idf.value) >= SIMILARITY) & (root[one][:, None] != root[two][None, :])
+        x, y = np.nonzero(ok)
+        x, y = one[x], two[y]
+        # a spanning set: links between the groups that are joined
+        names, group_of = np.unique(root, return_inverse=True)
+        joined = local_roots(len(names), group_of[x], group_of[y])
+        pick, linked = [], np.arange(len(names))
+        for p, q in zip(x.tolist(), y.tolist(), strict=True):
+            a, b = linked[group_of[p]], linked[group_of[q]]
+            if a != b:
+                linked[linked == max(a, b)] = min(a, b)
+                pick.append((node[p], node[q]))
+                if len(np.unique(linked)) == len(np.unique(joined)):
+                    break
+        return pa.table({"a": pa.array([p for p, _ in pick], pa.int64()), "b": pa.array([q for _, q in pick], pa.int64())})
+
+    return rows.groupBy("key", "i", "j").applyInArrow(compare, "a long, b long")
+
+
+class _Links:
+    """What is linked so far: each document with the smallest one of its group."""
+
+    def __init__(self):
+        self.roots: DataFrame | None = None
+
+    def add(self, found: DataFrame) -> None:
+        found = written(found, "links")
+        if self.roots is not None:
+            found = found.unionByName(self.roots.where("node != root").select(F.col("node").alias("a"), F.col("root").alias("b")))
+        self.roots = cut(components(found))
+
+    def open(self, members: DataFrame) -> DataFrame:
+        """``key, node, root, n`` of buckets in which two documents or more aren't linked."""
+        m = members.select("key", "node")
+        if self.roots is None:
+            m = m.withColumn("root", F.col("node"))
+        else:
+            m = m.join(self.roots.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("key", "node", F.coalesce("root", "node").alias("root"))
+        apart = m.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("n")).where("lo < hi").select(F.col("key").alias("_k"), "n")
+        return cut(m.join(cut(apart), F.col("key") == F.col("_k")).drop("_k"))
 
 
 def find_groups(docs: DataFrame) -> DataFrame:
@@ -250,39 +349,24 @@ def find_groups(docs: DataFrame) -> DataFrame:
     placed = signed.select("doc_id", "digest").join(classes, (F.col("digest") == F.col("_d")) & F.col("doc_id").isNotNull(), "left").select("doc_id", "class_id")
     placed = cut(placed)
     reps = signed.where("size(samples) > 0").join(classes, (F.col("digest") == F.col("_d")) & (F.col("doc_id") == F.col("class_id")))
-    reps = cut(reps.select("doc_id", "samples").dropDuplicates(["doc_id"]))
+    reps = reps.select("doc_id", "samples").dropDuplicates(["doc_id"])
     keys = F.array(*[F.xxhash64(F.lit(i), *[F.col("samples")[i * ROWS + j] for j in range(ROWS)]) for i in range(BANDS)])
-    members = reps.select(F.col("doc_id").alias("node"), F.posexplode(keys).alias("band", "key"))
-    members = _rooted(members, None)
+    links = _Links()
+    members = links.open(cut(reps.select(F.col("doc_id").alias("node"), F.explode(keys).alias("key"))))
     # texts of the documents that meet another one
     wanted = members.select(F.col("node").alias("_n")).distinct()
-    texts = d.join(wanted, F.col("doc_id") == F.col("_n")).select("doc_id", "data")
-    texts = written(texts, "candidates")
-    links = None
+    texts = written(d.join(wanted, F.col("doc_id") == F.col("_n")).select("doc_id", "data").dropDuplicates(["doc_id"]), "candidates")
+
     for turn in range(HUB_ROUNDS):
-        hubs = members.groupBy("key").agg(F.min_by("node", F.xxhash64(F.lit(turn), "node")).alias("hub"), F.min_by("root", F.xxhash64(F.lit(turn), "node")).alias("hub_root"))
-        hubs = cut(hubs).withColumnRenamed("key", "_k")
-        pairs = members.join(hubs, F.col("key") == F.col("_k")).where("root != hub_root").select(F.col("node").alias("a"), F.col("hub").alias("b")).distinct()
-        found = written(_verify(pairs, texts, idf), "links")
-        links = found if links is None else links.unionByName(found)
-        members = _rooted(members, links)
-        if members.isEmpty():
-            break
-    for depth in range(DEPTH + 1):
         if members.isEmpty():
             break
-        small = members if depth == DEPTH else members.where(F.col("n") <= SMALL)
-        found = written(_verify(_pairs(small).distinct(), texts, idf), "links")
-        links = links.unionByName(found)
-        large = members.where(F.col("n") > SMALL)
-        if depth == DEPTH or large.isEmpty():
-            break
-        # by SPLITS further samples: two documents at the limit share none of them once in 0.2 ** -SPLITS cases
-        more = F.transform(F.sequence(F.lit(0), F.lit(SPLITS - 1)), lambda j: F.xxhash64("key", j, F.element_at("samples", (F.pmod(F.xxhash64("key", F.lit(depth)), F.lit(BANDS * ROWS)) + j * 3) % (BANDS * ROWS) + 1)))
-        dealt = large.select("key", "node").join(reps.withColumnRenamed("doc_id", "_n"), F.col("node") == F.col("_n")).select("node", F.explode(more).alias("key"))
-        members = _rooted(dealt, links)
-    roots = components(links).withColumnRenamed("node", "_n")
-    out = placed.join(roots, F.col("class_id") == F.col("_n"), "left")
+        links.add(_verify(_hub_pairs(members, turn), texts, idf))
+        members = links.open(members)
+    if not members.isEmpty():
+        links.add(_cells(members, texts, idf))
+    if links.roots is None:
+        return placed.select("doc_id", "class_id", F.col("class_id").alias("group_id"), F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)).alias("kept"))
+    out = placed.join(links.roots.withColumnRenamed("node", "_n"), F.col("class_id") == F.col("_n"), "left")
     out = out.select("doc_id", "class_id", F.coalesce("root", "class_id").alias("group_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("group_id"), F.lit(True)))
 
