@@ -12,11 +12,11 @@ from pyspark.sql import functions as F
 from .functions import measures
 from .functions.geometry import LevelGeometry
 from .functions.metrics import ABS_DIFF, EDIT, HAMMING_BITS, HAMMING_TEXT, JACCARD, L1, L2, LINF, register_metric
-from .operators import learned, lipschitz, rings, scan, search, tree
+from .operators import frontier, learned, lipschitz, rings, scan, search, tree
 from .operators.baselines import FAMILIES, Family
 from .operators.objects import expand_members, prepare
 from .plans.planner import choose
-from .sources import fixtures
+from .sources import fixtures, sql_surface
 from .streaming import streams
 
 QUERIES: dict = {}
@@ -395,13 +395,13 @@ def _events(s, d) -> DataFrame:
     return fixtures.events2(s, d).select(F.col("id").alias("query_id"), F.col("ts").cast("timestamp").alias("ts"), "user_id", F.col("obj").alias("q_obj"))
 
 
-def _stream(s, d, shape) -> DataFrame:
+def _stream(s, d, shape, mode="complete") -> DataFrame:
     """Events as a stream of files, each matched with twenty reference values, counted by windows."""
     folder = f"{s.conf.get('spark.checkpoint.dir', None) or '/tmp/metrictree-checkpoints'}/stream-{random.getrandbits(64):x}"
     _events(s, d).repartition(4).write.parquet(f"{folder}/in")
     raw = streams.file_stream(s, f"{folder}/in", _events(s, d).schema, 100)
     refs = s.range(20).select(F.col("id").alias("obj_id"), F.array((F.col("id") * 10).cast("double"), F.lit(5.0)).alias("obj"))
-    return streams.run_once(shape(streams.match_stream(raw, refs, L2, 10.0)), folder, "complete" if shape is not streams.match_stream else "append")
+    return streams.run_once(shape(streams.match_stream(raw, refs, L2, 10.0)), folder, mode)
 
 
 _matched = "WITH e AS (SELECT event_id, ts, user_id, value, coalesce((props::JSON ->> '$.k')::DOUBLE, 0) AS k FROM events), m AS (SELECT e.*, i FROM e, (SELECT unnest(range(20)) AS i) WHERE sqrt((value - 10.0 * i) ** 2 + (k - 5.0) ** 2) <= 10)"
@@ -413,6 +413,91 @@ _add("nearest_previous_event", lambda s, d: streams.nearest_previous(fixtures.ev
 SELECT a.event_id, round(min(sqrt((a.v - b.v) ** 2 + (a.k - b.k) ** 2)), 6) AS dist FROM e a LEFT JOIN e b ON a.user_id = b.user_id AND b.i < a.i AND b.i >= a.i - 5 GROUP BY a.event_id""")
 
 
+_add("range_frontier_sql", lambda s, d: _rounded(frontier.frontier_range(_index(s, d, "words_es"), _asked(s, d, "words_es", r=2.0))), range_sql("words_es", 2.0))
+_add("node_distortion", lambda s, d: frontier.node_distortion(_index(s, d, "vec2")))
+_add("expected_distortion", lambda s, d: s.createDataFrame(frontier.expected_distortion(_small(s, d), L2)))
+_add("beta_costs", lambda s, d: s.createDataFrame(frontier.beta_costs(objects(s, d, "bits48"), HAMMING_BITS)))
+
+
+def _tune_m(s, d) -> DataFrame:
+    """Distance computations of nearest-neighbour search for several numbers of feature objects."""
+    ix, out = _index(s, d, "vec4"), None
+    for m in (2, 4, 8, 15):
+        q = learned.initial_radius(ix, _learned(s, d, "vec4", "gbt", m), _asked(s, d, "vec4", 20, k=10)).select("query_id", "q_obj", "k", "r0")
+        row = search.costs(search.knn_raw(ix, q, starts="r0")).agg(F.lit(m).alias("m"), F.avg("n_dist").alias("n_dist"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+_add("tune_m", _tune_m)
+
+
+def _udtf(s, d) -> DataFrame:
+    sql_surface.register(s, "words_es", _index(s, d, "words_es"), "string")
+    asked = _asked(s, d, "words_es", r=2.0)
+    asked.createOrReplaceTempView("asked_words")
+    return _rounded(s.sql("SELECT query_id, t.obj_id, t.dist FROM asked_words, LATERAL words_es_range(q_obj, r) t"))
+
+
+_add("udtf_range", _udtf, range_sql("words_es", 2.0))
+
+
+def _medoid(s, d) -> DataFrame:
+    """Of the vectors of a label, the one with the least sum of distances; a grouped aggregate on Arrow batches."""
+    import numpy as np
+    import pandas as pd
+
+    def medoid(ids: pd.Series, objs: pd.Series) -> int:
+        x = np.array(objs.tolist(), float)
+        sums = np.sqrt(((x[:, None] - x[None]) ** 2).sum(axis=2)).sum(axis=1)
+        return int(ids.iloc[np.lexsort((ids.to_numpy(), np.round(sums, 9)))[0]])
+
+    medoid.__annotations__ = {"ids": pd.Series, "objs": pd.Series, "return": int}
+    agg = F.pandas_udf(medoid, "long")
+    v = fixtures.vectors(s, d, 2).join(fixtures.table(s, d, "embeddings").select(F.col("vec_id").alias("_v"), "label"), F.col("id") == F.col("_v"))
+    return v.groupBy("label").agg(agg("id", "obj").alias("medoid"))
+
+
+_add("udaf_medoid", _medoid,
+     """WITH v AS (SELECT vec_id, label, list_slice(embedding::DOUBLE[], 1, 2) AS o FROM embeddings), t AS (SELECT a.label, a.vec_id, round(sum(list_distance(a.o, b.o)), 9) AS t FROM v a JOIN v b ON a.label = b.label GROUP BY 1, 2)
+SELECT label, arg_min(vec_id, struct_pack(t := t, v := vec_id)) AS medoid FROM t GROUP BY label""")
+_add("self_join_bits48", lambda s, d: _rounded(search.range_search(_index(s, d, "bits48"), _asked(s, d, "bits48", 100, r=9.0)).where("obj_id <> query_id")), f"WITH {_ctes('bits48', 100)} SELECT query_id, obj_id, round(dist, 6) AS dist FROM d WHERE dist <= 9 AND obj_id <> query_id")
+_add("first_level_siblings", lambda s, d: _index(s, d, "vec2").centers.where((F.col("parent_cp") == _index(s, d, "vec2").root_id) & (F.col("start_lev") == 1)).select("cp_id", "dis2cp", "l"))
+_add("answers_lag", lambda s, d: _balances(s, d).select("query_id", "obj_id", F.round(F.col("dist") - F.lag("dist").over(_w()), 6).alias("gap"), F.coalesce(F.lead("obj_id").over(_w()), F.lit(-1)).alias("next_obj")),
+     f"{_ans} SELECT query_id, obj_id, round(dist - lag(dist) OVER w, 6) AS gap, coalesce(lead(obj_id) OVER w, -1) AS next_obj FROM a WINDOW w AS (PARTITION BY query_id ORDER BY dist, obj_id)")
+_add("answers_union", lambda s, d: _ids(_balances(s, d)).unionByName(_ids(_others(s, d))).distinct(), f"{_ans} SELECT query_id, obj_id FROM a UNION SELECT query_id, obj_id FROM a WHERE obj_id <> query_id")
+_add("bit_ops", lambda s, d: objects(s, d, "bits48").groupBy(F.bit_count("obj").alias("ones")).agg(F.count("*").alias("n")), f"WITH {_ctes('bits48')} SELECT bit_count(obj)::INT AS ones, count(*) AS n FROM objs GROUP BY 1")
+_add("array_ops", lambda s, d: objects(s, d, "vec4").select("obj_id", F.round(F.array_max("obj"), 6).alias("top"), F.round(F.aggregate("obj", F.lit(0.0), lambda a, x: a + x), 6).alias("total"), F.size(F.filter("obj", lambda x: x > 0)).alias("positive")),
+     f"WITH {_ctes('vec4')} SELECT obj_id, round(list_max(obj), 6) AS top, round(list_sum(obj), 6) AS total, len(list_filter(obj, lambda x: x > 0))::INT AS positive FROM objs")
+_add("distinct_exact", lambda s, d: fixtures.table(s, d, "orders").agg(F.count_distinct("o_custkey").alias("customers")), "SELECT count(DISTINCT o_custkey) AS customers FROM orders")
+_add("distinct_approx", lambda s, d: fixtures.table(s, d, "orders").agg(F.approx_count_distinct("o_custkey", 0.02).alias("customers")))
+
+
+def _as_of(s, d) -> DataFrame:
+    """Each event with its user's last earlier event of a value above 50."""
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    return fixtures.table(s, d, "events").select("event_id", F.last(F.when(F.col("value") > 50, F.col("event_id")), ignorenulls=True).over(w).alias("reference")).fillna(-1, ["reference"])
+
+
+_add("asof_reference_event", _as_of,
+     "SELECT event_id, coalesce(last_value(CASE WHEN value > 50 THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), -1) AS reference FROM events")
+
+
+def _intervals(s, d) -> DataFrame:
+    """Pairs of a user's events within an hour: an equi-join on user and hour bin, then the exact bound."""
+    e = fixtures.table(s, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
+    hour = 3_600_000_000
+    a = e.withColumn("bin", F.floor(F.col("t") / hour))
+    b = e.select(F.col("event_id").alias("other"), F.col("user_id").alias("u2"), F.col("t").alias("t2"), F.explode(F.array(F.floor(F.col("t") / hour), F.floor(F.col("t") / hour) - 1)).alias("bin2"))
+    return a.join(b, (F.col("user_id") == F.col("u2")) & (F.col("bin") == F.col("bin2")) & (F.col("t2") - F.col("t")).between(0, hour) & (F.col("event_id") != F.col("other"))).agg(F.count("*").alias("pairs"))
+
+
+_add("interval_join_events", _intervals, "SELECT count(*) AS pairs FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND a.event_id <> b.event_id")
+_add("stream_session", lambda s, d: _stream(s, d, lambda m: streams.sessions(m, "30 minutes")).groupBy().agg(F.sum("n").alias("matches")), f"{_matched} SELECT count(*) AS matches FROM m")
+_add("stream_range_events", lambda s, d: _rounded(_stream(s, d, lambda m: m, "append")).select("query_id", "obj_id", "dist"),
+     f"{_matched} SELECT event_id AS query_id, i AS obj_id, round(sqrt((value - 10.0 * i) ** 2 + (k - 5.0) ** 2), 6) AS dist FROM m")
+
+
 def _worked_example(s, d) -> DataFrame:
     """Edit distances of the six sequences, and the weights of the levels for beta 0.97."""
     o = fixtures.dna6(s)
