@@ -38,7 +38,7 @@ from .word_memo import slices
 SHINGLE = 5
 SIMILARITY = 0.8
 BANDS, ROWS = 10, 3
-IDF_BITS = 20
+IDF_BITS, IDF_SHARE = 20, 0.25
 HUB_ROUNDS = 3
 #: Documents on each side of a cell.
 CHUNK = 512
@@ -162,7 +162,9 @@ def _gamma_tables_cached():
 
 
 def idf_table(df: np.ndarray, n_docs: int) -> np.ndarray:
-    return (np.log((1 + n_docs) / (1 + df)) + 1).astype(np.float32)
+    """From 1 (in every document) to 1 + IDF_SHARE (in none): a document's own copies make its shingles frequent, and a steeper scale
+    would let the few words in which copies differ outweigh the many that they share."""
+    return (1 + IDF_SHARE * np.log((1 + n_docs) / (1 + df)) / np.log(2 + n_docs)).astype(np.float32)
 
 
 def signatures(docs: DataFrame, idf, n_samples: int) -> DataFrame:

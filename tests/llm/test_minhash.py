@@ -11,7 +11,7 @@ def brute(rows):
     sets = {i: Counter(tuple(w[j : j + 5]) for j in range(len(w) - 4)) for i, t in rows for w in [re.findall(r"[^\x20\x09-\x0D]+", t or "")]}
     df = Counter(k for c in sets.values() for k in c)
     n, ids = len(rows), [i for i, _ in rows]
-    idf = {k: np.log((1 + n) / (1 + v)) + 1 for k, v in df.items()}
+    idf = {k: 1 + 0.25 * np.log((1 + n) / (1 + v)) / np.log(2 + n) for k, v in df.items()}
     root = {i: i for i in ids}
 
     def find(x):
