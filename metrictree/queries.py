@@ -109,7 +109,7 @@ for _name in SETS:
     _add(f"range_{_name}", lambda s, d, x=_name: _rounded(search.range_search(_index(s, d, x), _asked(s, d, x, r=RADIUS[x]))), range_sql(_name, RADIUS[_name]))
 for _name in ("vec64", "vec4", "words_en", "words_de", "bits48", "num2"):
     _add(f"knn_{_name}", lambda s, d, x=_name: _rounded(search.knn_search(_index(s, d, x), _asked(s, d, x, k=20))), knn_sql(_name, 20))
-for _label, _rules in (("all", search.ALL), ("mtree", search.MTREE), ("lemma2_only", frozenset({"R1", "R2", "R3", "R4", "R5", "R6"})), ("none", frozenset())):
+for _label, _rules in (("all", search.ALL), ("mtree", search.MTREE), ("r1_to_r6", frozenset({"R1", "R2", "R3", "R4", "R5", "R6"})), ("none", frozenset())):
     _add(f"range_rules_{_label}", lambda s, d, x=_rules: _rounded(search.range_search(_index(s, d, "words_es"), _asked(s, d, "words_es", r=3.0), x)), range_sql("words_es", 3.0))
 _add("knn_rules_mtree", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _asked(s, d, "vec4", k=10), search.MTREE)), knn_sql("vec4", 10))
 _add("range_paged", lambda s, d: _rounded(search.range_search(_index(s, d, "vec4", page=16), _asked(s, d, "vec4", r=0.16))), range_sql("vec4", 0.16))
