@@ -215,34 +215,41 @@ def _kept(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def build_routed(objs: DataFrame, metric: Metric, sample_size: int, beta: float | None = None, seed: int = 0, annulus: bool = True) -> TreeIndex:
-    """The same tree: top on the ``sample_size`` first objects, the others routed by broadcast, groups carved after one shuffle."""
+def build_routed(objs: DataFrame, metric: Metric, sample_size: int, beta: float | None = None, seed: int = 0, annulus: bool = True, max_group: int = 50_000, batch: int = 2_000, rounds: int = 6) -> TreeIndex:
+    """The same tree: top on the ``sample_size`` first objects, the others routed by broadcast, groups carved after one shuffle.
+
+    A group of more than ``max_group`` objects isn't carved in one task: about ``batch`` of its first members join the top,
+    and its others are routed on, at most ``rounds`` times. A group's top members stay the first of the group, so nothing changes in the tree.
+    """
     spark = objs.sparkSession
     root_id, _, diameter = root_scan(objs, metric)
     geometry = LevelGeometry(draw_beta(seed) if beta is None else beta, diameter)
-    top = objs.orderBy("prio", "obj_id").select("obj_id", "obj", "prio").limit(sample_size).toPandas()  # bounded by the parameter
-    sent = spark.sparkContext.broadcast(top)
+    held = {"top": objs.orderBy("prio", "obj_id").select("obj_id", "obj", "prio").limit(sample_size).toPandas()}  # bounded by the parameter
+    held["sent"] = spark.sparkContext.broadcast(held["top"])
 
-    def prepared() -> tuple[Carver, pd.DataFrame]:
-        t = sent.value
+    def prepared(t: pd.DataFrame) -> Carver:
         carver = Carver(metric, metric.pack(t["obj"].tolist()), geometry, annulus)
         carver.open = []
         carver.root(0, np.arange(1, len(t)))
         carver.run()
-        return carver, t
+        return carver
 
-    last = (int(top["prio"].iloc[-1]), int(top["obj_id"].iloc[-1])) if len(top) else (-1, -1)
-    is_top = (F.col("prio") < last[0]) | ((F.col("prio") == last[0]) & (F.col("obj_id") <= last[1]))
+    def split() -> tuple[DataFrame, DataFrame]:
+        ids = spark.createDataFrame([(int(i),) for i in held["top"]["obj_id"]], "_t long")
+        on = F.col("obj_id") == F.col("_t")
+        return objs.join(F.broadcast(ids), on, "left_semi"), objs.join(F.broadcast(ids), on, "left_anti")
 
     def tops(batches):
-        carver, t = prepared()
+        t = sent.value
+        carver = prepared(t)
         rows = _rows_of(carver, t["obj_id"].to_numpy(), t["prio"].to_numpy(), None, list(range(len(t)))).set_index("obj_id")
         rows["n_centers"] += (rows["trace"].str.len() > 0).astype(int)
         for b in batches:
             yield rows.loc[b["obj_id"]].reset_index()
 
     def route(batches):
-        carver, t = prepared()
+        t = sent.value
+        carver = prepared(t)
         ids, prio = t["obj_id"].to_numpy(), t["prio"].to_numpy()
         for b in batches:
             out = []
@@ -290,8 +297,23 @@ def build_routed(objs: DataFrame, metric: Metric, sample_size: int, beta: float
             out.append((int(ids[r]), int(pdf["parent_cp"].iloc[r]) if p == -1 else int(ids[p]), j, d, int(pdf["n_centers"].iloc[r]) + carver.compared.get(r, 0), trace, None, False))
         return _carved_frame(out)
 
-    head = objs.where(is_top).select("obj_id").mapInPandas(tops, _CARVED)
-    routed = objs.where(~is_top).select("obj_id", "obj", "prio").mapInPandas(route, objs.select("obj_id", "obj", "prio").schema.simpleString()[7:-1].replace("obj_id:", "obj_id ").replace(",obj:", ", obj ").replace(",prio:", ", prio ") + f", parent_cp long, start_lev int, dis2cp double, n_centers int, trace {TRACE}")
+    obj_type = objs.schema["obj"].dataType.simpleString()
+    routed_schema = f"obj_id long, obj {obj_type}, prio long, parent_cp long, start_lev int, dis2cp double, n_centers int, trace {TRACE}"
+    for turn in range(rounds + 1):
+        sent = held["sent"]
+        inner, outer = split()
+        routed = _kept(outer.select("obj_id", "obj", "prio").mapInPandas(route, routed_schema))
+        sizes = routed.groupBy("parent_cp", "start_lev").agg(F.count("*").alias("n")).where(F.col("n") > max_group)
+        if turn == rounds or sizes.isEmpty():
+            break
+        # a threshold on priorities takes about a batch of the first members of each heavy group
+        heavy = routed.join(sizes.select(F.col("parent_cp").alias("_p"), F.col("start_lev").alias("_j"), "n"), (F.col("parent_cp") == F.col("_p")) & (F.col("start_lev") == F.col("_j")))
+        sample = heavy.where(F.pmod(F.xxhash64(F.lit(turn), "obj_id"), F.col("n")) < 20 * batch).groupBy("_p", "_j", "n").agg(F.sort_array(F.collect_list("prio")).alias("a"))
+        bounds = sample.select(F.col("_p").alias("_p2"), F.col("_j").alias("_j2"), F.get("a", F.greatest(F.lit(1), F.floor(F.size("a") * F.lit(float(batch)) / F.col("n"))).cast("int") - 1).alias("most"))
+        first = heavy.join(F.broadcast(bounds), (F.col("_p") == F.col("_p2")) & (F.col("_j") == F.col("_j2"))).where(F.col("prio") <= F.col("most"))
+        held["top"] = pd.concat([held["top"], first.select("obj_id", "obj", "prio").toPandas()]).sort_values(["prio", "obj_id"], ignore_index=True)
+        held["sent"] = spark.sparkContext.broadcast(held["top"])
+    head = inner.select("obj_id").mapInPandas(tops, _CARVED)
     tail = routed.groupBy("parent_cp", "start_lev").applyInPandas(carve, _CARVED)
     carved = head.unionByName(tail).drop("leaf_pos")
     out = objs.join(carved.withColumnRenamed("obj_id", "_o"), F.col("obj_id") == F.col("_o")).drop("_o")

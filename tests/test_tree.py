@@ -104,6 +104,8 @@ def test_routed_and_annulus_give_the_same_tree(words):
     for size in (1, 37, 400):
         b = tree.build_routed(objs.repartition(3), EDIT, size, seed=3).objects.select(*a.columns)
         assert a.exceptAll(b).count() == 0 and b.exceptAll(a).count() == 0
+    b = tree.build_routed(objs, EDIT, 20, seed=3, max_group=100, batch=30).objects.select(*a.columns)
+    assert a.exceptAll(b).count() == 0 and b.exceptAll(a).count() == 0
     b = tree.build_local(objs, EDIT, seed=3, annulus=False).objects.select(*a.columns)
     assert a.exceptAll(b).count() == 0
 
