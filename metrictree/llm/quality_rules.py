@@ -78,21 +78,19 @@ def host_verdicts(signals: DataFrame, limit: float = HOST_LIMIT) -> DataFrame:
     Moments over hosts, weighted alike: mean m and variance v of the raw rates give a strength
     s = m (1 - m) / v - 1, held within [1, 1000]; the shrunk rate is (failed + s m) / (docs + s).
     """
-    hosts = signals.where(F.col("source").isNotNull()).groupBy("source").agg(F.count("*").alias("n_docs"), F.count_if("base_failed").alias("n_failed"))
+    hosts = cut(signals.where(F.col("source").isNotNull()).groupBy("source").agg(F.count("*").alias("n_docs"), F.count_if("base_failed").alias("n_failed")))
     rate = F.col("n_failed") / F.col("n_docs")
-    prior = hosts.agg(F.avg(rate).alias("m"), F.var_pop(rate).alias("v"))
-    spread = F.when(F.col("v") > 0, F.col("m") * (1 - F.col("m")) / F.col("v") - 1).otherwise(F.lit(1000.0))
-    prior = prior.select("m", F.greatest(F.lit(1.0), F.least(F.lit(1000.0), spread)).alias("s"))
-    shrunk = (F.col("n_failed") + F.col("s") * F.col("m")) / (F.col("n_docs") + F.col("s"))
-    # one row joins each host: a scalar, not a product of rows
-    hosts = hosts.join(F.broadcast(prior), how="cross").withColumn("shrunk_rate", shrunk)
+    m, v = hosts.agg(F.avg(rate), F.var_pop(rate)).first()  # two numbers
+    m = m or 0.0
+    strength = max(1.0, min(1000.0, m * (1 - m) / v - 1)) if v else 1000.0
+    hosts = hosts.withColumn("shrunk_rate", (F.col("n_failed") + F.lit(strength * m)) / (F.col("n_docs") + F.lit(strength)))
     return hosts.select("source", "n_docs", "n_failed", "shrunk_rate", (F.col("shrunk_rate") > limit).alias("host_failed"))
 
 
 def judge_documents(docs: DataFrame, limit: float = HOST_LIMIT) -> DataFrame:
     """Signals and verdict for each document, one row for each input row."""
     signals = cut(quality_signals(docs))
-    hosts = host_verdicts(signals, limit).select(F.col("source").alias("_host"), "host_failed", "shrunk_rate")
+    hosts = cut(host_verdicts(signals, limit)).select(F.col("source").alias("_host"), "host_failed", "shrunk_rate")
     out = signals.join(hosts, F.col("source") == F.col("_host"), "left")
     return out.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
@@ -106,6 +104,6 @@ def filter_documents(docs: DataFrame, limit: float = HOST_LIMIT) -> DataFrame:
     s = need(docs, doc_id="long", text="string", lang="string", source="string", n_chars="long")
     flagged = quality_signals(s.withColumn("_all", F.struct(*s.columns)), keep=("source", "_all"))
     flagged = written(flagged.select("source", "base_failed", "_all"), "quality")
-    hosts = host_verdicts(flagged.select("source", "base_failed"), limit).select(F.col("source").alias("_host"), "host_failed")
+    hosts = cut(host_verdicts(flagged.select("source", "base_failed"), limit)).select(F.col("source").alias("_host"), "host_failed")
     kept = flagged.where(~F.col("base_failed")).join(hosts, F.col("source") == F.col("_host"), "left")
     return kept.where(~F.coalesce("host_failed", F.lit(False))).select("_all.*").select(*[c for c in s.columns if c in columns])
