@@ -5,8 +5,10 @@ to the filters of all directions with which its inner product exceeds a threshol
 partial sums that can't reach the threshold any more are left out (list decoding). Vectors that share a filter are
 compared by cosine in double precision. Equal vectors form one class first and are compared once.
 
-The number of vectors sets the threshold (so that a filter holds BUCKET vectors on average), the code has so many
-directions that two vectors at the limit share SHARED filters on average, spread over CODES independent codes.
+For each length, the number of its vectors sets the threshold (so that a filter holds BUCKET vectors on average, see EDGE), the code
+has so many directions that two vectors at the limit share SHARED filters on average, spread over CODES independent codes.
+Both come from the probabilities of one spherical cap and of two in that dimension. Where so many filters would cost no less
+than all pairs (few vectors, or too few dimensions), all vectors of the length are compared with each other, chunk by chunk.
 
 Edge cases: vectors that are null, empty, zero or hold null or non-finite components link with nothing, and so do rows
 of a null vec_id; vectors of different lengths never link; repeated rows are vectors of their own; an empty table
@@ -32,32 +34,56 @@ BUCKET = 24
 SHARED = 18
 #: Independent codes, each with a rotation of its own: shared filters of one code come in clumps.
 CODES = 6
+#: Two vectors at the limit share no filter beyond the inner product of each with their middle, and few clumps of filters near it:
+#: the threshold stays below this share of it, at the price of larger filters in few dimensions.
+EDGE = 0.92
 #: Larger filters are compared in pairs of chunks of so many vectors.
 CHUNK = 1024
 
 
-def _tail(t: float) -> float:
-    return 0.5 * math.erfc(t / math.sqrt(2))
-
-
-def _both(t: float, rho: float) -> float:
-    """P(x > t, y > t) for standard normals of correlation rho."""
-    x = np.linspace(t, t + 8, 4001)
-    pdf = np.exp(-x * x / 2) / math.sqrt(2 * math.pi)
-    rest = np.array([_tail(v) for v in (t - rho * x) / math.sqrt(1 - rho * rho)])
-    return float(np.trapezoid(pdf * rest, x))
-
-
-def code_shape(n: int, limit: float = LIMIT) -> tuple[float, int, int]:
-    """(threshold in standard deviations, parts, codewords a part) for n vectors."""
-    p = min(0.05, BUCKET / max(n, 1))
-    lo, hi = 0.0, 12.0
+def _tail(z: np.ndarray, dim: int) -> np.ndarray:
+    """P(a coordinate of a random unit vector > z); its angle has density cos ** (dim - 2)."""
+    z = np.clip(z, -1.0, 1.0)
+    if dim < 2:
+        return np.where(z < -1, 1.0, np.where(z < 1, 0.5, 0.0))
+    # a fine grid towards the pole, where the tail is tiny
+    grid = np.concatenate([np.linspace(-math.pi / 2, 0, 2001), np.linspace(0, math.pi / 2, 20001)[1:]])
+    density = np.cos(grid) ** (dim - 2)
+    steps = (density[1:] + density[:-1]) / 2 * np.diff(grid)
+    beyond = np.concatenate([np.cumsum(steps[::-1])[::-1], [0.0]])
+    return np.interp(np.arcsin(z), grid, beyond / beyond[0])
+
+
+def _both(s: float, rho: float, dim: int) -> float:
+    """P(u.x > s, u.y > s) for a random unit vector u and unit vectors x, y of cosine rho."""
+    angle = np.linspace(math.asin(min(s, 1.0)), math.pi / 2, 4001)
+    x, across = np.sin(angle), np.cos(angle)
+    whole = np.linspace(-math.pi / 2, math.pi / 2, 20001)
+    pdf = across ** (dim - 2) / np.trapezoid(np.cos(whole) ** (dim - 2), whole)
+    # what is left of u is a random direction of one dimension less, shortened to cos(angle)
+    need_ = (s - rho * x) / math.sqrt(1 - rho * rho)
+    with np.errstate(divide="ignore", invalid="ignore"):
+        z = np.where(across > 1e-12, need_ / across, np.where(need_ < 0, -1.0, 1.0))
+    return float(np.trapezoid(pdf * _tail(z, dim - 1), angle))
+
+
+def code_shape(n: int, dim: int, limit: float = LIMIT) -> tuple[float, int, int] | None:
+    """(threshold of the inner product, parts, codewords a part) for n vectors of a length; None where comparing all pairs is no dearer."""
+    if n <= BUCKET or dim < 3 or not 0 < limit:
+        return None
+    rho, p = min(limit, 1 - 1e-9), BUCKET / n
+    lo, hi = 0.0, 1.0
     for _ in range(60):
         mid = (lo + hi) / 2
-        lo, hi = (mid, hi) if _tail(mid) > p else (lo, mid)
-    directions = SHARED / CODES / _both(lo, limit)
+        lo, hi = (mid, hi) if float(_tail(np.array(mid), dim)) > p else (lo, mid)
+    lo = min(lo, EDGE * math.sqrt((1 + rho) / 2))
+    p, both = float(_tail(np.array(lo), dim)), _both(lo, rho, dim)
+    # a vector lies in SHARED * p / both filters of p * n vectors each
+    if both <= 0 or SHARED * p / both * p >= 1:
+        return None
+    directions = max(SHARED / CODES / both, 1.0)
     parts = max(2, math.ceil(math.log(directions) / math.log(2048)))
-    return lo, parts, math.ceil(directions ** (1 / parts))
+    return None if parts > dim // 4 else (lo, parts, math.ceil(directions ** (1 / parts)))
 
 
 def codewords(dim: int, parts: int, size: int, seed: int) -> tuple[np.ndarray, list[np.ndarray]]:
@@ -91,6 +117,14 @@ def list_decode(x: np.ndarray, code: list[np.ndarray], threshold: float) -> tupl
     return row, key
 
 
+def filters_of(x: np.ndarray, codes: list, shape: tuple[float, int, int]) -> tuple[np.ndarray, np.ndarray]:
+    """(row, filter) over all codes of a length."""
+    t, parts, size = shape
+    found = [(r, k + c * size**parts) for c, (turn, code) in enumerate(codes) for r, k in [list_decode(x @ turn, code, t)]]
+    r, f = (np.concatenate(v) for v in zip(*found, strict=True))
+    return r, f
+
+
 def _raw(embedding):
     """Unit vectors grouped by length, [(rows, matrix)], of the rows that count; and a function giving rows' own values."""
     col = embedding.cast(pa.list_(pa.float64()))
@@ -162,9 +196,10 @@ def link_vectors(vectors: DataFrame, limit: float = LIMIT) -> DataFrame:
     placed = cut(placed)
     heads = placed.where("vec_id = class_id").dropDuplicates(["vec_id"]).select(F.col("vec_id").alias("_v"), "size")
     reps = v.where("digest is not null").join(heads, F.col("vec_id") == F.col("_v")).select("vec_id", "size", "unit").dropDuplicates(["vec_id"])
-    n = heads.count()
-    t, parts, size = code_shape(n, limit)
-    kind = np.int32 if CODES * size**parts < 1 << 31 else np.int64
+    width = F.expr("int((length(unit) - 1) / if(substring(unit, 1, 1) = X'34', 4, 8))")
+    lengths = reps.groupBy(width.alias("dim")).count().collect()  # a row for each length of vectors
+    shapes = {r["dim"]: code_shape(r["count"], r["dim"], limit) for r in lengths}
+    kind = np.int32 if all(CODES * x[2] ** x[1] < 1 << 31 for x in shapes.values() if x) else np.int64
 
     def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codes: dict[int, list] = {}
@@ -176,11 +211,12 @@ def link_vectors(vectors: DataFrame, limit: float = LIMIT) -> DataFrame:
                 for i, u in enumerate(units):
                     by.setdefault(_width(u), []).append(i)
                 for dim, rows in by.items():
-                    if dim not in codes:
-                        codes[dim] = [codewords(dim, parts, size, seed) for seed in range(CODES)]
-                    x = _units([units[i] for i in rows])
-                    found_ = [(r, k + c * size**parts) for c, (turn, code) in enumerate(codes[dim]) for r, k in [list_decode(x @ turn, code, t / math.sqrt(dim))]]
-                    r, f = (np.concatenate(v) for v in zip(*found_, strict=True))
+                    if shapes[dim] is None:  # one filter of all
+                        r, f = np.arange(len(rows)), np.zeros(len(rows), np.int64)
+                    else:
+                        if dim not in codes:
+                            codes[dim] = [codewords(dim, *shapes[dim][1:], seed) for seed in range(CODES)]
+                        r, f = filters_of(_units([units[i] for i in rows]), codes[dim], shapes[dim])
                     order = np.lexsort((f, r))
                     r, f = r[order], f[order]
                     at = np.searchsorted(r, np.arange(len(rows) + 1))

@@ -93,6 +93,29 @@ def test_large_filters_are_compared_in_chunks(spark, monkeypatch):
     assert [r["n_links"] for r in sorted(got, key=lambda r: r["vec_id"])] == want.tolist()
 
 
+@pytest.mark.parametrize("dim,n", [(64, 51_282), (64, 1_000_000), (64, 3_000_000), (8, 1_000_000)])
+def test_vectors_at_the_limit_share_filters_at_every_size(dim, n):
+    rng = np.random.default_rng(3)
+    x, z = rng.standard_normal((2, 300, dim))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    z -= (z * x).sum(axis=1, keepdims=True) * x
+    y = 0.9 * x + math.sqrt(1 - 0.81) * z / np.linalg.norm(z, axis=1, keepdims=True)
+    shape = C.code_shape(n, dim)
+    codes = [C.codewords(dim, *shape[1:], seed) for seed in range(C.CODES)]
+    one, two = ({(int(r), int(k)) for r, k in zip(*C.filters_of(v, codes, shape), strict=True)} for v in (x, y))
+    rows = [r for r, _ in one & two]
+    assert len(rows) / 300 > 0.8 * C.SHARED and len(set(rows)) / 300 > 0.96
+
+
+@pytest.mark.parametrize("dim", [1, 2, 3, 6])
+def test_vectors_of_few_dimensions_are_compared_completely(spark, monkeypatch, dim):
+    monkeypatch.setattr(C, "CHUNK", 256)
+    x = np.random.default_rng(dim).standard_normal((600, dim))
+    got = C.link_vectors(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")).collect()
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    assert [r["n_links"] for r in sorted(got, key=lambda r: r["vec_id"])] == ((u @ u.T >= 0.9).sum(axis=1) - 1).tolist()
+
+
 def test_components(spark):
     rng = random.Random(2)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(400 + i, 401 + i) for i in range(40)]
