@@ -32,3 +32,34 @@ def scan_knn(objs: DataFrame, queries: DataFrame, metric: Metric) -> DataFrame:
 
 def max_distance(objs: DataFrame, queries: DataFrame, metric: Metric) -> DataFrame:
     return _against(objs, queries, metric).agg(F.max("dist").alias("max_dist"))
+
+
+def hamming_join(objs: DataFrame, r: int, bits: int = 48) -> DataFrame:
+    """``query_id, obj_id, dist`` of all pairs of different ids of ``obj_id, obj`` (integers of so many bits) at Hamming distance r or less.
+
+    Of r // 2 + 1 parts of the bits, one differs in one bit at most: one side is dealt by its parts, the other by its parts and
+    all their neighbours at one bit, and what meets is compared. Exact.
+    """
+    parts = r // 2 + 1
+    cuts = [bits * i // parts for i in range(parts + 1)]
+    own, near = [], []
+    for i, (lo, hi) in enumerate(zip(cuts, cuts[1:], strict=False)):
+        part = F.shiftrightunsigned(F.col("obj"), lo).bitwiseAND(F.lit((1 << (hi - lo)) - 1).cast("long"))
+        key = lambda x, i=i: x.bitwiseOR(F.lit(i << 48).cast("long"))
+        own.append(key(part))
+        near += [key(part.bitwiseXOR(F.lit(m).cast("long"))) for m in (0, *(1 << b for b in range(hi - lo)))]
+    a = objs.select(F.col("obj_id").alias("query_id"), F.col("obj").alias("q_obj"), F.explode(F.array(*own)).alias("_k"))
+    b = objs.select("obj_id", "obj", F.explode(F.array(*near)).alias("_l"))
+    dist = F.bit_count(F.col("obj").bitwiseXOR(F.col("q_obj")))
+    half = a.join(b, (F.col("_k") == F.col("_l")) & (F.col("query_id") < F.col("obj_id")) & (dist <= r))
+    half = half.select("query_id", "obj_id", dist.cast("double").alias("dist")).distinct()
+    return half.unionByName(half.select(F.col("obj_id").alias("query_id"), F.col("query_id").alias("obj_id"), "dist"))
+
+
+def edit1_join(objs: DataFrame, queries: DataFrame, metric: Metric) -> DataFrame:
+    """Range join of words at edit distance 1 or less: such words are equal or become so by leaving out one letter of either or both. Exact."""
+    keys = "array_distinct(concat(array({0}), transform(sequence(1, length({0})), i -> concat(substring({0}, 1, i - 1), substring({0}, i + 1)))))"
+    a = queries.select("query_id", "q_obj", F.explode(F.expr(keys.format("q_obj"))).alias("_k"))
+    b = objs.select("obj_id", "obj", F.explode(F.expr(keys.format("obj"))).alias("_l"))
+    met = a.join(b, F.col("_k") == F.col("_l")).select("query_id", "q_obj", "obj_id", "obj").distinct()
+    return met.withColumn("dist", metric.expr(F.col("obj"), F.col("q_obj"))).where("dist <= 1").select("query_id", "obj_id", "dist")

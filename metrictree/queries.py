@@ -80,6 +80,14 @@ def _asked(spark, sf_dir, name, n=5, **values) -> DataFrame:
     return q
 
 
+def _every(spark, sf_dir, name, step=100, rows=True, **values) -> DataFrame:
+    """Every row whose id is divisible by step, asked for its object; without rows, the distinct objects that have such a row."""
+    divisible = lambda i: i % step == 0
+    o = objects(spark, sf_dir, name)
+    q = o.select(F.explode("members").alias("query_id"), F.col("obj").alias("q_obj")).where(divisible(F.col("query_id"))) if rows else o.where(F.exists("members", divisible)).select(F.col("obj_id").alias("query_id"), F.col("obj").alias("q_obj"))
+    return q.withColumns({k: F.lit(v) for k, v in values.items()})
+
+
 def _ctes(name: str, n: int = 5) -> str:
     _, _, rows, dist = SETS[name]
     return f"""objs AS (SELECT min(id) AS obj_id, obj FROM ({rows}) WHERE obj IS NOT NULL GROUP BY obj),
@@ -132,16 +140,16 @@ for _family in FAMILIES:
 _table = lambda s, d: _held(s, ("pivots", d), lambda: lipschitz.PivotTable(objects(s, d, "vec4"), L2))
 _add("range_pivot_table", lambda s, d: _rounded(_table(s, d).range(_asked(s, d, "vec4", r=0.16))), range_sql("vec4", 0.16))
 _add("knn_pivot_table", lambda s, d: _rounded(_table(s, d).knn(_asked(s, d, "vec4", k=20))), knn_sql("vec4", 20))
-_add("candidate_counts", lambda s, d: _table(s, d).candidates(_asked(s, d, "vec4", r=0.16)).groupBy("query_id").agg(F.count("*").alias("candidates")))
+_add("candidate_counts", lambda s, d: _table(s, d).candidates(_every(s, d, "vec4", r=0.16)).groupBy("query_id").agg(F.count("*").alias("candidates")))
 
 
 def _learned(s, d, name, model="gbt", m=15):
     return _held(s, ("model", d, name, model, m), lambda: learned.fit_position_model(_index(s, d, name), m, model))
 
 
-def _knn_learned(s, d, model="gbt") -> DataFrame:
+def _knn_learned(s, d, model="gbt", ask=_asked) -> DataFrame:
     ix = _index(s, d, "vec4")
-    q = learned.initial_radius(ix, _learned(s, d, "vec4", model), _asked(s, d, "vec4", k=10)).select("query_id", "q_obj", "k", "r0")
+    q = learned.initial_radius(ix, _learned(s, d, "vec4", model), ask(s, d, "vec4", k=10)).select("query_id", "q_obj", "k", "r0")
     return _rounded(search.knn_search(ix, q, starts="r0"))
 
 
@@ -153,8 +161,8 @@ _add("knn_nolearn_vec4", lambda s, d: _rounded(search.knn_search(_index(s, d, "v
 def _initial_radius(s, d) -> DataFrame:
     """The bound of the radius: never below the k-th true distance."""
     ix = _index(s, d, "vec4")
-    q = learned.initial_radius(ix, _learned(s, d, "vec4"), _asked(s, d, "vec4", k=10))
-    true = scan.scan_knn(objects(s, d, "vec4"), _asked(s, d, "vec4", k=10), L2).groupBy(F.col("query_id").alias("_q")).agg(F.max("dist").alias("kth"))
+    q = learned.initial_radius(ix, _learned(s, d, "vec4"), _every(s, d, "vec4", k=10))
+    true = scan.scan_knn(objects(s, d, "vec4"), _every(s, d, "vec4", k=10), L2).groupBy(F.col("query_id").alias("_q")).agg(F.max("dist").alias("kth"))
     return q.join(true, F.col("query_id") == F.col("_q")).select("query_id", "position", "r0", "kth", (F.col("r0") >= F.col("kth") - 1e-9).alias("safe"))
 
 
@@ -189,13 +197,13 @@ SELECT q AS obj_id, round(-count(*) / sum(ln(d / top)), 6) AS lid FROM t WHERE d
 _add("max_distance", lambda s, d: scan.max_distance(objects(s, d, "words_es"), _asked(s, d, "words_es"), EDIT), f"WITH {_ctes('words_es')} SELECT max(dist) AS max_dist FROM d")
 
 
-def _sweep(s, d, name="words_es") -> DataFrame:
+def _sweep(s, d, name="words_es", ask=_asked) -> DataFrame:
     """Answers and distance computations for radii from 2 % to all of the largest distance."""
     ix = _index(s, d, name)
-    top = scan.max_distance(objects(s, d, name), _asked(s, d, name), ix.metric).first()[0]
+    top = scan.max_distance(objects(s, d, name), ask(s, d, name), ix.metric).first()[0]
     out = None
     for share in (0.02, 0.04, 0.08, 0.16, 0.32, 0.5, 0.7, 1.0):
-        raw = search.range_raw(ix, _asked(s, d, name, r=share * top), with_distance=False)
+        raw = search.range_raw(ix, ask(s, d, name, r=share * top), with_distance=False)
         row = raw.agg(F.count("obj_id").alias("answers"), F.sum("n_dist").alias("n_dist")).select(F.lit(share).alias("share"), "answers", "n_dist")
         out = row if out is None else out.unionByName(row)
     return out
@@ -203,7 +211,7 @@ def _sweep(s, d, name="words_es") -> DataFrame:
 
 _add("range_radius_sweep_words_es", lambda s, d: _sweep(s, d).select("share", "answers"),
      f"WITH {_ctes('words_es')}, m AS (SELECT max(dist) AS top FROM d), r AS (SELECT unnest([0.02::DOUBLE, 0.04, 0.08, 0.16, 0.32, 0.5, 0.7, 1.0]) AS share) SELECT share, count(*) AS answers FROM d, m, r WHERE dist <= share * top GROUP BY share")
-_add("cost_radius_sweep", lambda s, d: _sweep(s, d, "vec4"))
+_add("cost_radius_sweep", lambda s, d: _sweep(s, d, "vec4", _every))
 
 
 def _k_sweep(s, d) -> DataFrame:
@@ -217,11 +225,11 @@ def _k_sweep(s, d) -> DataFrame:
 _add("knn_k_sweep_vec4", _k_sweep, f"WITH {_ctes('vec4')}, r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, obj_id) AS i FROM d), k AS (SELECT unnest([5, 10, 20, 50, 100]) AS k) SELECT k, count(*) AS n, round(max(dist), 6) AS farthest FROM r, k WHERE i <= k GROUP BY k")
 
 
-def method_costs(s, d, name="num2", share=0.08, n=20) -> DataFrame:
+def method_costs(s, d, name="num2", share=0.08) -> DataFrame:
     """Mean distance computations a query of every method, for one set and radius, beside the scan."""
     m, objs = SETS[name][1], objects(s, d, name)
-    top = scan.max_distance(objs, _asked(s, d, name, n), m).first()[0]
-    q = _asked(s, d, name, n, r=share * top)
+    top = scan.max_distance(objs, _every(s, d, name), m).first()[0]
+    q = _every(s, d, name, r=share * (top or 0.0))
     parts = [search.costs(search.range_raw(_index(s, d, name), q, rules)).select(F.lit(label).alias("method"), "n_dist") for label, rules in (("tree", search.ALL), ("tree_mtree_rules", search.MTREE))]
     for f in FAMILIES:
         fam = _held(s, ("family", d, name, f), lambda f=f: Family(objs, m, f))
@@ -238,7 +246,7 @@ _add("cost_distances", lambda s, d: measures.compare(method_costs(s, d), "tree",
 _add("best_existing", lambda s, d: measures.best_of(method_costs(s, d).where("method not like 'tree%' and method <> 'scan'"), ["data"], "n_dist"))
 
 
-def _contractive(s, d, mode: str) -> DataFrame:
+def _contractive(s, d, mode: str, asked: DataFrame) -> DataFrame:
     ix = _index(s, d, "vec2")
     sr = search.searcher(ix)
     stretch = measures.theory_stretch(len(sr.ids)) if mode == "theory" else _held(s, ("stretch", d), lambda: measures.tree_stretch(sr))
@@ -257,17 +265,17 @@ def _contractive(s, d, mode: str) -> DataFrame:
                 frames.append(pd.DataFrame({"query_id": q, "obj_id": np.append(x.ids[rows], -1), "dist": np.append(dist, float(n))}))
             yield pd.concat(frames) if frames else pd.DataFrame(columns=["query_id", "obj_id", "dist"])
 
-    return _asked(s, d, "vec2", r=0.05).select("query_id", "r").mapInPandas(run, "query_id long, obj_id long, dist double")
+    return asked.select("query_id", "r").mapInPandas(run, "query_id long, obj_id long, dist double")
 
 
-_add("range_contractive_measured", lambda s, d: _rounded(_contractive(s, d, "measured").where("obj_id >= 0")), range_sql("vec2", 0.05))
-_add("range_contractive_theory", lambda s, d: _contractive(s, d, "theory").where("obj_id < 0").select("query_id", F.col("dist").cast("long").alias("candidates")))
+_add("range_contractive_measured", lambda s, d: _rounded(_contractive(s, d, "measured", _asked(s, d, "vec2", r=0.05)).where("obj_id >= 0")), range_sql("vec2", 0.05))
+_add("range_contractive_theory", lambda s, d: _contractive(s, d, "theory", _every(s, d, "vec2", rows=False, r=0.05)).where("obj_id < 0").select("query_id", F.col("dist").cast("long").alias("candidates")))
 
 
 def _pages(s, d) -> DataFrame:
     """Pages of 16 records read by paged range search, and of a scan."""
     ix = _index(s, d, "num2", page=16)
-    c = search.costs(search.range_raw(ix, _asked(s, d, "num2", r=4.0)))
+    c = search.costs(search.range_raw(ix, _every(s, d, "num2", r=4.0)))
     n = objects(s, d, "num2").count()
     return c.select("query_id", "n_dist", "n_records", F.ceil(F.col("n_records") / 16).alias("pages_at_least"), F.lit(-(-n // 16)).alias("scan_pages"))
 
@@ -423,7 +431,7 @@ def _tune_m(s, d) -> DataFrame:
     """Distance computations of nearest-neighbour search for several numbers of feature objects."""
     ix, out = _index(s, d, "vec4"), None
     for m in (2, 4, 8, 15):
-        q = learned.initial_radius(ix, _learned(s, d, "vec4", "gbt", m), _asked(s, d, "vec4", 20, k=10)).select("query_id", "q_obj", "k", "r0")
+        q = learned.initial_radius(ix, _learned(s, d, "vec4", "gbt", m), _every(s, d, "vec4", k=10)).select("query_id", "q_obj", "k", "r0")
         row = search.costs(search.knn_raw(ix, q, starts="r0")).agg(F.lit(m).alias("m"), F.avg("n_dist").alias("n_dist"))
         out = row if out is None else out.unionByName(row)
     return out
@@ -510,6 +518,41 @@ _dna = ", ".join(f"({i}, '{x}')" for i, x in enumerate(fixtures.DNA))
 _add("worked_example", _worked_example, f"WITH o(i, x) AS (VALUES {_dna}) SELECT a.i::BIGINT AS a, b.i::BIGINT AS b, levenshtein(a.x, b.x)::DOUBLE AS dist, 7.76::DOUBLE AS w1, 3.88::DOUBLE AS w2 FROM o a, o b WHERE a.i < b.i")
 
 
+# searches for every row whose id is divisible by 100, and joins of all rows: the SQL above is for samples of queries, these have none
+WHOLE: dict[str, tuple] = {}  # name: (set, radius or k, run of a query table)
+for _name in SETS:
+    WHOLE[f"range_{_name}"] = (_name, {"r": RADIUS[_name]}, lambda s, d, q, x=_name: search.range_search(_index(s, d, x), q))
+for _name in ("vec64", "vec4", "words_en", "words_de", "bits48", "num2"):
+    WHOLE[f"knn_{_name}"] = (_name, {"k": 20}, lambda s, d, q, x=_name: search.knn_search(_index(s, d, x), q))
+for _label, _rules in (("all", search.ALL), ("mtree", search.MTREE), ("r1_to_r6", frozenset({"R1", "R2", "R3", "R4", "R5", "R6"})), ("none", frozenset())):
+    WHOLE[f"range_rules_{_label}"] = ("words_es", {"r": 3.0}, lambda s, d, q, x=_rules: search.range_search(_index(s, d, "words_es"), q, x))
+for _family in FAMILIES:
+    WHOLE[f"range_{_family}"] = ("num2", {"r": 4.0}, lambda s, d, q, x=_family: _fam(s, d, x).range(q))
+    WHOLE[f"knn_{_family}"] = ("num2", {"k": 15}, lambda s, d, q, x=_family: _fam(s, d, x).knn(q))
+WHOLE |= {
+    "knn_rules_mtree": ("vec4", {"k": 10}, lambda s, d, q: search.knn_search(_index(s, d, "vec4"), q, search.MTREE)),
+    "range_paged": ("vec4", {"r": 0.16}, lambda s, d, q: search.range_search(_index(s, d, "vec4", page=16), q)),
+    "knn_paged": ("num2", {"k": 20}, lambda s, d, q: search.knn_search(_index(s, d, "num2", page=16), q)),
+    "range_flat_leaf_vec64": ("vec64", {"r": 1.25}, lambda s, d, q: search.range_search(_index(s, d, "vec64", flat=16), q)),
+    "scan_range": ("words_fr", {"r": 3.0}, lambda s, d, q: scan.scan_range(objects(s, d, "words_fr"), q, EDIT)),
+    "scan_knn": ("vec4", {"k": 20}, lambda s, d, q: scan.scan_knn(objects(s, d, "vec4"), q, L2)),
+    "range_bucketed": ("words_es", {"r": 2.0}, lambda s, d, q: rings.rings_range(_rings(s, d, "words_es"), q)),
+    "knn_bucketed": ("bits48", {"k": 10}, lambda s, d, q: rings.rings_knn(_rings(s, d, "bits48"), q)),
+    "range_pivot_table": ("vec4", {"r": 0.16}, lambda s, d, q: _table(s, d).range(q)),
+    "knn_pivot_table": ("vec4", {"k": 20}, lambda s, d, q: _table(s, d).knn(q)),
+    "range_frontier_sql": ("words_es", {"r": 2.0}, lambda s, d, q: frontier.frontier_range(_index(s, d, "words_es"), q)),
+    "knn_nolearn_vec4": ("vec4", {"k": 10}, lambda s, d, q: search.knn_search(_index(s, d, "vec4"), q)),
+}
+for _label, (_name, _values, _run) in WHOLE.items():
+    _add(f"{_label}_whole", lambda s, d, x=_name, v=_values, f=_run: _rounded(f(s, d, _every(s, d, x, **v))))
+for _model in ("gbt", "linear", "forest", "nearest"):
+    _add(f"knn_learned_{_model}_whole", lambda s, d, x=_model: _knn_learned(s, d, x, _every))
+_add("range_contractive_measured_whole", lambda s, d: _rounded(_contractive(s, d, "measured", _every(s, d, "vec2", rows=False, r=0.05)).where("obj_id >= 0")))
+_add("range_join_words_es_whole", lambda s, d: _rounded(expand_members(scan.edit1_join(objects(s, d, "words_es"), _every(s, d, "words_es", 1), EDIT), objects(s, d, "words_es"))))
+_add("knn_join_vec4_whole", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _every(s, d, "vec4", 1, k=3))))
+_add("self_join_bits48_whole", lambda s, d: _rounded(scan.hamming_join(objects(s, d, "bits48").select(F.explode("members").alias("obj_id"), "obj"), 9)))
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QUERIES["range_words_en"](spark, sf_dir)
 
