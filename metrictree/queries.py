@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from .functions import measures
 from .functions.geometry import LevelGeometry
 from .functions.metrics import ABS_DIFF, EDIT, HAMMING_BITS, HAMMING_TEXT, JACCARD, L1, L2, LINF, register_metric
-from .operators import frontier, learned, lipschitz, rings, scan, search, tree
+from .operators import blocks, frontier, learned, lipschitz, rings, scan, search, tree
 from .operators.baselines import FAMILIES, Family
 from .operators.objects import expand_members, prepare
 from .plans.planner import choose
@@ -314,8 +314,8 @@ _add("lipschitz_single", lambda s, d: lipschitz.pivot_coords(objects(s, d, "vec4
 
 
 def _set_coords(s, d) -> DataFrame:
-    objs = _small(s, d)
-    return lipschitz.lipschitz_coords(objs, lipschitz.log_squared_sets(objs, 200), L2)
+    objs = objects(s, d, "vec2")
+    return blocks.set_coords(objs, lipschitz.log_squared_sets(objs), L2)
 
 
 _add("lipschitz_sets", _set_coords)
@@ -423,7 +423,7 @@ SELECT a.event_id, round(min(sqrt((a.v - b.v) ** 2 + (a.k - b.k) ** 2)), 6) AS d
 
 _add("range_frontier_sql", lambda s, d: _rounded(frontier.frontier_range(_index(s, d, "words_es"), _asked(s, d, "words_es", r=2.0))), range_sql("words_es", 2.0))
 _add("node_distortion", lambda s, d: frontier.node_distortion(_index(s, d, "vec2")))
-_add("expected_distortion", lambda s, d: s.createDataFrame(frontier.expected_distortion(_small(s, d), L2)))
+_add("expected_distortion", lambda s, d: blocks.expected_distortion(objects(s, d, "vec2"), L2))
 _add("beta_costs", lambda s, d: s.createDataFrame(frontier.beta_costs(objects(s, d, "bits48"), HAMMING_BITS)))
 
 
@@ -553,6 +553,17 @@ _add("knn_join_vec4_whole", lambda s, d: _rounded(search.knn_search(_index(s, d,
 _add("self_join_bits48_whole", lambda s, d: _rounded(scan.hamming_join(objects(s, d, "bits48").select(F.explode("members").alias("obj_id"), "obj"), 9)))
 
 
+# measures over all objects, where the SQL above is for the first 200
+def _pairs_whole(s, d) -> DataFrame:
+    objs = objects(s, d, "vec2")
+    return blocks.pair_report(objs, lipschitz.pivot_coords(objs, lipschitz.random_pivots(objs, 3), L2), L2)
+
+
+_add("classic_hst_centers_whole", lambda s, d: blocks.classic_hst(objects(s, d, "vec2"), L2, _geometry(), 5))
+_add("contraction_check_whole", lambda s, d: _pairs_whole(s, d).select("pairs", "violations"))
+_add("embedding_distortion_whole", lambda s, d: _pairs_whole(s, d).select(F.round("distortion", 4).alias("distortion")))
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QUERIES["range_words_en"](spark, sf_dir)
 
