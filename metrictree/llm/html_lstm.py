@@ -9,7 +9,8 @@ layouts among menus, adverts, notices, forms, comments and other things that pag
 driver, once in a process; the weights (about 110 KB) are broadcast.
 
 Edge cases: null and empty html, and pages without main text, give an empty text; markup that never ends is closed at the end of the
-page; pages are read whole; repeated rows are treated alike; extra columns are ignored.
+page; pages are read whole; what RAW elements hold (scripts, styles, titles, frames, text fields) is no text of the page, while formulas,
+texts of drawings, listings and fallbacks are labelled like other text; repeated rows are treated alike; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -36,9 +37,10 @@ PATH_DIMS, WORD_DIMS, MEASURES = 96, 16, 7
 WIDTH = PATH_DIMS + WORD_DIMS + MEASURES
 
 #: Element names by their part in HTML.
-RAW = {"script", "style", "template", "noscript", "textarea", "title", "iframe", "svg", "math", "object", "xmp", "noframes", "noembed"}
+RAW = {"script", "style", "template", "textarea", "title", "iframe", "noframes", "noembed"}
+FORMULA = set("math mi mn mo ms mtext mspace mrow mfrac msqrt mroot mstyle merror mpadded mphantom mfenced menclose msub msup msubsup munder mover munderover mmultiscripts mprescripts mtable mtr mlabeledtr mtd maction semantics annotation annotation-xml".split())
 VOID = {"br", "hr", "img", "input", "meta", "link", "area", "base", "col", "embed", "param", "source", "track", "wbr"}
-INLINE = set("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark nobr q rp rt ruby s samp small span strike strong sub sup time tt u var wbr br img".split())
+INLINE = set("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark nobr q rp rt ruby s samp small span strike strong sub sup time tt u var wbr br img".split()) | FORMULA
 CLOSES_P = set("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section summary table ul".split())
 LIKE = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 SCOPE = {"ul", "ol", "dl", "table", "menu", "select", "div", "section", "article", "body"}
@@ -116,6 +118,19 @@ def blocks(page: str) -> list[tuple[str, tuple, int]]:
             if name not in INLINE:
                 flush()
             continue
+        if name == "xmp":  # its text is taken literally
+            flush()
+            end = re.compile(r"</xmp(?=[\s/>])[^>]*>?", re.I).search(page, at)
+            stack.append((name, _marks(m[3]) if m[3] else ()))
+            text.append(page[at : end.start() if end else n])
+            flush()
+            stack.pop()
+            at = end.end() if end else n
+            continue
+        if m[3].endswith("/") and any(t[0] in ("svg", "math") for t in stack):  # there, unlike in HTML, this closes the element
+            if name not in INLINE:
+                flush()
+            continue
         if name in VOID:
             if name in ("br", "wbr", "img"):
                 text.append(" " if name != "wbr" else "")

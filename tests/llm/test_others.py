@@ -151,6 +151,15 @@ def test_page_query(spark, small):
     assert H.extract_text(pages.limit(0)).count() == 0
 
 
+def test_formulas_listings_and_fallbacks_stay():
+    page = """<article><p>Let <math><mi>x</mi><mo>+</mo><mspace/><mn>1</mn></math> be odd.</p><xmp>if (a < b) <b>&amp;</b></xmp>
+<svg viewBox='0'><path d='M0'/><text>Axis</text></svg><object data='f.swf'><p>Fallback</p></object><noscript>Plain</noscript><p>End</p></article><script>no()</script><style>p{}</style>"""
+    got = H.blocks(page)
+    assert [t for t, _, _ in got] == ["Let x+1 be odd.", "if (a < b) <b>&amp;</b>", "Axis", "Fallback", "Plain", "End"]
+    assert all(path[0][0] == "article" for _, path, _ in got) and [x[0] for x in got[-1][1]] == ["article", "p"]
+    assert [t for t, _, _ in H.blocks("<p>a</p><math><mi>y<p>rest of the page</p>")] == ["a", "y", "rest of the page"]
+
+
 def test_lstm_gradients():
     rng = np.random.default_rng(0)
     x, mask = rng.standard_normal((3, 5, H.WIDTH)), np.array([[1, 1, 1, 1, 1], [1, 1, 1, 0, 0], [1, 0, 0, 0, 0]], bool)
