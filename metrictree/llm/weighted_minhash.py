@@ -10,12 +10,6 @@ in each of several rounds its documents are compared with one hub, and what was
 on. What is still apart then is compared in cells: a bucket's documents outside its largest group with all of the bucket's,
 CHUNK of each side at a time, by matrix products on an executor. Cells return links that span what they join, never all pairs.
 
-Equal texts form a class first; only the class with its smallest id goes on. A bucket isn't turned into all its pairs:
-in each of several rounds its documents are compared with one hub, and what was found linked counts as one from then
-on. Only documents that are still apart are compared pair by pair. Where a bucket still has many of those, as a passage that
-many documents share brings about, they are first dealt by prefixes: two documents that are similar enough share one
-of their rarest shingles, those outside which less than SIMILARITY of the weight is left. That loses no pair.
-
 Edge cases: texts with fewer words than a shingle (null and empty ones too) link with equal texts only, and null is like empty; rows of one
 doc_id and one text are one document; rows with a null doc_id are kept and link with nothing; an empty table gives an empty
 result; extra columns are ignored.
