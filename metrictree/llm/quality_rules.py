@@ -24,28 +24,32 @@ REPEAT_PERCENT = 50
 HOST_LIMIT = 0.8
 
 
-def repeat_words(w: Column) -> tuple[Column, ...]:
-    """Words inside 3-word windows that occur twice or more in the array.
+def repeat_words(w: str, n: str, digest=lambda words_: f"xxhash64({', '.join(words_)})") -> Column:
+    """Words inside 3-word windows that occur twice or more in the array column ``w`` of ``n`` words; exact.
 
-    A window's hash and its position share a long: the position takes as many low bits as the text needs, so one
-    sort of primitives brings equal windows together. Equal hashes of different windows need a tie in the other
-    46 bits or more.
+    A window's hash and its position share a long: the position takes as many low bits as the text needs, so one sort of
+    primitives brings equal windows together. Neighbours with equal hashes are compared word by word; should two of
+    them differ, the text's positions are sorted by the words themselves instead.
     """
-    n = F.size(w)
-    low = F.expr("shiftleft(1L, _bits) - 1")
-    bits = F.when(n > 2, F.ceil(F.log2(n.cast("double"))).cast("int") + 1).otherwise(F.lit(1))
-    keyed = F.expr(
-        "sort_array(transform(sequence(0, _n - 3), i -> "
-        "(xxhash64(_w[i], _w[i + 1], _w[i + 2]) & ~_low) | cast(i as bigint)))"
-    )
-    # positions of windows equal to a neighbour in the sorted array
-    found = F.expr(
-        "array_sort(filter(transform(_k, (x, j) -> if("
-        "(j > 0 and (_k[j - 1] & ~_low) = (x & ~_low)) or (j + 1 < size(_k) and (_k[j + 1] & ~_low) = (x & ~_low)),"
-        " x & _low, -1L)), x -> x >= 0))"
-    )
-    covered = F.expr("aggregate(_p, struct(-3L as last, 0L as sum), (a, x) -> struct(x as last, a.sum + least(3L, x - a.last) as sum), a -> a.sum)")
-    return bits, low, keyed, found, covered
+    word = lambda i: [f"{w}[{i} + {d}]" for d in range(3)]
+    same = lambda i, j: " and ".join(f"{x} = {y}" for x, y in zip(word(i), word(j), strict=True))
+    before = " ".join(f"when {x} < {y} then -1 when {x} > {y} then 1" for x, y in zip(word("i"), word("j"), strict=True))
+    places = f"transform(sequence(0, {n} - 3), i -> cast(i as bigint))"
+    hashed = f"sort_array(transform({places}, i -> ({digest(word('cast(i as int)'))} & ~low) | i))"
+    by_words = f"array_sort(transform({places}, i -> cast(i as int)), (i, j) -> case {before} else 0 end)"
+    at = lambda e: f"cast({e} & low as int)"
+    # what a sorted array says: positions of windows equal to a neighbour, and whether equal hashes hide different windows
+    alike = f"(k[j] & ~low) = (k[j + 1] & ~low)"
+    clash = f"exists(sequence(0, size(k) - 2), j -> {alike} and not ({same(at('k[j]'), at('k[j + 1]'))}))"
+    covered = "aggregate(array_sort(p), struct(-3 as last, 0L as sum), (a, x) -> struct(x as last, a.sum + least(3, x - a.last) as sum), a -> a.sum)"
+    twins = lambda here, before_, after: f"filter(transform(k, (x, j) -> if((j > 0 and {before_}) or (j + 1 < size(k) and {after}), {here}, -1)), x -> x >= 0)"
+    fast = twins(at("x"), f"(k[j - 1] & ~low) = (x & ~low)", f"(k[j + 1] & ~low) = (x & ~low)")
+    slow = twins("x", same("k[j - 1]", "x"), same("k[j + 1]", "x"))
+    bind = lambda name, value, body: f"transform(array({value}), {name} -> {body})[0]"
+    exact = bind("k", by_words, bind("p", slow, covered))
+    sure = bind("p", fast, covered)
+    counted = bind("low", f"shiftleft(1L, cast(ceil(log2({n})) as int) + 1) - 1", bind("k", hashed, f"if({clash}, {exact}, {sure})"))
+    return F.expr(f"case when {n} < 4 then 0L else {counted} end")
 
 
 def quality_signals(docs: DataFrame, keep=("doc_id", "source")) -> DataFrame:
@@ -54,10 +58,6 @@ def quality_signals(docs: DataFrame, keep=("doc_id", "source")) -> DataFrame:
     t = F.coalesce(F.col("text"), F.lit(""))
     d = docs.select(*keep, t.alias("_t"), words(F.col("text")).alias("_w"))
     d = d.withColumn("_n", F.size("_w"))
-    bits, low, keyed, found, covered = repeat_words(F.col("_w"))
-    d = d.withColumn("_bits", bits).withColumn("_low", low)
-    d = d.withColumn("_k", F.when(F.col("_n") > 2, keyed).otherwise(F.array().cast("array<bigint>")))
-    d = d.withColumn("_p", found)
     lines = F.filter(F.split("_t", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     d = d.withColumn("_l", lines)
     d = d.select(
@@ -66,7 +66,7 @@ def quality_signals(docs: DataFrame, keep=("doc_id", "source")) -> DataFrame:
         F.length(F.array_join("_w", "")).cast("long").alias("word_chars"),
         F.regexp_count("_t", F.lit(SYMBOLS)).cast("long").alias("n_symbols"),
         (F.size("_l") - F.size(F.array_distinct("_l"))).cast("long").alias("n_dup_lines"),
-        covered.cast("long").alias("n_repeat_words"),
+        repeat_words("_w", "_n").cast("long").alias("n_repeat_words"),
     )
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > REPEAT_PERCENT * F.col("n_words"))
     return d.withColumn("base_failed", failed)

@@ -41,6 +41,30 @@ def test_quality_rules_equal_sql(spark):
     assert Q.judge_documents(df.limit(0)).count() == 0
 
 
+def test_repeated_windows_of_long_texts(spark):
+    """Truncated hashes clash in a text of three million words; counts stay exact."""
+    n = 3_000_000
+    plain = " ".join(f"{i:x}" for i in range(n))
+    planted = plain + " 1 2 3 4 5 q 1 2 3 r 5 6 7 8"
+    rows = spark.createDataFrame([(1, plain, "a"), (2, planted, "a")], "doc_id long, text string, source string")
+    got = {r["doc_id"]: (r["n_words"], r["n_repeat_words"]) for r in Q.quality_signals(rows).collect()}
+    # 1-5, 1-3 and 5-8 at the end, 1-5 and 5-8 at the start (they overlap in 5)
+    assert got == {1: (n, 0), 2: (n + 14, 5 + 3 + 4 + 8)}
+
+
+def test_clashing_hashes_fall_back_to_words(spark):
+    """The same expression with a hash of two values only: neighbours clash all the time."""
+    rng = random.Random(4)
+    rows = [(i, " ".join(rng.choice("abc") for _ in range(rng.randrange(60)))) for i in range(200)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("_w", F.split("text", " ")).withColumn("_n", F.size("_w"))
+    weak = Q.repeat_words("_w", "_n", digest=lambda words_: f"xxhash64({words_[0]})")
+    for r, sure, forced in df.select("text", Q.repeat_words("_w", "_n"), weak).collect():
+        w = r.split(" ")
+        grams = [tuple(w[i : i + 3]) for i in range(len(w) - 2)]
+        twice = {i + d for i, g in enumerate(grams) if grams.count(g) > 1 for d in range(3)}
+        assert sure == forced == len(twice)
+
+
 def test_a_bad_host_loses_its_documents(spark):
     fine = [(i, " ".join(f"v{i}-{j}" for j in range(80)), f"h{i % 5}") for i in range(100)]
     bad = [(1000 + i, "short", "spam") for i in range(200)] + [(2000, fine[0][1] + " more", "spam")]
