@@ -3,11 +3,14 @@
 Token shares of the sources are raised to an exponent a in [0, 1] and normalised. The exponent is the largest that
 meets a target (an entropy at least, or a number of repetitions at most), found by bisection: the sources' sums go into
 a job that scores the 31 midpoints of five halvings at once. A source's weight times the budget is its quota of tokens.
-Its documents lie in at most BLOCKS blocks by hash; each pass over the source goes through the blocks in an order
-of its own, whole passes first, then the blocks that the rest of the quota covers, the last of them in part.
+Its documents lie by hash in blocks of about BLOCK_DOCS documents, as many as the source needs. Each pass over the source goes
+through the blocks in a permutation of its own: whole passes first, then the blocks that the rest of the quota covers, the
+last of them in part. A row of the mixture names its pass, block and position (tokens of its source before it); position
+over quota is its place in the whole mixture, so that every prefix of the mixture has the weights.
 
 Edge cases: documents of a null source form a source of their own; null and blank texts have no tokens and stay with
-every whole pass; equal rows are told apart by their place in the hash order; an empty table gives an empty result.
+every whole pass; equal rows are told apart by their place in the hash order; an empty table gives an empty result; extra
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -17,7 +20,7 @@ from pyspark.sql import functions as F
 
 from .common import cut, need, words, written
 
-BLOCKS = 1024
+BLOCK_DOCS = 512
 ROUNDS = 5
 HALVINGS = 5
 
@@ -67,14 +70,21 @@ def find_exponent(sums: DataFrame, budget: float, total: int, entropy: float | N
     return a if repeats is None else max(a, bisect(lambda r: r["repeats"] <= repeats, False))
 
 
+def spread(*parts: Column) -> Column:
+    """60 bits of a digest of the parts, null apart from the empty text."""
+    text = F.concat_ws("/", *[F.coalesce(x.cast("string"), F.lit("-")) for x in parts])
+    return F.conv(F.substring(F.md5(text), 1, 15), 16, 10).cast("long")
+
+
 def mix_plan(docs: DataFrame, budget: float | None = None, entropy_share: float | None = 0.9, entropy: float | None = None, repeats: float | None = 4.0, seed: int = 7) -> tuple[DataFrame, DataFrame]:
-    """(sources, documents) of the mixture; ``docs`` needs ``doc_id, source, n_tokens``, one more ``_row`` if ids repeat.
+    """(sources, rows) of the mixture; ``docs`` needs ``doc_id, source, n_tokens``, one more ``_row`` if ids repeat.
 
-    sources: ``source, n_docs, n_tokens, share, exponent, weight, quota, epochs``. documents: the columns of ``docs``
-    with ``block, copies``. budget: tokens of the mixture, by default as many as there are.
-    entropy_share: the target as a share of the entropy of equal weights.
+    sources: ``source, n_docs, n_tokens, share, exponent, weight, quota, epochs, rest, n_blocks``. rows: a row for each copy of a document, the columns
+    of ``docs`` with ``pass, block, block_order, position, progress``. budget: tokens of the mixture, by default as many as
+    there are. entropy_share: the target as a share of the entropy of equal weights.
     """
-    docs = cut(docs.withColumn("_h", F.xxhash64(F.lit(seed), *[F.col(f"`{c}`") for c in docs.columns if c != "source"])))
+    own = [c for c in docs.columns if c != "source"]
+    docs = cut(docs.withColumn("_h", spread(F.lit(seed), *[F.col(f"`{c}`") for c in own])))
     sums = cut(source_sums(docs))
     total, n = sums.where("n_tokens > 0").agg(F.sum("n_tokens"), F.count("*")).first()
     total, budget = total or 0, float(total or 0) if budget is None else float(budget)
@@ -92,37 +102,46 @@ def mix_plan(docs: DataFrame, budget: float | None = None, entropy_share: float
     ).withColumn("quota", F.round(F.col("weight") * F.lit(budget)).cast("long"))
     sources = sources.withColumn("epochs", F.when(F.col("n_tokens") > 0, F.floor(F.col("quota") / F.col("n_tokens"))).otherwise(F.lit(1)).cast("long"))
     rest = F.when(F.col("n_tokens") > 0, F.col("quota") - F.col("epochs") * F.col("n_tokens")).otherwise(F.lit(0)).cast("long")
-    sources = cut(sources.withColumn("rest", rest))
+    sources = cut(sources.withColumn("rest", rest).withColumn("n_blocks", F.ceil(F.col("n_docs") / BLOCK_DOCS).cast("long")))
 
-    # at most BLOCKS rows for each source meet in a window
-    keyed = docs.withColumn("block", F.pmod(F.col("_h"), F.lit(BLOCKS)).cast("int"))
-    blocks = keyed.groupBy("source", "block").agg(F.sum("n_tokens").alias("block_tokens"))
-    blocks = blocks.join(sources.select(F.col("source").alias("_s"), "epochs", "rest"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
-    order = Window.partitionBy("source").orderBy(F.xxhash64(F.lit(seed), "epochs", "block"), "block")
-    before = F.sum("block_tokens").over(order.rowsBetween(Window.unboundedPreceding, -1))
-    blocks = blocks.withColumn("before", F.coalesce(before, F.lit(0))).withColumn("block_order", F.row_number().over(order))
-    left = F.col("rest") - F.col("before")
-    # tokens of the last pass that this block may still give: all, some or none
-    blocks = blocks.select(F.col("source").alias("_s"), F.col("block").alias("_b"), "epochs", "block_order", "block_tokens", F.greatest(F.lit(0), F.least("block_tokens", left)).alias("open"))
-    placed = keyed.join(blocks, F.col("source").eqNullSafe(F.col("_s")) & (F.col("block") == F.col("_b"))).drop("_s", "_b")
-    whole = placed.where((F.col("open") == F.col("block_tokens")) | (F.col("open") <= 0)).withColumn("last", F.when(F.col("block_tokens") > 0, F.col("open") > 0).otherwise(F.lit(False)))
+    named = sources.select(F.col("source").alias("_s"), F.col("n_tokens").alias("whole"), "epochs", "rest", "quota", "n_blocks")
+    keyed = docs.join(named.select("_s", "n_blocks"), F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
+    keyed = keyed.withColumn("block", F.pmod(F.col("_h"), F.col("n_blocks"))).drop("n_blocks")
+    # about BLOCK_DOCS documents meet in this window
     inside = Window.partitionBy("source", "block").orderBy("_h", "doc_id").rowsBetween(Window.unboundedPreceding, 0)
-    partly = placed.where((F.col("open") > 0) & (F.col("open") < F.col("block_tokens"))).withColumn("last", F.sum("n_tokens").over(inside) <= F.col("open"))
-    out = whole.unionByName(partly)
-    return sources, out.withColumn("copies", F.col("epochs") + F.col("last").cast("long")).drop("_h", "open", "last", "block_tokens", "epochs")
+    keyed = cut(keyed.withColumn("upto", F.sum("n_tokens").over(inside)))
+    # the schedule: a row for each block and pass, and a window over one pass of one source
+    blocks = keyed.groupBy("source", "block").agg(F.sum("n_tokens").alias("block_tokens"))
+    blocks = blocks.join(named, F.col("source").eqNullSafe(F.col("_s"))).drop("_s", "n_blocks")
+    blocks = blocks.withColumn("pass", F.explode(F.sequence(F.lit(0).cast("long"), F.col("epochs"))))
+    order = Window.partitionBy("source", "pass").orderBy(spread(F.lit(seed), F.col("pass"), F.col("block")), "block")
+    before = F.coalesce(F.sum("block_tokens").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    blocks = blocks.withColumn("before", before).withColumn("block_order", F.row_number().over(order).cast("long"))
+    # tokens that this block gives to the last pass: all, some or none
+    room = F.greatest(F.lit(0), F.least("block_tokens", F.col("rest") - F.col("before")))
+    blocks = blocks.withColumn("open", F.when(F.col("pass") < F.col("epochs"), F.lit(None).cast("long")).otherwise(room)).where("open is null or open > 0")
+    blocks = blocks.select(F.col("source").alias("_s"), F.col("block").alias("_b"), "pass", "block_order", "before", "open", "whole", "quota")
+    rows = keyed.join(blocks, F.col("source").eqNullSafe(F.col("_s")) & (F.col("block") == F.col("_b"))).where("open is null or upto <= open")
+    position = (F.col("pass") * F.col("whole") + F.col("before") + F.col("upto") - F.col("n_tokens")).cast("long")
+    rows = rows.withColumn("position", position).withColumn("progress", F.when(F.col("quota") > 0, F.col("position") / F.col("quota")).otherwise(F.lit(0.0)))
+    return sources, rows.select("doc_id", "source", *[c for c in own if c != "doc_id"], "pass", "block", "block_order", "position", "progress")
 
 
 def mix_documents(docs: DataFrame, **options) -> tuple[DataFrame, DataFrame]:
-    """(sources, ``doc_id, source, n_tokens, block, block_order, copies``) of whole documents."""
+    """(sources, ``doc_id, source, n_tokens, pass, block, block_order, position, progress``) of whole documents."""
     d = need(docs, doc_id="long", source="string", text="string")
     return mix_plan(d.select("doc_id", "source", token_count(F.col("text")).alias("n_tokens")), **options)
 
 
 def mixed_rows(docs: DataFrame, **options) -> DataFrame:
-    """The documents of the mixture, each as many times as it has copies, with all their columns."""
-    columns = ["doc_id", "text", "lang", "source", "n_chars"]
+    """A row for each copy of a document in the mixture: all its columns, and ``pass, block, position, progress``."""
+    columns = [c for c in ("doc_id", "text", "lang", "source", "n_chars") if c in docs.columns]
     d = written(need(docs, doc_id="long", text="string", lang="string", source="string", n_chars="long").withColumn("_row", F.monotonically_increasing_id()), "mix")
     _, plan = mix_plan(d.select("doc_id", "source", token_count(F.col("text")).alias("n_tokens"), "_row"), **options)
-    picked = plan.where("copies > 0").select(F.col("_row").alias("_r"), "copies")
-    rows = d.join(picked, F.col("_row") == F.col("_r"))
-    return rows.withColumn("_i", F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies")))).select(*[c for c in columns if c in docs.columns])
+    copies = plan.groupBy("_row").agg(F.collect_list(F.struct("pass", "block", "position", "progress")).alias("_copies")).withColumnRenamed("_row", "_r")
+    return d.join(copies, F.col("_row") == F.col("_r")).select(*columns, F.inline("_copies"))
+
+
+def write_mixture(docs: DataFrame, path: str, **options) -> None:
+    """The mixture as Parquet in its own order: files ascend in progress, and so do the rows of a file."""
+    mixed_rows(docs, **options).repartitionByRange("progress", "source", "position").sortWithinPartitions("progress", "source", "position").write.parquet(path)

@@ -226,7 +226,44 @@ def test_mixing(spark, options):
         w = s.weight[s.weight > 0]
         target = 0.95 * math.log(len(w))
         assert -1e-6 <= -(w * np.log(w)).sum() - target < 0.01 or a == 0
-    got = plan.groupBy("source").agg(F.sum(F.col("copies") * F.col("n_tokens")).alias("made"), F.count("*").alias("n")).toPandas()
-    both = s.merge(got, on="source")
-    assert (both.n == both.n_docs).all() and (both.made <= both.quota).all() and (both.quota - both.made < 20).all()
+    rows = plan.toPandas()
+    made = rows.groupby("source", dropna=False).n_tokens.sum().reset_index()
+    both = s.merge(made, on="source", suffixes=("", "_made"))
+    assert len(both) == len(s.query("quota > 0 or n_tokens == 0")) and (both.n_tokens_made <= both.quota).all() and (both.quota - both.n_tokens_made < 20).all()
+    whole = rows.merge(s[["source", "epochs", "n_docs"]], on="source").query("`pass` < epochs")
+    assert (whole.groupby(["source", "pass"], dropna=False).doc_id.nunique().reset_index().merge(s, on="source").eval("doc_id == n_docs")).all()
+    for _, part in rows.groupby("source", dropna=False):  # nothing overlaps, and a pass ends before the next one
+        part = part[part.n_tokens > 0].sort_values("position")
+        assert (part.position.to_numpy()[1:] >= (part.position + part.n_tokens).to_numpy()[:-1]).all() and part["pass"].is_monotonic_increasing
+        for _, one in part.groupby("pass"):
+            assert one.block_order.is_monotonic_increasing
+    orders = rows[rows.source == "s0"].drop_duplicates(["pass", "block"]).sort_values("position").groupby("pass").block.apply(list)
+    assert len(orders) < 2 or orders.iloc[0] != orders.iloc[1]
     assert X.mix_plan(mixture(spark).limit(0))[1].count() == 0
+
+
+def test_mixing_equals_sql(spark, tmp_path):
+    text = lambda n: " ".join(["w"] * n)
+    rows = [(i, text(10 + i % 7), f"s{0 if i % 3 else i % 12}") for i in range(3000)] + [(4000, None, None), (4001, "", "empty"), (None, text(5), "s9"), (7, text(17), "s0"), (4002, "x", None)]
+    df = spark.createDataFrame([(*r, 1) for r in rows], "doc_id long, text string, source string, pass int")
+    got = X.mix_documents(df)[1].toArrow().to_pylist()
+    want = duckdb.connect().register("documents", df.toArrow()).execute(queries.ORACLE["op7_mixing"]).to_arrow_table().to_pylist()
+    key = lambda r: tuple(str(r[c]) for c in sorted(r) if c != "progress")
+    got, want = sorted(got, key=key), sorted(want, key=key)
+    assert [key(r) for r in got] == [key(r) for r in want] and np.allclose([r["progress"] for r in got], [r["progress"] for r in want])
+
+
+def test_mixture_is_written_in_its_order(spark, tmp_path):
+    rows = [(i, " ".join(["w"] * (5 + i % 9)), "en", f"s{i % 4 if i % 5 else 0}", 9) for i in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    X.write_mixture(docs, f"{tmp_path}/mix")
+    files = sorted((tmp_path / "mix").glob("part-*"))
+    import pandas as pd
+
+    got = pd.concat([pd.read_parquet(f) for f in files])
+    assert got.progress.is_monotonic_increasing and len(got) == X.mix_documents(docs)[1].count()
+    # every prefix has about the weights
+    weight = X.mix_documents(docs)[0].toPandas().set_index("source").weight
+    half = got.iloc[: len(got) // 2]
+    share = half.text.str.split().str.len().groupby(half.source).sum()
+    assert (abs(share / share.sum() - weight) < 0.05).all()

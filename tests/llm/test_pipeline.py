@@ -1,5 +1,3 @@
-from pyspark.sql import functions as F
-
 import corpus_pipeline
 from metrictree.llm import mixing, quality_rules, suffix_dedup, weighted_minhash
 
@@ -25,7 +23,7 @@ def test_stages_follow_their_operators(spark, tmp_path, small):
         whole = digests[r["doc_id"]]
         assert len(r["text"].encode()) <= whole["n_bytes"] - whole["n_removed"]
     plan = mixing.mix_documents(mix[0])[1]
-    assert mix[1].count() == plan.agg(F.sum("copies")).first()[0]
+    assert mix[1].count() == plan.count()
     assert coded[1].count() == coded[0].count() and coded[1].where("not round_trip").count() == 0
 
 
