@@ -48,7 +48,8 @@ def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return url_cascade.filter_urls(_table(spark, sf_dir, "pages")).drop("listed")
+    pages = _table(spark, sf_dir, "pages")
+    return url_cascade.filter_urls(pages, url_cascade.term_list(pages)).drop("listed")
 
 
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,7 +6,8 @@ keys until a level accepts nothing wrongly. A key of that set is listed if the f
 is an odd one, which is exact; no join is needed to apply it.
 
 Edge cases: a null url, or one without ``://``, has an empty host and path, no rule and is allowed; keys of
-repeated rows count once; an empty table gives an empty result; extra columns are ignored.
+repeated rows count once, on either side; null entries of the list are ignored, and an empty list blocks nothing; an empty table gives
+an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ from .common import U, cut, flat_bytes, mix64, need
 
 #: Fixed values: (action, host with path).
 RULES = (("block", "net/"), ("allow", "example.net/en/"), ("block", "example.com/de/"), ("allow", "org/fr/"))
-#: Default list: hosts with one of these in a label.
+#: Terms of ``term_list``.
 TERMS = ("ads", "adult", "bets", "casino", "pills", "poker", "porn", "spam", "xxx")
 #: A cascade of more bytes is not broadcast but applied shard by shard.
 BROADCAST_BYTES = 64 << 20
@@ -36,13 +37,16 @@ def host_path(url: Column) -> tuple[Column, Column]:
     at = F.instr(url, "://")
     rest = F.when(at > 0, url.substr(at + 3, F.length(url))).otherwise(F.lit(""))
     rest = F.coalesce(rest, F.lit(""))
-    host = F.regexp_extract(rest, r"^([^/?#]*)", 1)
-    upper = "".join(chr(c) for c in range(65, 91))
-    host = F.translate(host, upper, upper.lower())
+    host = _lower(F.regexp_extract(rest, r"^([^/?#]*)", 1))
     path = F.regexp_extract(rest, r"^[^/?#]*([^?#]*)", 1)
     return host, path
 
 
+def _lower(text: Column) -> Column:
+    upper = "".join(chr(c) for c in range(65, 91))
+    return F.translate(text, upper, upper.lower())
+
+
 def rule_column(host: Column, path: Column, rules: Sequence[tuple[str, str]]) -> tuple[Column, Column]:
     """The longest fitting rule and its action; both null if none fits."""
     rule, action = F.lit(None).cast("string"), F.lit(None).cast("string")
@@ -159,23 +163,32 @@ def build_cascade(keys: DataFrame, rate: float = 0.05, max_levels: int = 64) ->
         side = not side
 
 
-def listed_hosts(host: Column, terms: Sequence[str] = TERMS) -> Column:
-    return host.rlike(r"(^|[.-])(" + "|".join(terms) + r")([.-]|$)")
+def term_list(pages: DataFrame, terms: Sequence[str] = TERMS) -> DataFrame:
+    """A list for corpora that come without one: ``host`` of the pages that have one of the terms in a label."""
+    host = host_path(F.col("`url`"))[0].alias("host")
+    return pages.select(host).distinct().where(F.col("host").rlike(r"(^|[.-])(" + "|".join(terms) + r")([.-]|$)"))
+
+
+def universe_of(base: DataFrame, listed: DataFrame) -> DataFrame:
+    """``key, listed``: every different host of the corpus, and whether the list has it. Entries are trimmed and lower-cased."""
+    entry = _lower(F.trim(F.col("`host`").cast("string"))).alias("_k")
+    entries = listed.select(entry).where("_k is not null").distinct()
+    keys = base.select(F.col("host").alias("key")).distinct()
+    return keys.join(entries.withColumn("_l", F.lit(True)), F.col("key") == F.col("_k"), "left").select("key", F.col("_l").isNotNull().alias("listed"))
 
 
-def filter_urls(pages: DataFrame, rules=RULES, listed=listed_hosts, rate: float = 0.05) -> DataFrame:
+def filter_urls(pages: DataFrame, listed: DataFrame, rules=RULES, rate: float = 0.05) -> DataFrame:
     """``page_id, host, path, rule, verdict, listed`` for each row.
 
-    ``listed(host column)`` says which keys of the corpus are on the list. The cascade has a few bytes for each
-    listed key; its size is computed before anything is built, and above BROADCAST_BYTES the keys and the rows
-    are dealt into shards by hash of the host, each with a cascade of its own, applied one after the other.
+    ``listed`` has a column ``host`` and any number of rows; only its hosts that occur in the corpus take room. The
+    cascade has a few bytes for each of them; its size is computed before anything is built, and above BROADCAST_BYTES the keys
+    and the rows are dealt into shards by hash of the host, each with a cascade of its own, applied one after the other.
     """
     spark = pages.sparkSession
     base = need(pages, page_id="long", url="string")
     host, path = host_path(F.col("url"))
     base = base.select("page_id", host.alias("host"), path.alias("path"))
-    universe = base.select(F.col("host").alias("key")).distinct().withColumn("listed", F.coalesce(listed(F.col("key")), F.lit(False)))
-    universe = cut(universe)
+    universe = cut(universe_of(base, listed))
     n = universe.where("listed").count()
     shards = max(1, math.ceil(n * 3 / BROADCAST_BYTES))  # at most 3 bytes a key over all levels at the default rate
     rule, action = rule_column(F.col("host"), F.col("path"), rules)

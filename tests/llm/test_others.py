@@ -77,9 +77,20 @@ URLS = ["http://a.net/x", "http://x.example.net/en/1", "https://example.net/en/"
 
 def test_urls_equal_sql(spark):
     df = spark.createDataFrame([(i, u, "h") for i, u in enumerate(URLS * 2)], "page_id long, url string, host string")
-    got = url_cascade.filter_urls(df)
+    got = url_cascade.filter_urls(df, url_cascade.term_list(df))
     same(got.drop("listed").toPandas(), oracle("op8_url_filter", pages=df.toPandas()))
-    assert url_cascade.filter_urls(df.limit(0)).count() == 0
+    assert url_cascade.filter_urls(df.limit(0), url_cascade.term_list(df)).count() == 0
+
+
+@pytest.mark.parametrize("room", [64 << 20, 1000])
+def test_any_list_of_hosts(spark, monkeypatch, room):
+    """20,000 hosts, 5,000 of them on a list of 40,001 rows; with little room, by shards."""
+    monkeypatch.setattr(url_cascade, "BROADCAST_BYTES", room * 3)
+    pages = spark.range(40_000).select(F.col("id").alias("page_id"), F.concat(F.lit("http://Host"), F.col("id") % 20_000, F.lit(".test/x")).alias("url"), F.lit("z").alias("listed"))
+    listed = spark.range(40_000).select(F.concat(F.lit(" host"), F.col("id") % 20_000 * 4, F.lit(".TEST")).alias("host"), F.lit(1).alias("key")).unionByName(spark.createDataFrame([(None, 1)], "host string, key int"))
+    got = url_cascade.filter_urls(pages, listed).select("page_id", "verdict", "listed").toPandas()
+    assert len(got) == 40_000 and (got.listed == (got.page_id % 20_000 % 4 == 0)).all() and (got.listed == (got.verdict == "block")).all()
+    assert url_cascade.filter_urls(pages, listed.limit(0)).where("listed").count() == 0
 
 
 def test_cascade_is_exact_over_its_universe(spark):
@@ -91,6 +102,31 @@ def test_cascade_is_exact_over_its_universe(spark):
     assert (url_cascade.member(levels, url_cascade._keys(pa.array(rows["key"]))) == rows["listed"].to_numpy()).all() and len(levels) > 2
 
 
+def test_cascade_of_a_million_keys(spark):
+    keys = spark.range(1_200_000).select(F.concat(F.lit("h"), F.md5(F.col("id").cast("string"))).alias("key"), (F.col("id") % 4 == 0).alias("listed"))
+    levels = url_cascade.build_cascade(keys)
+    assert len(levels) >= 3 and sum(len(x.bits) for x in levels) < 300_000 * 3
+    table = keys.toArrow()
+    assert (url_cascade.member(levels, url_cascade._keys(table.column("key"))) == np.asarray(table.column("listed"))).all()
+
+
+def test_vectors_near_the_limit(spark):
+    """Partners at cosine 0.90 to 0.92, among vectors that the filters have to thin out: 0.95 of the links or more."""
+    rng = np.random.default_rng(8)
+    x = rng.standard_normal((3000, 48))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    z = rng.standard_normal((3000, 48))
+    z -= (z * x).sum(axis=1, keepdims=True) * x
+    z /= np.linalg.norm(z, axis=1, keepdims=True)
+    c = rng.uniform(0.9, 0.92, (3000, 1))
+    both = np.concatenate([x, c * x + np.sqrt(1 - c * c) * z])
+    rows = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(both)], "vec_id long, embedding array<double>")
+    unit = both / np.linalg.norm(both, axis=1, keepdims=True)
+    want = (unit @ unit.T >= 0.9).sum(axis=1) - 1
+    got = np.array([r["n_links"] for r in sorted(C.link_vectors(rows).collect(), key=lambda r: r["vec_id"])])
+    assert C.code_shape(6000, 48) is not None and (got <= want).all() and got.sum() >= 0.95 * want.sum() > 5000
+
+
 def test_vectors_as_by_brute_force(spark):
     rng = np.random.default_rng(4)
     x = rng.standard_normal((400, 32))
