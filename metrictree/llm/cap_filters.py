@@ -220,17 +220,20 @@ def link_vectors(vectors: DataFrame, limit: float = LIMIT) -> DataFrame:
                     order = np.lexsort((f, r))
                     r, f = r[order], f[order]
                     at = np.searchsorted(r, np.arange(len(rows) + 1))
-                    lists = [f[at[i] : at[i + 1]].astype(kind).tobytes() for i in range(len(rows))]
-                    take = pa.array(np.asarray(rows)[r])
+                    lists = pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(f.astype(kind)))
+                    take = pa.array(rows)
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(len(r), dim, np.int32)), pa.array(f), b.column("vec_id").take(take), b.column("size").take(take), b.column("unit").take(take), pa.array([lists[i] for i in r], pa.binary())],
-                        ["dim", "filter", "vec_id", "size", "unit", "filters"],
+                        [pa.array(np.full(len(rows), dim, np.int32)), b.column("vec_id").take(take), b.column("size").take(take), b.column("unit").take(take), lists],
+                        ["dim", "vec_id", "size", "unit", "filters"],
                     )
 
-    rows = reps.mapInArrow(decode, "dim int, filter long, vec_id long, size long, unit binary, filters binary")
-    # filters with very many vectors are dealt out as pairs of chunks; their number is known from a count of ids alone
-    counts = reps.mapInArrow(decode, "dim int, filter long, vec_id long, size long, unit binary, filters binary").groupBy("dim", "filter").agg(F.count("*").alias("n"))
+    # decoded once: a row for each vector, with the list of its filters
+    decoded = written(reps.mapInArrow(decode, f"dim int, vec_id long, size long, unit binary, filters array<{'int' if kind is np.int32 else 'bigint'}>"), "filters")
+    counts = decoded.select("dim", F.explode("filters").alias("filter")).groupBy("dim", "filter").agg(F.count("*").alias("n"))
+    # filters with very many vectors are dealt out as pairs of chunks
     hot = counts.where(F.col("n") > CHUNK).select(F.col("dim").alias("_dim"), F.col("filter").alias("_f"), F.ceil(F.col("n") / CHUNK).cast("int").alias("chunks"))
+    hot = cut(hot)
+    rows = decoded.select("*", F.explode("filters").alias("filter"))
     rows = rows.join(hot, (F.col("dim") == F.col("_dim")) & (F.col("filter") == F.col("_f")), "left").drop("_dim", "_f")
     own = F.pmod(F.xxhash64("vec_id"), F.col("chunks")).cast("int")
     rows = rows.withColumn("chunk", F.when(F.col("chunks").isNull(), F.lit(0)).otherwise(own))
@@ -243,10 +246,10 @@ def link_vectors(vectors: DataFrame, limit: float = LIMIT) -> DataFrame:
             ids, sizes = np.asarray(t_.column("vec_id")), np.asarray(t_.column("size"))
             f, c1, c2 = (t_.column(k)[0].as_py() for k in ("filter", "c1", "c2"))
             x = _units(t_.column("unit").to_pylist())
-            lists = [np.frombuffer(s, kind) for s in t_.column("filters").to_pylist()]
-            padded = np.full((len(ids), max(map(len, lists))), -1, np.int64)
-            for i, s in enumerate(lists):
-                padded[i, : len(s)] = s
+            lists = t_.column("filters").combine_chunks()
+            n = np.asarray(lists.value_lengths()).astype(np.int64)
+            padded = np.full((len(ids), int(n.max())), -1, np.int64)
+            padded[np.arange(padded.shape[1])[None, :] < n[:, None]] = np.asarray(lists.flatten())
             chunk = np.asarray(t_.column("chunk"))
             left, right = np.nonzero(chunk == c1)[0], np.nonzero(chunk == c2)[0]
             pick = lambda i: (ids[i], sizes[i], x[i], padded[i])
