@@ -1,28 +1,34 @@
 """Near-duplicate documents by consistent weighted sampling over TF-IDF word shingles.
 
-A document is a weighted set: its shingles of SHINGLE words, each weighing tf * idf. Document frequencies cover all documents; they
-are kept for 2**IDF_BITS hashed features, a table of fixed size that is broadcast. Each of BANDS * ROWS samples is drawn by
-improved consistent weighted sampling: two documents agree on a sample with a probability that is their weighted Jaccard
-similarity. Documents that agree on all ROWS samples of a band meet in a bucket, and pairs are verified by the similarity itself.
-
-Equal texts form a class first; only the class with its smallest id goes on. A bucket isn't turned into all its pairs:
-in each of several rounds its documents are compared with one hub, and what was found linked counts as one from then
-on. What is still apart then is compared in cells: a bucket's documents outside its largest group with all of the bucket's,
+A document is a weighted set: its shingles of SHINGLE words, each weighing tf * idf, idf = 1 + ln((1 + n) / (1 + df)) over the n different
+texts. Document frequencies cover all of them and are kept for 2**IDF_BITS hashed features, a table of fixed size that is broadcast. Shingles
+that share a feature add up, so that a rare shingle's idf stops at about 1 + ln(2**IDF_BITS / shingles a text) however large
+the corpus is; frequent ones keep theirs. Each of BANDS * ROWS samples is drawn by improved consistent weighted sampling: two documents
+agree on a sample with a probability that is their weighted Jaccard similarity. Documents that agree on all ROWS samples of
+a band meet in a bucket, and pairs are verified.
+
+A pair is linked if its Jaccard similarity is SIMILARITY or more, weighted by tf * idf or by tf alone. The second is for large groups of near
+copies: their number makes the shared shingles frequent, so that a few words of difference would outweigh all that they share.
+Such copies still meet, for what they draw from the shared shingles is the same.
+
+Equal texts form a class first; one node for each class goes on. A bucket isn't turned into all its pairs:
+in each of several rounds its nodes are compared with one hub, and what was found linked counts as one from then
+on. What is still apart then is compared in cells: a bucket's nodes outside its largest group with all of the bucket's,
 CHUNK of each side at a time, by matrix products on an executor. Cells return links that span what they join, never all pairs.
 
 Edge cases: texts with fewer words than a shingle (null and empty ones too) link with equal texts only, and null is like empty; rows of one
-doc_id and one text are one document; rows with a null doc_id are kept and link with nothing; an empty table gives an empty
-result; extra columns are ignored.
+doc_id and one text are one document; different texts of one doc_id are judged each on its own, and if they are near copies of each
+other one of them stays; rows with a null doc_id are kept and link with nothing; an empty table gives an empty result; extra columns
+are ignored.
 """
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import U, cut, flat_bytes, mix64, need, release, written
@@ -32,7 +38,7 @@ from .word_memo import slices
 SHINGLE = 5
 SIMILARITY = 0.8
 BANDS, ROWS = 10, 3
-IDF_BITS, IDF_SHARE = 20, 0.25
+IDF_BITS = 20
 HUB_ROUNDS = 3
 #: Documents on each side of a cell.
 CHUNK = 512
@@ -156,13 +162,11 @@ def _gamma_tables_cached():
 
 
 def idf_table(df: np.ndarray, n_docs: int) -> np.ndarray:
-    """From 1 (in every document) to 1 + IDF_SHARE (in none): a document's own copies make its shingles frequent, and a steeper scale
-    would let the few words in which copies differ outweigh the many that they share."""
-    return (1 + IDF_SHARE * np.log((1 + n_docs) / (1 + df)) / np.log(2 + n_docs)).astype(np.float32)
+    return (1 + np.log((1 + n_docs) / (1 + np.minimum(df, n_docs)))).astype(np.float32)
 
 
 def signatures(docs: DataFrame, idf, n_samples: int) -> DataFrame:
-    """``doc_id, digest, samples array<long>`` (empty without shingles)."""
+    """``node, samples array<long>`` (empty without shingles)."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = idf.value
@@ -171,28 +175,30 @@ def signatures(docs: DataFrame, idf, n_samples: int) -> DataFrame:
                 data, off = flat_bytes(b.column("data"))
                 doc, s, tf = weighted_sets(data, off)
                 has, found = samples(doc, s, tf * table[_feature(s)], n_samples)
-                view = memoryview(np.ascontiguousarray(data))
-                digest = [hashlib.blake2b(view[lo:hi], digest_size=16).digest() for lo, hi in zip(off[:-1].tolist(), off[1:].tolist(), strict=True)]
                 size = np.zeros(b.num_rows + 1, np.int32)
                 size[has + 1] = n_samples
                 values = pa.array(np.ascontiguousarray(found.T).ravel().view(np.int64))
                 lists = pa.ListArray.from_arrays(pa.array(np.cumsum(size, dtype=np.int32)), values)
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(digest, pa.binary()), lists], ["doc_id", "digest", "samples"])
+                yield pa.RecordBatch.from_arrays([b.column("node"), lists], ["node", "samples"])
             release()
 
-    return docs.mapInArrow(sign, "doc_id long, digest binary, samples array<long>")
+    return docs.mapInArrow(sign, "node long, samples array<long>")
 
 
 def similarities(left: tuple, right: tuple, table: np.ndarray) -> float:
-    """Weighted Jaccard of two (hash, tf) sets with ascending hashes."""
+    """Jaccard of two (hash, tf) sets with ascending hashes: the larger of those weighted by tf * idf and by tf."""
     s = np.concatenate([left[0], right[0]])
-    w = np.concatenate([left[1], right[1]])
+    w = np.concatenate([left[1], right[1]]).astype(float)
     order = np.argsort(s, kind="stable")
-    s, w = s[order], w[order] * table[_feature(s[order])].astype(float)
+    s, w = s[order], w[order]
+    idf = table[_feature(s)].astype(float)
     twin = np.flatnonzero(s[1:] == s[:-1])
-    low = np.minimum(w[twin], w[twin + 1]).sum()
-    total = w.sum() - low
-    return float(low / total) if total > 0 else 0.0
+    low = np.minimum(w[twin], w[twin + 1])
+    found = 0.0
+    for shared, total in ((float((low * idf[twin]).sum()), float((w * idf).sum())), (float(low.sum()), float(w.sum()))):
+        if total > 0:
+            found = max(found, shared / (total - shared))
+    return found
 
 
 def _verify(pairs: DataFrame, texts: DataFrame, idf) -> DataFrame:
@@ -217,8 +223,8 @@ def _verify(pairs: DataFrame, texts: DataFrame, idf) -> DataFrame:
                 yield b.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
             release()
 
-    one = texts.select(F.col("doc_id").alias("_a"), F.col("data").alias("one"))
-    two = texts.select(F.col("doc_id").alias("_b"), F.col("data").alias("two"))
+    one = texts.select(F.col("node").alias("_a"), F.col("data").alias("one"))
+    two = texts.select(F.col("node").alias("_b"), F.col("data").alias("two"))
     joined = pairs.join(one, F.col("a") == F.col("_a")).join(two, F.col("b") == F.col("_b")).select("a", "b", "one", "two")
     return joined.mapInArrow(check, "a long, b long")
 
@@ -232,7 +238,7 @@ def _hub_pairs(members: DataFrame, turn: int) -> DataFrame:
 
 
 def cell_similarities(left: list[tuple], right: list[tuple], table: np.ndarray) -> np.ndarray:
-    """Weighted Jaccard of every set of (hash, tf) on the left with every one on the right.
+    """``similarities`` of every set of (hash, tf) on the left with every one on the right.
 
     The smaller of two counts is the number of levels k for which both have k occurrences or more, so sums of minima are inner
     products over (shingle, level); only those that occur on both sides matter.
@@ -241,7 +247,8 @@ def cell_similarities(left: list[tuple], right: list[tuple], table: np.ndarray)
     def unary(sets):
         n = np.array([len(s) for s, _ in sets])
         s, tf = np.concatenate([s for s, _ in sets]), np.concatenate([t for _, t in sets]).astype(np.int64)
-        row, size = np.repeat(np.arange(len(sets)), n), np.bincount(np.repeat(np.arange(len(sets)), n), tf * table[_feature(s)].astype(float), len(sets))
+        row = np.repeat(np.arange(len(sets)), n)
+        size = [np.bincount(row, x, len(sets)) for x in (tf * table[_feature(s)].astype(float), tf)]
         level = np.arange(int(tf.sum())) - np.repeat(np.cumsum(tf) - tf, tf)
         s = np.repeat(s, tf)
         return np.repeat(row, tf), s, mix64(s + level.astype(U) * U(0xD6E8FEB86659FD93)), size
@@ -249,19 +256,25 @@ def cell_similarities(left: list[tuple], right: list[tuple], table: np.ndarray)
     r1, s1, f1, w1 = unary(left)
     r2, s2, f2, w2 = unary(right)
     shared = np.intersect1d(f1, f2)
-    low = np.zeros((len(left), len(right)))
+    low = np.zeros((2, len(left), len(right)))
     for lo in range(0, len(shared), 2048):
         part = shared[lo : lo + 2048]
+        weight = np.zeros(len(part))
         sides = []
-        for r, s, f, n, weigh in ((r1, s1, f1, len(left), True), (r2, s2, f2, len(right), False)):
+        for r, s, f, n in ((r1, s1, f1, len(left)), (r2, s2, f2, len(right))):
             at = np.minimum(np.searchsorted(part, f), len(part) - 1)
             hit = part[at] == f
             m = np.zeros((n, len(part)))
-            m[r[hit], at[hit]] = table[_feature(s[hit])] if weigh else 1.0
+            m[r[hit], at[hit]] = 1.0
+            weight[at[hit]] = table[_feature(s[hit])]
             sides.append(m)
-        low += sides[0] @ sides[1].T
-    total = w1[:, None] + w2[None, :] - low
-    return np.divide(low, total, out=np.zeros_like(low), where=total > 0)
+        low[0] += (sides[0] * weight) @ sides[1].T
+        low[1] += sides[0] @ sides[1].T
+    found = np.zeros((len(left), len(right)))
+    for shared_, one, two in zip(low, w1, w2, strict=True):
+        total = one[:, None] + two[None, :] - shared_
+        found = np.maximum(found, np.divide(shared_, total, out=np.zeros_like(shared_), where=total > 0))
+    return found
 
 
 def _cells(members: DataFrame, texts: DataFrame, idf) -> DataFrame:
@@ -276,7 +289,7 @@ def _cells(members: DataFrame, texts: DataFrame, idf) -> DataFrame:
     right = m.select("key", "node", "root", F.lit(False).alias("minor"), F.explode(upto("k_minor")).alias("i"), (place % F.col("k_all")).cast("int").alias("j"))
     minor = m.where("root != major")
     left = minor.select("key", "node", "root", F.lit(True).alias("minor"), (place % F.col("k_minor")).cast("int").alias("i"), F.explode(upto("k_all")).alias("j"))
-    rows = right.unionByName(left).join(texts.withColumnRenamed("doc_id", "_n"), F.col("node") == F.col("_n")).drop("_n")
+    rows = right.unionByName(left).join(texts.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n")).drop("_n")
 
     def compare(key: tuple[pa.Scalar, ...], group: pa.Table) -> pa.Table:
         release()
@@ -333,25 +346,26 @@ class _Links:
         return cut(m.join(cut(apart), F.col("key") == F.col("_k")).drop("_k"))
 
 
+def _digest(data: Column) -> Column:
+    return F.substring(F.unhex(F.sha2(data, 256)), 1, 16)
+
+
 def find_groups(docs: DataFrame) -> DataFrame:
-    """``doc_id, class_id, group_id, kept`` for each row: smallest id with the same text, and smallest id of the group."""
+    """``doc_id, digest, class_id, group_id, kept`` for each row: smallest id with the same text, and smallest id of the group."""
     spark = docs.sparkSession
-    d = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("data"))
-    n_docs = d.count()
-    idf = spark.sparkContext.broadcast(idf_table(document_frequencies(d), n_docs))
-    signed = written(signatures(d, idf, BANDS * ROWS), "signatures")
-    classes = signed.where("doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("class_id"))
-    classes = cut(classes).withColumnRenamed("digest", "_d")
-    placed = signed.select("doc_id", "digest").join(classes, (F.col("digest") == F.col("_d")) & F.col("doc_id").isNotNull(), "left").select("doc_id", "class_id")
-    placed = cut(placed)
-    reps = signed.where("size(samples) > 0").join(classes, (F.col("digest") == F.col("_d")) & (F.col("doc_id") == F.col("class_id")))
-    reps = reps.select("doc_id", "samples").dropDuplicates(["doc_id"])
+    d = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("data")).withColumn("digest", _digest(F.col("data")))
+    classes = d.where("doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("class_id"), F.first("data").alias("data"))
+    classes = written(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
+    names = classes.select(F.col("digest").alias("_d"), "class_id", "node")
+    placed = d.select("doc_id", "digest").join(names, (F.col("digest") == F.col("_d")) & F.col("doc_id").isNotNull(), "left").drop("_d")
+    idf = spark.sparkContext.broadcast(idf_table(document_frequencies(classes), classes.count()))
+    signed = written(signatures(classes.select("node", "data"), idf, BANDS * ROWS), "signatures").where("size(samples) > 0")
     keys = F.array(*[F.xxhash64(F.lit(i), *[F.col("samples")[i * ROWS + j] for j in range(ROWS)]) for i in range(BANDS)])
     links = _Links()
-    members = links.open(cut(reps.select(F.col("doc_id").alias("node"), F.explode(keys).alias("key"))))
-    # texts of the documents that meet another one
+    members = links.open(cut(signed.select("node", F.explode(keys).alias("key"))))
+    # texts of the classes that meet another one
     wanted = members.select(F.col("node").alias("_n")).distinct()
-    texts = written(d.join(wanted, F.col("doc_id") == F.col("_n")).select("doc_id", "data").dropDuplicates(["doc_id"]), "candidates")
+    texts = written(classes.select("node", "data").join(wanted, F.col("node") == F.col("_n")).drop("_n"), "candidates")
 
     for turn in range(HUB_ROUNDS):
         if members.isEmpty():
@@ -361,18 +375,25 @@ def find_groups(docs: DataFrame) -> DataFrame:
     if not members.isEmpty():
         links.add(_cells(members, texts, idf))
     if links.roots is None:
-        return placed.select("doc_id", "class_id", F.col("class_id").alias("group_id"), F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)).alias("kept"))
-    out = placed.join(links.roots.withColumnRenamed("node", "_n"), F.col("class_id") == F.col("_n"), "left")
-    out = out.select("doc_id", "class_id", F.coalesce("root", "class_id").alias("group_id"))
-    return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("group_id"), F.lit(True)))
+        out = placed.withColumn("group_id", F.col("class_id")).withColumn("head", F.col("node"))
+    else:
+        linked = links.roots.join(names.select(F.col("node").alias("_n"), "class_id"), F.col("node") == F.col("_n"))
+        heads = linked.groupBy("root").agg(F.min(F.struct("class_id", "node")).alias("h")).select(F.col("root").alias("_r"), F.col("h.class_id").alias("group_id"), F.col("h.node").alias("head"))
+        named = cut(links.roots.join(heads, F.col("root") == F.col("_r")).select(F.col("node").alias("_n"), "group_id", "head"))
+        out = placed.join(named, F.col("node") == F.col("_n"), "left")
+        out = out.withColumn("group_id", F.coalesce("group_id", "class_id")).withColumn("head", F.coalesce("head", "node"))
+    kept = F.coalesce((F.col("doc_id") == F.col("group_id")) & (F.col("node") == F.col("head")), F.lit(True))
+    return out.select("doc_id", "digest", "class_id", "group_id", kept.alias("kept"))
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
-    return find_groups(need(docs, doc_id="long", text="string"))
+    return find_groups(need(docs, doc_id="long", text="string")).drop("digest")
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:
     """One document of each group, with all its columns."""
     s = need(docs, doc_id="long", text="string", lang="string", source="string", n_chars="long")
-    gone = find_groups(s.select("doc_id", "text")).where(~F.col("kept")).select(F.col("doc_id").alias("_gone")).distinct()
-    return s.join(cut(gone), F.col("doc_id") == F.col("_gone"), "left_anti").select(*[c for c in s.columns if c in docs.columns])
+    gone = find_groups(s.select("doc_id", "text")).where(~F.col("kept")).select(F.col("doc_id").alias("_gone"), F.col("digest").alias("_text")).distinct()
+    own = _digest(F.coalesce(F.col("text"), F.lit("")).cast("binary"))
+    stay = s.withColumn("_own", own).join(cut(gone), (F.col("doc_id") == F.col("_gone")) & (F.col("_own") == F.col("_text")), "left_anti")
+    return stay.select(*[c for c in s.columns if c in docs.columns])

@@ -1,6 +1,7 @@
+import itertools
 import random
 import re
-from collections import Counter
+from collections import Counter, defaultdict
 
 import numpy as np
 
@@ -8,28 +9,37 @@ from metrictree.llm import weighted_minhash as M
 
 
 def brute(rows):
+    """Groups by every pair of texts that share a shingle."""
     sets = {i: Counter(tuple(w[j : j + 5]) for j in range(len(w) - 4)) for i, t in rows for w in [re.findall(r"[^\x20\x09-\x0D]+", t or "")]}
-    df = Counter(k for c in sets.values() for k in c)
-    n, ids = len(rows), [i for i, _ in rows]
-    idf = {k: 1 + 0.25 * np.log((1 + n) / (1 + v)) / np.log(2 + n) for k, v in df.items()}
-    root = {i: i for i in ids}
+    text = {i: t or "" for i, t in rows}
+    first = {}
+    for i in sorted(text):
+        first.setdefault(text[i], i)
+    holders = defaultdict(list)
+    for i in first.values():
+        for k in sets[i]:
+            holders[k].append(i)
+    n = len(first)
+    idf = {k: 1 + np.log((1 + n) / (1 + len(v))) for k, v in holders.items()}
+    root = {i: first[t] for i, t in text.items()}
 
     def find(x):
         while root[x] != x:
             x = root[x]
         return x
 
-    text = {i: t or "" for i, t in rows}
-    for a in ids:
-        for b in ids:
-            if a < b:
-                x, y = sets[a], sets[b]
-                low = sum(min(x[k], y[k]) * idf[k] for k in x if k in y)
-                total = sum(v * idf[k] for k, v in x.items()) + sum(v * idf[k] for k, v in y.items()) - low
-                if text[a] == text[b] or total > 0 and low / total >= 0.8:
-                    p, q = sorted((find(a), find(b)))
-                    root[q] = p
-    return {i: find(i) for i in ids}
+    met = set()
+    for v in holders.values():
+        met.update(itertools.combinations(v, 2))
+    for a, b in met:
+        x, y = sets[a], sets[b]
+        for weight in (idf, defaultdict(lambda: 1)):
+            low = sum(min(x[k], y[k]) * weight[k] for k in x if k in y)
+            total = sum(v * weight[k] for k, v in x.items()) + sum(v * weight[k] for k, v in y.items()) - low
+            if low / total >= 0.8:
+                p, q = sorted((find(a), find(b)))
+                root[q] = p
+    return {i: find(i) for i in root}
 
 
 def corpus():
@@ -89,3 +99,39 @@ def test_empty_and_repeated_rows(spark):
     rows = [(1, "a b c d e f"), (1, "a b c d e f"), (None, "a b c d e f"), (2, "a b c d e f")]
     got = sorted(((r["doc_id"] or 0, r["kept"]) for r in M.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()))
     assert got == [(0, True), (1, True), (1, True), (2, False)]
+
+
+def test_texts_under_one_id(spark):
+    word = lambda i: " ".join(f"{i}-{j}" for j in range(60))
+    rows = [(3, word(1)), (5, word(1)), (5, word(2)), (6, word(2)), (7, word(3)), (7, word(3) + " x"), (8, word(3) + " x y")]
+    df = spark.createDataFrame([(*r, "en", "s", 1) for r in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = sorted((r["doc_id"], r["text"]) for r in M.deduplicated(df).collect())
+    assert got[:2] == [(3, word(1)), (5, word(2))] and len(got) == 3 and got[2][0] == 7
+    groups = sorted((r["doc_id"], r["group_id"]) for r in M.near_duplicates(df).collect())
+    assert groups == [(3, 3), (5, 3), (5, 5), (6, 5), (7, 7), (7, 7), (8, 7)]
+
+
+def pairs_of(groups):
+    by = defaultdict(list)
+    for i, g in groups.items():
+        by[g].append(i)
+    return {(g, i) for g, v in by.items() for i in v if i != g}
+
+
+def test_recall_on_the_given_documents(spark, small):
+    docs = spark.read.parquet(f"{small.replace('0.001', '0.01')}/documents.parquet")
+    want = brute([(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").collect()])
+    got = {r["doc_id"]: r["group_id"] for r in M.near_duplicates(docs).collect()}
+    assert len(pairs_of(want) & pairs_of(got)) >= 0.97 * len(pairs_of(want)) > 50 and not pairs_of(got) - pairs_of(want)
+
+
+def test_large_group_of_near_copies_stays_whole(spark):
+    """A third of all rows: 300 copies with one word in eighty replaced, among unlike texts."""
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(5))
+    base = [word() for _ in range(150)]
+    rows = [(i, " ".join(w if rng.random() > 0.012 else word() for w in base)) for i in range(300)]
+    rows += [(1000 + i, " ".join(word() for _ in range(150))) for i in range(600)]
+    got = {r["doc_id"]: r["group_id"] for r in M.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    want = brute(rows)
+    assert len(pairs_of(want)) > 250 and len(pairs_of(want) & pairs_of(got)) >= 0.97 * len(pairs_of(want)) and not pairs_of(got) - pairs_of(want)
