@@ -1,12 +1,12 @@
 """Main text of web pages by a recurrent block labeller.
 
 A page becomes the sequence of its blocks: runs of text between block-level tags, each with the path of open tags (names,
-ids and classes). A block's vector has its path and its words, hashed, and a few measures; a bidirectional LSTM reads
-the vectors of a page from both ends, so the label of each block (main text or not) depends on all of the page.
+ids and classes). A block's vector has its path and its words, hashed, and a few measures of itself and of the blocks beside it; a
+bidirectional LSTM reads the vectors of a page from both ends, so the label of each block (main text or not) depends on all of the page.
 
-No labelled pages exist here, so the network is trained on TRAIN_PAGES pages made up by ``invented_page``: articles in many
-layouts among menus, adverts, notices, forms, comments and other things that pages carry. Training takes some seconds on the
-driver, once in a process; the weights (about 110 KB) are broadcast.
+No labelled pages exist here, so the network is trained on TRAIN_PAGES pages made up by ``invented_pages``, each with markup habits of
+its own; names of classes are blotted out at random on top. Training takes some seconds on the driver, once in a process; the
+weights (some 100 KB) are broadcast. Pages that no generator made are in the tests.
 
 Edge cases: null and empty html, and pages without main text, give an empty text; markup that never ends is closed at the end of the
 page; pages are read whole; what RAW elements hold (scripts, styles, titles, frames, text fields) is no text of the page, while formulas,
@@ -28,12 +28,13 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
 from .common import need
+from .invented_pages import invented_page
 from .word_memo import slices
 
-TRAIN_PAGES = 1800
-EPOCHS = 14
+TRAIN_PAGES = 3000
+EPOCHS = 10
 HIDDEN = 24
-PATH_DIMS, WORD_DIMS, MEASURES = 96, 16, 7
+PATH_DIMS, WORD_DIMS, MEASURES = 96, 32, 15
 WIDTH = PATH_DIMS + WORD_DIMS + MEASURES
 
 #: Element names by their part in HTML.
@@ -201,10 +202,36 @@ def features(pages: list[list[tuple[str, tuple, int]]]) -> np.ndarray:
     linked = np.array([k for _, _, k in flat], np.float32)
     at = np.concatenate([np.arange(len(p), dtype=np.float32) / max(1, len(p) - 1) for p in pages if p] or [np.zeros(0, np.float32)])
     stops = np.asarray(pc.count_substring_regex(texts, r"[.!?…。]")).astype(np.float32)
-    x[:, -MEASURES:] = np.stack([np.log1p(size) / 6, np.minimum(1, linked / size), at, np.minimum(1, stops * 20 / size), np.log1p(n) / 5, (n < 4), np.ones(len(flat))], axis=1)
+    own = [np.log1p(size) / 6, np.minimum(1, linked / size), at, np.minimum(1, stops * 20 / size), np.log1p(n) / 5, (n < 4), np.ones(len(flat))]
+    x[:, -MEASURES:] = np.stack(own + list(_around(pages, size, linked)), axis=1)
     return x
 
 
+def _around(pages: list[list[tuple[str, tuple, int]]], size: np.ndarray, linked: np.ndarray) -> np.ndarray:
+    """(measures, blocks): depth, heading, listed, and of the element that holds a block and of the one around it: its share of the page's text, links."""
+    group, outer, page_of, depth, heading, listed = [], [], [], [], [], []
+    for k, p in enumerate(pages):
+        for _, path, _ in p:
+            tags = [t for t in path if t[0] not in INLINE]
+            last = tags[-1][0] if tags else ""
+            group.append((k, tuple(tags[:-1])))
+            outer.append((k, tuple(tags[:-2])))
+            page_of.append(k)
+            depth.append(len(tags))
+            heading.append(len(last) == 2 and last[0] == "h" and last[1].isdigit())
+            listed.append(last in ("li", "td", "th", "dd", "dt"))
+    page_of = np.array(page_of, np.int64)
+    total = np.bincount(page_of, size, len(pages))[page_of]
+    out = [np.array(depth) / 8, np.array(heading), np.array(listed)]
+    for keys in (group, outer):
+        place: dict = {}
+        code = np.array([place.setdefault(g, len(place)) for g in keys], np.int64)
+        chars, hrefs = np.bincount(code, size), np.bincount(code, linked)
+        out += [(chars[code] / total), np.minimum(1, hrefs[code] / chars[code])]
+    out.append(np.log1p(np.bincount(page_of, minlength=len(pages)))[page_of] / 5)
+    return np.stack(out).astype(np.float32)
+
+
 def _sigmoid(v: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(v, -30, 30)))
 
@@ -279,7 +306,7 @@ def train(pages: list[tuple[str, list[bool]]], epochs: int = EPOCHS, seed: int =
     w = {k: v.astype(np.float32) for k, v in w.items()}
     first, second = ({k: np.zeros_like(v) for k, v in w.items()} for _ in range(2))
     order = sorted(range(len(read)), key=lambda i: len(xs[i]))
-    groups = [order[i : i + 30] for i in range(0, len(order), 30)]
+    groups = [order[i : i + 32] for i in range(0, len(order), 32)]
     n = 0
     for epoch in range(epochs):
         rate = 0.012 * (1 - epoch / epochs) + 0.0005
@@ -290,6 +317,7 @@ def train(pages: list[tuple[str, list[bool]]], epochs: int = EPOCHS, seed: int =
             y = np.zeros(mask.shape, np.float32)
             y[mask] = np.concatenate([read[i][1] for i in own])
             x = x * (rng.random((len(own), 1, WIDTH)) > 0.03)  # no single feature decides
+            x[:, :, :PATH_DIMS] *= rng.random((len(own), 1, 1)) > 0.1  # nor do names alone
             grad = _step(x.astype(np.float32), mask, y, w)
             n += 1
             for k, v in grad.items():
@@ -300,185 +328,6 @@ def train(pages: list[tuple[str, list[bool]]], epochs: int = EPOCHS, seed: int =
     return w
 
 
-_SYLLABLES = "an be co da el fi go ha in ja ko la mi no or pe qu re st tu un vo we xi ya zo ê ß ñ ü ción heit the ing tion der lich ment".split()
-
-
-def invented_page(rng: random.Random) -> tuple[str, list[bool]]:
-    """A page and, for each of its blocks, whether it is main text."""
-    out: list[str] = []
-    labels: list[bool] = []
-
-    def words(lo: int, hi: int, stop: bool = True) -> str:
-        w = ["".join(rng.choices(_SYLLABLES, k=rng.randint(1, 4))) for _ in range(rng.randint(lo, hi))]
-        for i in range(len(w)):
-            if rng.random() < 0.1:
-                w[i] += rng.choice(",.;!?") if stop else ""
-        if rng.random() < 0.08:
-            w = [x + rng.choice(["!!", "&amp;&amp;&amp;", "###", "%%%"]) for x in w]
-        if rng.random() < 0.05:
-            w = [x.upper() for x in w]
-        if rng.random() < 0.06:
-            w = [y for x in w for y in (x, rng.choice("|||-/•"))]
-        elif rng.random() < 0.04:
-            w = [w[0]] * len(w)
-        return " ".join(w).capitalize() + ("." if stop and rng.random() < 0.9 else "")
-
-    def put(markup: str, *main: bool) -> None:
-        out.append(markup)
-        labels.extend(main)
-
-    def links(container: str, marks: str, n: int) -> None:
-        listed = rng.random() < 0.8
-        items = [f'<a href="/{i}">{words(1, 3, False)}</a>' for i in range(n)]
-        body = f"<ul>{''.join(f'<li>{a}</li>' for a in items)}</ul>" if listed else "".join(f"<div>{a}</div>" for a in items)
-        put(f"<{container}{marks}>{body}</{container}>", *[False] * n)
-
-    def klass(*names: str) -> str:
-        return f' {rng.choice(["class", "class", "class", "id"])}="{rng.choice(names)}"'
-
-    def menu() -> None:
-        if rng.random() < 0.7:
-            links("nav", rng.choice(["", "", klass("main-nav", "menu")]), rng.randint(2, 9))
-        else:
-            links("div", klass("nav", "menu", "navbar", "top-menu", "breadcrumbs", "navigation"), rng.randint(2, 8))
-
-    def head() -> None:
-        if rng.random() < 0.5:
-            put("<header" + rng.choice(["", klass("site-header", "top")]) + f"><div>{words(1, 4, False)}</div>", False)
-            if rng.random() < 0.5:
-                put(f"<p>{words(3, 9)}</p>", False)
-            if rng.random() < 0.6:
-                menu()
-            put("</header>")
-        elif rng.random() < 0.3:
-            put(f'<div{klass("header", "masthead", "banner")}>{words(1, 6, False)}</div>', False)
-
-    def advert() -> None:
-        marks = klass("ad", "ads", "advert", "advertisement", "sponsored", "promo", "banner-ad", "ad-slot", "adsbox")
-        tag = rng.choice(["div", "div", "div", "aside", "section", "p"])
-        if tag != "p" and rng.random() < 0.4:
-            n = rng.randint(1, 3)
-            put(f"<{tag}{marks}>{''.join(f'<p>{words(3, 25)}</p>' for _ in range(n))}</{tag}>", *[False] * n)
-        else:
-            put(f"<{tag}{marks}>{words(2, 30)}</{tag}>", False)
-
-    def notice() -> None:
-        marks = klass("cookie-notice", "cookie-banner", "consent", "gdpr", "notice", "alert", "popup", "modal", "newsletter", "subscribe", "paywall")
-        n = rng.randint(1, 2)
-        put(f"<div{marks}>{''.join(f'<p>{words(4, 30)}</p>' for _ in range(n))}", *[False] * n)
-        if rng.random() < 0.6:
-            put(f"<button>{words(1, 2, False)}</button>", False)
-        put("</div>")
-
-    def sidebar() -> None:
-        tag, marks = rng.choice([("aside", ""), ("aside", klass("sidebar")), ("div", klass("sidebar", "related", "widget", "side", "recommended", "trending"))])
-        put(f"<{tag}{marks}><h{(k := rng.randint(2, 4))}>{words(1, 3, False)}</h{k}>", False)
-        for _ in range(rng.randint(1, 3)):
-            if rng.random() < 0.5:
-                links("div", "", rng.randint(1, 5))
-            else:
-                put(f"<p>{words(4, 60)}</p>", False)
-        put(f"</{tag}>")
-
-    def form() -> None:
-        put(f'<form{rng.choice(["", klass("search", "login", "signup", "contact")])}><label>{words(1, 3, False)}</label><input name=q>', False)
-        if rng.random() < 0.5:
-            put(f"<p>{words(2, 12)}</p>", False)
-        if rng.random() < 0.5:
-            put(f"<select><option>{words(1, 2, False)}</option><option>{words(1, 2, False)}</option></select>", False, False)
-        put(f"<button>{words(1, 2, False)}</button></form>", False)
-
-    def comments() -> None:
-        marks = klass("comments", "comment-list", "disqus", "reader-comments", "respond", "discussion", "replies")
-        tag = rng.choice(["section", "div", "ol", "ul"])
-        put(f"<{tag}{marks}>")
-        if tag in ("section", "div"):
-            put(f"<h3>{words(1, 3, False)}</h3>", False)
-        inner = "li" if tag in ("ol", "ul") else rng.choice(["div", "article", "p"])
-        for _ in range(rng.randint(1, 6)):
-            own = rng.choice(["", klass("comment", "reply", "comment-body")]) if inner != "article" else klass("comment")
-            if inner == "p" or rng.random() < 0.4:
-                put(f"<{inner}{own}>{words(3, 50)}</{inner}>", False)
-            else:
-                put(f"<{inner}{own}><p>{words(1, 2, False)}</p><p>{words(3, 60)}</p></{inner}>", False, False)
-        put(f"</{tag}>")
-
-    def foot() -> None:
-        tag, marks = rng.choice([("footer", ""), ("footer", ""), ("footer", klass("site-footer")), ("div", klass("footer", "bottom", "copyright", "colophon"))])
-        if rng.random() < 0.6:
-            put(f"<{tag}{marks}>{rng.choice(['&copy; ', '© ', ''])}{words(2, 25)}</{tag}>", False)
-        else:
-            n = rng.randint(1, 3)
-            put(f"<{tag}{marks}>{''.join(f'<p>{words(2, 15)}</p>' for _ in range(n))}", *[False] * n)
-            if rng.random() < 0.5:
-                links("div", "", rng.randint(1, 6))
-            put(f"</{tag}>")
-
-    def share() -> None:
-        links("div", klass("share", "social", "share-buttons", "tags", "pagination", "meta-links"), rng.randint(2, 5))
-
-    def article() -> None:
-        wrap, marks = rng.choice([("article", ""), ("article", ""), ("article", ""), ("article", klass("post", "entry", "story")), ("main", ""), ("div", klass("content", "article", "post", "entry-content", "story-body", "main", "article-body")), ("section", klass("content", "article", "text"))])
-        outer = rng.choice(["", "", "main", "div"])
-        if outer and outer != wrap:
-            put(f"<{outer}>")
-        put(f"<{wrap}{marks}>")
-        tail = rng.random() < 0.1  # stray markup that never closes
-        if rng.random() < 0.85:
-            put(f"<h1>{words(1, 14, False)}</h1>", True)
-        else:
-            put(f"<header><h1>{words(1, 14, False)}</h1></header>", True)
-        for _ in range(rng.choice([0, 1, 2, 4, 8, 12, 20, 30])):
-            r = rng.random()
-            if r < 0.62:
-                put(f"<p>{words(1, rng.choice([8, 90, 90, 90, 400]))}</p>", True)
-            elif r < 0.7:
-                put(f"<p><b>{words(1, 30)}<br>", True)
-            elif r < 0.75:
-                put(f"<h{(k := rng.randint(2, 4))}>{words(1, 6, False)}</h{k}>", True)
-            elif r < 0.8:
-                n = rng.randint(1, 5)
-                put(f"<ul>{''.join(f'<li>{words(2, 25)}</li>' for _ in range(n))}</ul>", *[True] * n)
-            elif r < 0.84:
-                put(f"<blockquote>{words(5, 40)}</blockquote>", True)
-            elif r < 0.88:
-                put(f'<p>{words(3, 20)} <a href="#">{words(1, 4, False)}</a> {words(2, 20)}</p>', True)
-            elif r < 0.91:
-                put(f"<div>{words(5, 60)}</div>", True)
-            elif r < 0.93:
-                put(f"<pre>{words(3, 20)}</pre>", True)
-            elif r < 0.96:
-                advert()
-            elif r < 0.98:
-                put(f"<table><tr><td>{words(1, 5)}</td><td>{words(1, 5)}</td></tr></table>", True, True)
-            else:
-                rng.choice([share, form, sidebar, notice])()
-        if rng.random() < 0.15:
-            comments()
-        if rng.random() < 0.1:
-            foot()
-        put("" if tail else f"</{wrap}>")
-        if outer and outer != wrap:
-            put(f"</{outer}>")
-
-    put(f"<!DOCTYPE html><html><head><title>{words(1, 9)}</title><style>p{{margin:0}}</style><script>var t='</p>';</script></head><body>")
-    if rng.random() < 0.3:  # the plainest layout often
-        menu()
-        put("<!-- ad -->")
-        advert()
-        article()
-        foot()
-    else:
-        for part, chance in ((notice, 0.25), (head, 0.7), (menu, 0.6), (form, 0.2), (advert, 0.4), (sidebar, 0.2)):
-            if rng.random() < chance:
-                part()
-        article()
-        for part, chance in ((share, 0.3), (advert, 0.3), (comments, 0.4), (sidebar, 0.4), (form, 0.2), (notice, 0.2), (foot, 0.8)):
-            if rng.random() < chance:
-                part()
-    return "".join(out) + rng.choice(["</body></html>", ""]), labels
-
-
 @functools.lru_cache(1)
 def trained() -> dict:
     rng = random.Random(17)

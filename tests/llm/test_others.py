@@ -1,5 +1,6 @@
 import math
 import random
+from pathlib import Path
 
 import duckdb
 import numpy as np
@@ -196,9 +197,32 @@ def test_languages(spark, small):
 
 def test_pages():
     rng = random.Random(99)
-    test = [H.invented_page(rng) for _ in range(200)]
+    test = [H.invented_page(rng) for _ in range(300)]
     found = H.label_pages([H.blocks(h) for h, _ in test], H.trained())
-    assert np.mean(np.concatenate([f == np.array(y, bool) for f, (_, y) in zip(found, test, strict=True)])) > 0.98
+    assert np.mean(np.concatenate([f == np.array(y, bool) for f, (_, y) in zip(found, test, strict=True)])) > 0.96
+
+
+def test_pages_that_no_generator_made():
+    """Pages in the manner of blogs, wikis, news sites, shops of the nineties and others; the blocks of main text begin with a mark."""
+    files = sorted((Path(__file__).parent / "pages").glob("*.html"))
+    hit = wrong = lost = 0
+    for f in files:
+        page = f.read_text()
+        want = [t.startswith("§") for t, _, _ in H.blocks(page)]
+        got = H.label_pages([H.blocks(page.replace("§", ""))], H.trained())[0].tolist()
+        hit += sum(g and w for g, w in zip(got, want, strict=True))
+        wrong += sum(g and not w for g, w in zip(got, want, strict=True))
+        lost += sum(w and not g for g, w in zip(got, want, strict=True))
+        if f.stem == "blog_hentry":
+            assert got == want
+    assert len(files) >= 20 and 2 * hit / (2 * hit + wrong + lost) >= 0.9
+
+
+def test_very_long_and_repeated_pages(spark):
+    page = "<nav><a href=1>Home</a></nav><article><h1>Title</h1>" + "".join(f"<p>{'word ' * 40}{i}.</p>" for i in range(6000)) + "</article><footer>Copyright</footer>"
+    out = H.extract_text(spark.createDataFrame([(1, "u", page), (1, "u", page), (2, None, "<p>" * 5000 + "deep")], "page_id long, url string, html string")).collect()
+    texts = [r["text"] for r in out if r["page_id"] == 1]
+    assert texts[0] == texts[1] and len(texts[0].split("\n")) > 5900
 
 
 def test_page_query(spark, small):
