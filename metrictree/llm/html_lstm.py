@@ -5,8 +5,8 @@ ids and classes). A block's vector has its path and its words, hashed, and a few
 bidirectional LSTM reads the vectors of a page from both ends, so the label of each block (main text or not) depends on all of the page.
 
 No labelled pages exist here, so the network is trained on TRAIN_PAGES pages made up by ``invented_pages``, each with markup habits of
-its own; names of classes are blotted out at random on top. Training takes some seconds on the driver, once in a process; the
-weights (some 100 KB) are broadcast. Pages that no generator made are in the tests.
+its own; names of classes are blotted out at random on top. Training takes half a minute on the driver, once in a process; the
+weights (some 200 KB) are broadcast. Pages that no generator made are in the tests.
 
 Edge cases: null and empty html, and pages without main text, give an empty text; markup that never ends is closed at the end of the
 page; pages are read whole; what RAW elements hold (scripts, styles, titles, frames, text fields) is no text of the page, while formulas,
@@ -31,9 +31,9 @@ from .common import need
 from .invented_pages import invented_page
 from .word_memo import slices
 
-TRAIN_PAGES = 3000
-EPOCHS = 10
-HIDDEN = 24
+TRAIN_PAGES = 5000
+EPOCHS = 12
+HIDDEN = 32
 PATH_DIMS, WORD_DIMS, MEASURES = 96, 32, 15
 WIDTH = PATH_DIMS + WORD_DIMS + MEASURES
 
