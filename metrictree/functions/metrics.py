@@ -31,6 +31,25 @@ class Metric:
     def between(self, a, b) -> float:
         return float(self.many(self.one(a), self.pack([b]), np.zeros(1, np.int64))[0])
 
+    def pairs(self, store, a: np.ndarray, b: np.ndarray, step: int = 1 << 16) -> np.ndarray:
+        """Distances of rows a[i] and b[i] of a store."""
+        if _BUILT_IN.get(self.name) is self or self.name[:1] == "L" and isinstance(store, np.ndarray):
+            if isinstance(store, np.ndarray):
+                both = lambda x, y: self.many(store[x], store, y)
+            elif self.name == "edit":
+                both = lambda x, y: _edit_pairs(store, x, y)
+            elif isinstance(store, tuple):
+                both = lambda x, y: (store[0][x] != store[0][y]).sum(axis=1).astype(float)
+            else:
+                both = None
+            if both:
+                return np.concatenate([both(a[i : i + step], b[i : i + step]) for i in range(0, len(a), step)] or [np.zeros(0)])
+        stored = lambda r: store[0][r, : store[1][r]] if isinstance(store, tuple) else store[r]
+        out, order = np.empty(len(a)), np.argsort(a, kind="stable")
+        for part in np.split(order, np.flatnonzero(np.diff(a[order])) + 1) if len(a) else []:
+            out[part] = self.many(stored(int(a[part[0]])), store, b[part])
+        return out
+
     def __reduce__(self):
         """Known metrics travel by name, others with their functions."""
         if _BUILT_IN.get(self.name) is self or (self.name[:1] == "L" and self.name[1:].replace(".", "").isdigit()):
@@ -115,6 +134,21 @@ def _edit_many(q: np.ndarray, store, rows: np.ndarray) -> np.ndarray:
     return cost[np.arange(len(rows)), n].astype(float)
 
 
+def _edit_pairs(store, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """As ``_edit_many``, each row with a text of its own; a row stops at the end of its text."""
+    text, size = store
+    x, y, n, m = text[a], text[b], size[a], size[b]
+    width = int(m.max(initial=0))
+    place = np.arange(width + 1)
+    cost = np.broadcast_to(place, (len(a), width + 1)).astype(np.int32)
+    for i in range(1, int(n.max(initial=0)) + 1):
+        step = np.empty_like(cost)
+        step[:, 0] = i
+        np.minimum(cost[:, 1:] + 1, cost[:, :-1] + (y[:, :width] != x[:, i - 1 : i]), out=step[:, 1:])
+        cost = np.where((n >= i)[:, None], np.minimum.accumulate(step - place, axis=1) + place, cost)
+    return cost[np.arange(len(a)), m].astype(float)
+
+
 def _codes(q: str) -> np.ndarray:
     return np.frombuffer(q.encode("utf-32-le", "surrogatepass"), np.int32)
 

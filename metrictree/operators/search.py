@@ -3,14 +3,24 @@
 Indexes of up to LOCAL_OBJECTS objects are broadcast and queries are dealt to workers; larger sets go through ``rings``.
 Rules (each can be switched off; answers stay the same):
 R1 ball inside the query, R2 ball outside, R3 child inside by stored distance, R4 child outside by its annulus around the
-center, R5 the rest of a center's chain outside, R6 all other children outside, R7 and R8 a visited sibling as a free
-pivot (R8 also ends the scan of siblings), PD exclusion by the parent distance alone, K5 the grandchild's ball holds k objects.
+center, R5 the rest of a center's chain outside, R6 all other children outside, R7 child outside by its ring around the nearest
+sibling that was visited, R8 all later siblings outside by their distance from it, DT the distortion term of the lower bounds in
+R4, R7 and R8, PD exclusion by the parent distance alone, K5 the grandchild's ball holds k objects. K5 compares what the balls
+hold: the ball two steps down must lie nearer than any other child can.
+
+Siblings are evaluated in blocks that grow from FIRST_BLOCK to LAST_BLOCK, with R4, R7 and R8 between blocks. Every distance that is
+evaluated while an answer is looked for is counted, whether or not it turned out to be needed.
+
+Edge cases: a query whose object or radius (k) is null, and a vector of another length than the index's or with a component
+that isn't finite, finds nothing; a negative radius or k < 1 finds nothing; equal query ids are queries of their own; an
+empty index answers nothing; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import bisect
 import heapq
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -21,8 +31,9 @@ from pyspark.sql import functions as F
 from ..functions.geometry import LEAF
 from .tree import LOCAL_OBJECTS, TreeIndex
 
-ALL = frozenset({"R1", "R2", "R3", "R4", "R5", "R6", "R7", "R8", "K5"})
+ALL = frozenset({"R1", "R2", "R3", "R4", "R5", "R6", "R7", "R8", "DT", "K5"})
 MTREE = frozenset({"R2", "PD"})
+FIRST_BLOCK, LAST_BLOCK = 8, 256
 
 
 @dataclass
@@ -58,43 +69,79 @@ class Searcher:
                 radius = np.array([self._radius(c, 0) for c in rows.tolist()])
                 self.children[p, j] = rows, self.away[rows], radius
         self.parent = parent
+        self.height = max((l for levs in self.levs.values() for l in levs if l < LEAF), default=1)
+        self.distortion = small_distortions(self) if len(o) else {}
 
     def _radius(self, c: int, i: int) -> float:
         return self.geometry.radius(self.levs[c][i], root=c == self.root)
 
+    def answerable(self, q) -> bool:
+        """Does the metric define distances from this object to the index's?"""
+        if q is None or isinstance(q, float) and not np.isfinite(q):
+            return False
+        if isinstance(self.store, np.ndarray) and self.store.ndim == 2:
+            v = np.asarray(q, float)
+            return v.shape == self.store.shape[1:] and bool(np.isfinite(v).all())
+        return True
+
     def far(self, q, rows: np.ndarray, cost: Cost) -> np.ndarray:
         cost.n_dist += len(rows)
         return self.metric.many(q, self.store, rows)
 
-    def _siblings(self, d: np.ndarray, next_radius: float, r: float, slack: float, nearest: float, rules) -> int:
-        """How many of the siblings (in order, at these distances) are visited before the rest is ruled out."""
-        if not ({"R7", "R8"} & rules) or not len(d):
-            return len(d)
-        seen = np.minimum(nearest, np.concatenate([[np.inf], np.minimum.accumulate(d)[:-1]]))
-        out = np.flatnonzero(next_radius - seen > r + slack)
-        return int(out[0]) if len(out) else len(d)
+    def _apart(self, c: int, lev: int, rules) -> float:
+        """Lower bound of the distance between a node's center, or a child's, and what lies below a later child."""
+        inner = float(self.geometry.w(lev + 1))
+        if "DT" in rules and (c, lev) in self.distortion:
+            return max(inner, self.geometry.tree_distance(lev, self.height) / self.distortion[c, lev] - self.metric.slack)
+        return inner
 
     def _candidates(self, c: int, lev: int, d: float, r: float, rules, slack: float):
-        """Rows, accepted mask, open mask of the other children of a node."""
+        """Children other than the center's own: rows, distances from the center, radii, accepted mask, open mask."""
         rows, away, radius = self.children.get((c, lev), (np.zeros(0, np.int64), np.zeros(0), np.zeros(0)))
-        if not len(rows):
-            return rows, np.zeros(0, bool), np.zeros(0, bool)
-        inner = float(self.geometry.w(lev + 1))
-        outer = self._radius(c, self.levs[c].index(lev))
         accepted = d + away + radius <= r - slack if "R3" in rules else np.zeros(len(rows), bool)
         out = np.zeros(len(rows), bool)
         if "R4" in rules:
-            lo, hi = np.maximum(inner, away - radius), np.minimum(outer, away + radius)
-            out = (d - hi > r + slack) | (lo - d > r + slack)
+            low, high = self._annulus(c, lev, away, radius, rules)
+            out = (d - high > r + slack) | (low - d > r + slack)
         elif "PD" in rules:
             out = np.abs(d - away) - radius > r + slack
-        return rows, accepted & ~out, ~accepted & ~out
+        return rows, away, radius, accepted & ~out, ~accepted & ~out
+
+    def _annulus(self, c: int, lev: int, away: np.ndarray, radius: np.ndarray, rules) -> tuple[np.ndarray, np.ndarray]:
+        outer = self._radius(c, self.levs[c].index(lev))
+        return np.maximum(self._apart(c, lev, rules), away - radius), np.minimum(outer, away + radius)
+
+    def _visit(self, q, c: int, lev: int, d: float, rows: np.ndarray, away: np.ndarray, radius: np.ndarray, reach, rules, cost: Cost):
+        """Blocks of (rows, distances) of the children that no rule excludes; reach() is the query's radius at that moment."""
+        slack, outer, apart = self.metric.slack, self._radius(c, self.levs[c].index(lev)), self._apart(c, lev, rules)
+        low, high = self._annulus(c, lev, away, radius, rules)
+        best, best_away = d, 0.0  # the center is the first pivot
+        at, size = 0, FIRST_BLOCK
+        while at < len(rows):
+            r = reach()
+            if "R8" in rules and apart - best > r + slack:
+                return
+            part = np.arange(at, min(at + size, len(rows)))
+            at, size = at + size, min(2 * size, LAST_BLOCK)
+            if "R4" in rules:
+                part = part[(d - high[part] <= r + slack) & (low[part] - d <= r + slack)]
+            if "R7" in rules:
+                near = np.maximum(apart, np.abs(best_away - away[part]) - radius[part])
+                far = best_away + np.minimum(outer, away[part] + radius[part])
+                part = part[(near - best <= r + slack) & (best - far <= r + slack)]
+            if not len(part):
+                continue
+            x = self.far(q, rows[part], cost)
+            yield rows[part], x
+            i = int(x.argmin())
+            if x[i] < best:
+                best, best_away = float(x[i]), float(away[part[i]])
 
     def range(self, q, r: float, rules=ALL) -> tuple[list[tuple[int, int]], np.ndarray, np.ndarray, Cost]:
         """(accepted leaf intervals, single rows, their distances, cost)."""
         cost, slack = Cost(), self.metric.slack
         intervals, single, distance = [], [], []
-        if self.root < 0:
+        if self.root < 0 or not r >= 0:
             return intervals, np.zeros(0, np.int64), np.zeros(0), cost
         queue = [(self.root, float(self.far(q, np.array([self.root]), cost)[0]))]
         at = 0
@@ -118,16 +165,12 @@ class Searcher:
                     break
                 inner = float(self.geometry.w(lev + 1))
                 if not ("R6" in rules and inner - d > r + slack):
-                    rows, accepted, open_ = self._candidates(c, lev, d, r, rules, slack)
+                    rows, away, around, accepted, open_ = self._candidates(c, lev, d, r, rules, slack)
                     for u in rows[accepted].tolist():
                         intervals.append((u, self.rs[u][0]))
                         cost.n_emit_free += self.rs[u][0] - u
-                    if open_.any():
-                        rows = rows[open_]
-                        x = self.metric.many(q, self.store, rows)
-                        n = self._siblings(x, inner, r, slack, d, rules)
-                        cost.n_dist += n
-                        queue.extend(zip(rows[:n].tolist(), x[:n].tolist(), strict=True))
+                    for part, x in self._visit(q, c, lev, d, rows[open_], away[open_], around[open_], lambda: r, rules, cost):
+                        queue.extend(zip(part.tolist(), x.tolist(), strict=True))
                     if (c, lev) in self.records:
                         rows, away = self.records[c, lev]
                         part = rows[np.searchsorted(away, d - r - slack) : np.searchsorted(away, d + r + slack, "right")]
@@ -200,14 +243,10 @@ class Searcher:
                 deep = self._radius(c, i + 2)
                 skip = self.rs[c][i + 2] - c >= k and d + deep <= inner - d - slack
             if not skip:
-                rows, accepted, open_ = self._candidates(c, lev, d, r, rules - {"R3"}, slack)
-                rows = rows[open_]
-                if len(rows):
-                    x = self.metric.many(q, self.store, rows)
-                    n = self._siblings(x, inner, r, slack, d, rules)
-                    cost.n_dist += n
-                    meet(rows[:n].tolist(), x[:n].tolist())
-                    for u, y in zip(rows[:n].tolist(), x[:n].tolist(), strict=True):
+                rows, away, around, _, open_ = self._candidates(c, lev, d, r, rules - {"R3"}, slack)
+                for part, x in self._visit(q, c, lev, d, rows[open_], away[open_], around[open_], lambda: r, rules, cost):
+                    meet(part.tolist(), x.tolist())
+                    for u, y in zip(part.tolist(), x.tolist(), strict=True):
                         push(u, 0, y)
                     shrink()
                 if (c, lev) in self.records:
@@ -234,6 +273,37 @@ class Searcher:
             c = int(self.parent[c])
 
 
+def small_distortions(s: Searcher, share: float = 1.0) -> dict[tuple[int, int], float]:
+    """(center, level): largest tree distance over true distance of a pair below, for nodes of at most share * log2 n objects."""
+    limit = max(2, math.ceil(share * math.log2(max(len(s.ids), 2))))
+    nodes = sorted((c, -hi, lev) for c, levs in s.levs.items() for lev, hi in zip(levs, s.rs[c], strict=True) if lev < LEAF and 2 <= hi - c <= limit)
+    groups: list[list[tuple[int, int, int]]] = []  # the largest such node first, then those inside it, outer ones before inner ones
+    end = -1
+    for lo, hi, lev in nodes:
+        if lo >= end:
+            groups.append([])
+            end = -hi
+        groups[-1].append((lo, -hi, lev))
+    out: dict[tuple[int, int], float] = {}
+    for first in range(0, len(groups), 2048):
+        part = groups[first : first + 2048]
+        sides = [np.triu_indices(g[0][1] - g[0][0], 1) for g in part]
+        a, b = (np.concatenate([x[k] + g[0][0] for x, g in zip(sides, part, strict=True)]) for k in range(2))
+        d, at = s.metric.pairs(s.store, a, b), 0
+        for (i, j), g in zip(sides, part, strict=True):
+            base, m = g[0][0], g[0][1] - g[0][0]
+            level = np.full((m, m), g[0][2])
+            for lo, hi, lev in g:
+                level[lo - base : hi - base, lo - base : hi - base] = lev
+            ratio = np.zeros((m, m))
+            w = 2 * s.geometry.w(level[i, j]) * (2 - 2.0 ** (level[i, j] - s.height))
+            ratio[i, j] = w / np.maximum(d[at : at + len(i)], 1e-300)
+            at += len(i)
+            for lo, hi, lev in g:
+                out[lo, lev] = float(ratio[lo - base : hi - base, lo - base : hi - base].max())
+    return out
+
+
 def searcher(index: TreeIndex) -> Searcher:
     """Collects the index's arrays; its size is checked first."""
     if "searcher" not in index.stats:
@@ -278,6 +348,8 @@ def _frame(query_id, ids, dist, cost: Cost) -> pd.DataFrame:
 
 def range_raw(index: TreeIndex, queries: DataFrame, rules=ALL, with_distance: bool = True) -> DataFrame:
     def one(s: Searcher, row) -> pd.DataFrame:
+        if not s.answerable(row.q_obj) or not row.r >= 0:  # null and NaN too
+            return _frame(row.query_id, [], [], Cost())
         q = s.metric.one(row.q_obj)
         intervals, single, distance, cost = s.range(q, float(row.r), rules)
         whole = np.concatenate([np.arange(lo, hi) for lo, hi in intervals]) if intervals else np.zeros(0, np.int64)
@@ -295,6 +367,8 @@ def range_search(index: TreeIndex, queries: DataFrame, rules=ALL, with_distance:
 
 def knn_raw(index: TreeIndex, queries: DataFrame, rules=ALL, starts: str | None = None) -> DataFrame:
     def one(s: Searcher, row) -> pd.DataFrame:
+        if not s.answerable(row.q_obj) or not row.k >= 1:
+            return _frame(row.query_id, [], [], Cost())
         rows, dist, cost = s.knn(s.metric.one(row.q_obj), int(row.k), rules, getattr(row, starts) if starts else np.inf)
         return _frame(row.query_id, s.ids[rows], dist, cost)
 

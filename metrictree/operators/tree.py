@@ -270,7 +270,7 @@ def build_routed(objs: DataFrame, metric: Metric, sample_size: int, beta: float
                             part = near[lo : lo + 32]
                             x = metric.many(q, carver.store, centers[part])
                             hit = np.flatnonzero(x <= radius)
-                            compared += len(part) if not len(hit) else int(hit[0]) + 1
+                            compared += len(part)  # all that were evaluated
                             if len(hit):
                                 found = int(centers[part[hit[0]]]), float(x[hit[0]])
                                 break

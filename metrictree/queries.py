@@ -119,6 +119,9 @@ for _name in ("vec64", "vec4", "words_en", "words_de", "bits48", "num2"):
     _add(f"knn_{_name}", lambda s, d, x=_name: _rounded(search.knn_search(_index(s, d, x), _asked(s, d, x, k=20))), knn_sql(_name, 20))
 for _label, _rules in (("all", search.ALL), ("mtree", search.MTREE), ("r1_to_r6", frozenset({"R1", "R2", "R3", "R4", "R5", "R6"})), ("none", frozenset())):
     _add(f"range_rules_{_label}", lambda s, d, x=_rules: _rounded(search.range_search(_index(s, d, "words_es"), _asked(s, d, "words_es", r=3.0), x)), range_sql("words_es", 3.0))
+for _label in ("R4", "R7", "R8", "DT"):
+    _add(f"range_rules_without_{_label.lower()}", lambda s, d, x=search.ALL - {_label}: _rounded(search.range_search(_index(s, d, "words_es"), _asked(s, d, "words_es", r=3.0), x)), range_sql("words_es", 3.0))
+    _add(f"knn_rules_without_{_label.lower()}", lambda s, d, x=search.ALL - {_label}: _rounded(search.knn_search(_index(s, d, "vec4"), _asked(s, d, "vec4", k=10), x)), knn_sql("vec4", 10))
 _add("knn_rules_mtree", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _asked(s, d, "vec4", k=10), search.MTREE)), knn_sql("vec4", 10))
 _add("range_paged", lambda s, d: _rounded(search.range_search(_index(s, d, "vec4", page=16), _asked(s, d, "vec4", r=0.16))), range_sql("vec4", 0.16))
 _add("knn_paged", lambda s, d: _rounded(search.knn_search(_index(s, d, "num2", page=16), _asked(s, d, "num2", k=20))), knn_sql("num2", 20))
@@ -246,6 +249,22 @@ _add("cost_distances", lambda s, d: measures.compare(method_costs(s, d), "tree",
 _add("best_existing", lambda s, d: measures.best_of(method_costs(s, d).where("method not like 'tree%' and method <> 'scan'"), ["data"], "n_dist"))
 
 
+def _rule_costs(s, d) -> DataFrame:
+    """Mean distance computations a query with all rules, without one, with the M-tree's and with none."""
+    sets = {"all": search.ALL, "mtree": search.MTREE, "none": frozenset(), **{f"without {x}": search.ALL - {x} for x in sorted(search.ALL)}}
+    out = None
+    for name, r, k in (("words_es", 2.0, 10), ("vec4", 0.16, 10)):
+        ix, q = _index(s, d, name), _every(s, d, name, r=r, k=k)
+        for label, rules in sets.items():
+            for kind, raw in (("range", search.range_raw(ix, q, rules, with_distance=False)), ("knn", search.knn_raw(ix, q, rules))):
+                row = search.costs(raw).agg(F.lit(name).alias("data"), F.lit(kind).alias("kind"), F.lit(label).alias("rules"), F.avg("n_dist").alias("n_dist"))
+                out = row if out is None else out.unionByName(row)
+    return out
+
+
+_add("cost_rules", _rule_costs)
+
+
 def _contractive(s, d, mode: str, asked: DataFrame) -> DataFrame:
     ix = _index(s, d, "vec2")
     sr = search.searcher(ix)

@@ -219,3 +219,81 @@ def test_user_metric(spark):
 
 def test_page_cache():
     assert measures.page_counts([0, 1, 16, 0, 32, 16], 16, 2) == 4
+
+
+def counted(index):
+    """A searcher whose kernel counts what it evaluates."""
+    import copy
+    import dataclasses
+
+    seen = [0]
+    s = copy.copy(search.searcher(index))
+    many = s.metric.many
+
+    def counting(q, store, rows):
+        seen[0] += len(rows)
+        return many(q, store, rows)
+
+    s.metric = dataclasses.replace(s.metric, many=counting)
+    return s, seen
+
+
+ABLATIONS = [search.ALL, search.MTREE, frozenset(), *(search.ALL - {x} for x in ("R4", "R7", "R8", "DT"))]
+
+
+@pytest.mark.parametrize("kind", ["words", "points"])
+def test_every_evaluated_distance_is_counted(request, kind):
+    objs, index, _ = request.getfixturevalue(kind)
+    s, seen = counted(index)
+    stored = [r["obj"] for r in objs.orderBy("prio").limit(12).collect()]
+    every = np.arange(len(s.ids))
+    spent = {}
+    for rules in ABLATIONS:
+        for obj in stored:
+            q = s.metric.one(obj)
+            d = search.searcher(index).metric.many(q, s.store, every)
+            r = float(np.quantile(d, 0.05))
+            seen[0] = 0
+            intervals, single, _, cost = s.range(q, r, rules)
+            assert cost.n_dist == seen[0]
+            found = sorted([*(x for lo, hi in intervals for x in range(lo, hi)), *single.tolist()])
+            assert found == np.flatnonzero(d <= r).tolist()
+            spent[rules] = spent.get(rules, 0) + cost.n_dist
+            seen[0] = 0
+            rows, dist, cost = s.knn(q, 7, rules)
+            assert cost.n_dist == seen[0] and np.allclose(dist, np.sort(d)[:7])
+    print({"all" if x == search.ALL else "without " + "+".join(sorted(search.ALL - x)): n for x, n in spent.items()})
+    assert all(spent[search.ALL] <= 1.02 * spent[x] for x in ABLATIONS)  # a rule also changes which siblings are seen first
+
+
+def test_distortion_of_small_nodes(points):
+    _, index, _ = points
+    s = search.searcher(index)
+    assert s.distortion
+    rng = random.Random(3)
+    for (c, lev), worst in rng.sample(sorted(s.distortion.items()), 40):
+        hi = s.rs[c][s.levs[c].index(lev)]
+        ratios = []
+        for x in range(c, hi):
+            level = measures.common_levels(s, x)
+            for y in range(x + 1, hi):
+                ratios.append(s.geometry.tree_distance(int(level[y]), s.height) / np.linalg.norm(s.store[x] - s.store[y]))
+        assert worst == pytest.approx(max(ratios))
+
+
+@pytest.mark.parametrize("m", VALUES, ids=lambda m: m.name)
+def test_pairs_agree_with_one_against_many(m):
+    store = m.pack([*VALUES[m], VALUES[m][0]])
+    a, b = np.array([0, 1, 2, 0]), np.array([1, 2, 0, 0])
+    want = [m.between(([*VALUES[m], VALUES[m][0]])[i], ([*VALUES[m], VALUES[m][0]])[j]) for i, j in zip(a, b)]
+    assert np.allclose(m.pairs(store, a, b), want, atol=1e-6)
+
+
+def test_queries_without_an_answer(spark, points, words):
+    _, index, _ = points
+    rows = [(1, None, 1.0, 3), (2, [1.0], 1.0, 3), (3, [float("nan")] * 4, 1.0, 3), (4, [0.0] * 4, None, None), (5, [0.0] * 4, -1.0, 0), (6, [0.0] * 4, 9.0, 2), (6, [0.0] * 4, 9.0, 2)]
+    q = spark.createDataFrame(rows, "query_id long, q_obj array<double>, r double, k int").withColumn("obj_id", F.lit("x"))
+    assert {r["query_id"] for r in search.range_search(index, q).collect()} == {6} and search.knn_search(index, q).count() == 4
+    long = spark.createDataFrame([(1, "x" * 20_000, 30.0, 1), (2, None, 1.0, 1), (3, "", 1.0, 1)], "query_id long, q_obj string, r double, k int")
+    found = search.knn_search(words[1], long).collect()
+    assert {r["query_id"] for r in found} == {1, 3} and search.range_search(words[1], long.where("query_id <> 3")).count() == 0
