@@ -37,13 +37,24 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """The same rows as a compressed table in the shared folder: smaller than a checkpoint for texts and blobs."""
+def written(df: DataFrame, name: str, paths: list[str] | None = None) -> DataFrame:
+    """The same rows as a compressed table in the shared folder: smaller than a checkpoint for texts and blobs. Its path is added to ``paths``."""
     path = scratch(df.sparkSession, name)
+    if paths is not None:
+        paths.append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def discard(spark: SparkSession, paths: list[str]) -> None:
+    """Removes tables that nothing reads any more: what was made of them must be a checkpoint or written by then."""
+    conf = spark.sparkContext._jsc.hadoopConfiguration()
+    for path in paths:
+        p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(conf).delete(p, True)
+    paths.clear()
+
+
 def need(df: DataFrame, **types: str) -> DataFrame:
     """Exactly the named columns, cast; clashing extra columns can't reach the operator."""
     return df.select(*[F.col(f"`{c}`").cast(t).alias(c) for c, t in types.items()])

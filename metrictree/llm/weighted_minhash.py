@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import U, cut, flat_bytes, mix64, need, release, written
+from .common import U, cut, discard, flat_bytes, mix64, need, release, written
 from .graph import components, local_roots
 from .word_memo import slices
 
@@ -40,6 +40,8 @@ SIMILARITY = 0.8
 BANDS, ROWS = 10, 3
 IDF_BITS = 20
 HUB_ROUNDS = 3
+#: Tasks that a group's nodes are dealt to when they get the group's name.
+DEAL = 16
 #: Documents on each side of a cell.
 CHUNK = 512
 _PIECE = 2 << 20
@@ -330,10 +332,12 @@ class _Links:
         self.roots: DataFrame | None = None
 
     def add(self, found: DataFrame) -> None:
-        found = written(found, "links")
+        paths: list[str] = []
+        found = written(found, "links", paths)
         if self.roots is not None:
             found = found.unionByName(self.roots.where("node != root").select(F.col("node").alias("a"), F.col("root").alias("b")))
         self.roots = cut(components(found))
+        discard(self.roots.sparkSession, paths)
 
     def open(self, members: DataFrame) -> DataFrame:
         """``key, node, root, n`` of buckets in which two documents or more aren't linked."""
@@ -355,17 +359,21 @@ def find_groups(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     d = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).cast("binary").alias("data")).withColumn("digest", _digest(F.col("data")))
     classes = d.where("doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("class_id"), F.first("data").alias("data"))
-    classes = written(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
+    tables: list[str] = []
+    classes = written(classes.withColumn("node", F.monotonically_increasing_id()), "classes", tables)
     names = classes.select(F.col("digest").alias("_d"), "class_id", "node")
     placed = d.select("doc_id", "digest").join(names, (F.col("digest") == F.col("_d")) & F.col("doc_id").isNotNull(), "left").drop("_d")
+    placed = cut(placed)
     idf = spark.sparkContext.broadcast(idf_table(document_frequencies(classes), classes.count()))
-    signed = written(signatures(classes.select("node", "data"), idf, BANDS * ROWS), "signatures").where("size(samples) > 0")
+    signatures_: list[str] = []
+    signed = written(signatures(classes.select("node", "data"), idf, BANDS * ROWS), "signatures", signatures_).where("size(samples) > 0")
     keys = F.array(*[F.xxhash64(F.lit(i), *[F.col("samples")[i * ROWS + j] for j in range(ROWS)]) for i in range(BANDS)])
     links = _Links()
     members = links.open(cut(signed.select("node", F.explode(keys).alias("key"))))
+    discard(spark, signatures_)
     # texts of the classes that meet another one
     wanted = members.select(F.col("node").alias("_n")).distinct()
-    texts = written(classes.select("node", "data").join(wanted, F.col("node") == F.col("_n")).drop("_n"), "candidates")
+    texts = written(classes.select("node", "data").join(wanted, F.col("node") == F.col("_n")).drop("_n"), "candidates", tables)
 
     for turn in range(HUB_ROUNDS):
         if members.isEmpty():
@@ -379,9 +387,13 @@ def find_groups(docs: DataFrame) -> DataFrame:
     else:
         linked = links.roots.join(names.select(F.col("node").alias("_n"), "class_id"), F.col("node") == F.col("_n"))
         heads = linked.groupBy("root").agg(F.min(F.struct("class_id", "node")).alias("h")).select(F.col("root").alias("_r"), F.col("h.class_id").alias("group_id"), F.col("h.node").alias("head"))
-        named = cut(links.roots.join(heads, F.col("root") == F.col("_r")).select(F.col("node").alias("_n"), "group_id", "head"))
+        # a group may hold a third of all nodes: it is dealt out over several tasks
+        heads = heads.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(DEAL - 1))))
+        dealt = links.roots.withColumn("_t", F.pmod(F.xxhash64("node"), F.lit(DEAL)).cast("int"))
+        named = cut(dealt.join(heads, (F.col("root") == F.col("_r")) & (F.col("_t") == F.col("_s"))).select(F.col("node").alias("_n"), "group_id", "head"))
         out = placed.join(named, F.col("node") == F.col("_n"), "left")
         out = out.withColumn("group_id", F.coalesce("group_id", "class_id")).withColumn("head", F.coalesce("head", "node"))
+    discard(spark, tables)
     kept = F.coalesce((F.col("doc_id") == F.col("group_id")) & (F.col("node") == F.col("head")), F.lit(True))
     return out.select("doc_id", "digest", "class_id", "group_id", kept.alias("kept"))
 
