@@ -22,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
     if named and sc._jsc.sc().getCheckpointDir().isEmpty():
         sc.setCheckpointDir(named)
     if not named and sc._jsc.sc().getCheckpointDir().isEmpty():
+        if not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors see")
         sc.setCheckpointDir("/tmp/metrictree-checkpoints")  # tests and single machines
     return named or sc._jsc.sc().getCheckpointDir().get()
 

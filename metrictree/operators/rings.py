@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 from ..functions.geometry import LevelGeometry
 from ..functions.metrics import Metric
-from .tree import Carver, draw_beta, root_scan
+from .tree import Carver, draw_beta, root_scan, _kept
 
 
 @dataclass
@@ -79,12 +79,9 @@ def build_rings(objs: DataFrame, metric: Metric, sample_size: int, beta: float |
 
     routed = objs.select("obj_id", "obj").mapInPandas(route, f"obj_id long, obj {obj_type}, cp int, lvl int, away double")
     routed = routed.withColumn("bucket", F.col("cp").cast("long") * 4096 + F.col("lvl"))
-    sc = objs.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(objs.sparkSession.conf.get("spark.checkpoint.dir", None) or "/tmp/metrictree-checkpoints")
-    routed = routed.checkpoint()
+    routed = _kept(routed)
     bounds = routed.groupBy("bucket", "cp", "lvl").agg(F.min("away").alias("lo"), F.max("away").alias("hi"), F.count("*").alias("n"))
-    return RingIndex(routed, top, geometry, metric, bounds.checkpoint())
+    return RingIndex(routed, top, geometry, metric, _kept(bounds))
 
 
 def _open_buckets(index: RingIndex, queries: DataFrame) -> DataFrame:

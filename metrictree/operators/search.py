@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.geometry import LEAF
+from ..functions.measures import page_counts
 from .tree import LOCAL_OBJECTS, TreeIndex
 
 ALL = frozenset({"R1", "R2", "R3", "R4", "R5", "R6", "R7", "R8", "DT", "K5"})
@@ -42,6 +43,7 @@ class Cost:
     n_visit: int = 0
     n_emit_free: int = 0
     n_records: int = 0
+    touched: list | None = None  # leaf positions that were read, in order, where somebody asks for them
 
 
 class Searcher:
@@ -86,6 +88,8 @@ class Searcher:
 
     def far(self, q, rows: np.ndarray, cost: Cost) -> np.ndarray:
         cost.n_dist += len(rows)
+        if cost.touched is not None:
+            cost.touched += rows.tolist()
         return self.metric.many(q, self.store, rows)
 
     def _apart(self, c: int, lev: int, rules) -> float:
@@ -137,9 +141,9 @@ class Searcher:
             if x[i] < best:
                 best, best_away = float(x[i]), float(away[part[i]])
 
-    def range(self, q, r: float, rules=ALL) -> tuple[list[tuple[int, int]], np.ndarray, np.ndarray, Cost]:
+    def range(self, q, r: float, rules=ALL, cost: Cost | None = None) -> tuple[list[tuple[int, int]], np.ndarray, np.ndarray, Cost]:
         """(accepted leaf intervals, single rows, their distances, cost)."""
-        cost, slack = Cost(), self.metric.slack
+        cost, slack = cost or Cost(), self.metric.slack
         intervals, single, distance = [], [], []
         if self.root < 0 or not r >= 0:
             return intervals, np.zeros(0, np.int64), np.zeros(0), cost
@@ -182,9 +186,9 @@ class Searcher:
                     break
         return intervals, np.array(single, np.int64), np.array(distance), cost
 
-    def knn(self, q, k: int, rules=ALL, start: float = np.inf) -> tuple[np.ndarray, np.ndarray, Cost]:
+    def knn(self, q, k: int, rules=ALL, start: float = np.inf, cost: Cost | None = None) -> tuple[np.ndarray, np.ndarray, Cost]:
         """(rows, distances) of the k nearest by (distance, id), and the cost. start: any radius that holds k objects."""
-        cost, slack = Cost(), self.metric.slack
+        cost, slack = cost or Cost(), self.metric.slack
         if self.root < 0 or k < 1:
             return np.zeros(0, np.int64), np.zeros(0), cost
         best: list[tuple[float, int, int]] = []  # known distances, (distance, id, row), ascending, k at most
@@ -375,6 +379,33 @@ def knn_raw(index: TreeIndex, queries: DataFrame, rules=ALL, starts: str | None
     return _run(index, queries, one)
 
 
+def page_trace(index: TreeIndex, queries: DataFrame, record_bytes: int, page_bytes: int = 4096, cache_bytes: int = 262_144) -> DataFrame:
+    """``query_id, n_dist, pages, scan_pages`` of range queries (``r``) or nearest-neighbour queries (``k``).
+
+    Objects lie in leaf order, as ``TreeIndex.save`` writes them, page_bytes // record_bytes to a page. Every object whose distance is
+    evaluated, and every one of an accepted leaf interval, is read through a least-recently-used cache that each query finds empty.
+    """
+    searcher(index)
+    sent, per_page = index.stats["sent"], max(1, page_bytes // record_bytes)
+    ranged = "r" in queries.columns
+
+    def run(batches):
+        s = sent.value
+        for b in batches:
+            out = []
+            for row in b.itertuples(index=False):
+                cost, q = Cost(touched=[]), s.metric.one(row.q_obj)
+                if ranged:
+                    for lo, hi in s.range(q, float(row.r), cost=cost)[0]:
+                        cost.touched += range(lo, hi)
+                else:
+                    s.knn(q, int(row.k), cost=cost)
+                out.append((row.query_id, cost.n_dist, page_counts(cost.touched, per_page, cache_bytes // page_bytes), -(-len(s.ids) // per_page)))
+            yield pd.DataFrame(out, columns=["query_id", "n_dist", "pages", "scan_pages"])
+
+    return _dealt(queries).mapInPandas(run, "query_id long, n_dist long, pages long, scan_pages long")
+
+
 def ranked(answers: DataFrame) -> DataFrame:
     w = Window.partitionBy("query_id").orderBy("dist", "obj_id")
     return answers.withColumn("rank", F.row_number().over(w))

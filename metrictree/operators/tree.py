@@ -191,7 +191,9 @@ def _carved_frame(rows: list[tuple]) -> pd.DataFrame:
 
 
 def build_local(objs: DataFrame, metric: Metric, beta: float | None = None, seed: int = 0, annulus: bool = True, page: int = 1, flat: int = 0) -> TreeIndex:
-    """The whole tree in one task on an executor; for sets of LOCAL_OBJECTS at most. page: groups of so many objects stay whole."""
+    """The whole tree in one task on an executor; more than LOCAL_OBJECTS are refused. page: groups of so many objects stay whole."""
+    if (n := objs.count()) > LOCAL_OBJECTS:
+        raise ValueError(f"{n} objects: more than {LOCAL_OBJECTS} go through build_routed or rings")
     root_id, _, diameter = root_scan(objs, metric)
     geometry = LevelGeometry(draw_beta(seed) if beta is None else beta, diameter)
 
@@ -208,10 +210,19 @@ def build_local(objs: DataFrame, metric: Metric, beta: float | None = None, seed
     return TreeIndex(_kept(out), geometry, metric, root_id)
 
 
-def _kept(df: DataFrame) -> DataFrame:
-    sc = df.sparkSession.sparkContext
+def shared_dir(spark: SparkSession) -> str:
+    """The folder that the cluster names; a local session without one gets a folder of its own, a cluster without one is refused."""
+    sc = spark.sparkContext
+    named = spark.conf.get("spark.checkpoint.dir", None)
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or "/tmp/metrictree-checkpoints")
+        if not named and not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors see")
+        sc.setCheckpointDir(named or "/tmp/metrictree-checkpoints")
+    return named or sc._jsc.sc().getCheckpointDir().get()
+
+
+def _kept(df: DataFrame) -> DataFrame:
+    shared_dir(df.sparkSession)
     return df.checkpoint(eager=True)
 
 

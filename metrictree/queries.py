@@ -228,25 +228,44 @@ def _k_sweep(s, d) -> DataFrame:
 _add("knn_k_sweep_vec4", _k_sweep, f"WITH {_ctes('vec4')}, r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, obj_id) AS i FROM d), k AS (SELECT unnest([5, 10, 20, 50, 100]) AS k) SELECT k, count(*) AS n, round(max(dist), 6) AS farthest FROM r, k WHERE i <= k GROUP BY k")
 
 
-def method_costs(s, d, name="num2", share=0.08) -> DataFrame:
-    """Mean distance computations a query of every method, for one set and radius, beside the scan."""
+#: Sets of the comparison of all methods.
+COMPARED = ("num2", "vec4", "words_fr", "bits48")
+
+
+def method_costs(s, d, name="num2", share=0.08, k=20) -> DataFrame:
+    """Mean distance computations a query of every method beside the scan, for range queries and for nearest neighbours."""
     m, objs = SETS[name][1], objects(s, d, name)
     top = scan.max_distance(objs, _every(s, d, name), m).first()[0]
-    q = _every(s, d, name, r=share * (top or 0.0))
-    parts = [search.costs(search.range_raw(_index(s, d, name), q, rules)).select(F.lit(label).alias("method"), "n_dist") for label, rules in (("tree", search.ALL), ("tree_mtree_rules", search.MTREE))]
+    q = _every(s, d, name, r=share * (top or 0.0), k=k)
+    parts = []
+    for label, rules in (("tree", search.ALL), ("tree_mtree_rules", search.MTREE)):
+        ix = _index(s, d, name)
+        parts += [(label, "range", search.range_raw(ix, q, rules, with_distance=False)), (label, "knn", search.knn_raw(ix, q, rules))]
     for f in FAMILIES:
         fam = _held(s, ("family", d, name, f), lambda f=f: Family(objs, m, f))
-        parts.append(search.costs(fam.range_raw(q)).select(F.lit(f).alias("method"), "n_dist"))
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    out = out.groupBy("method").agg(F.avg("n_dist").alias("n_dist"))
-    every = objs.agg(F.lit("scan").alias("method"), F.count("*").cast("double").alias("n_dist"))
+        parts += [(f, "range", fam.range_raw(q)), (f, "knn", fam.knn_raw(q))]
+    out = None
+    for label, kind, raw in parts:
+        row = search.costs(raw).agg(F.lit(label).alias("method"), F.lit(kind).alias("kind"), F.avg("n_dist").alias("n_dist"))
+        out = row if out is None else out.unionByName(row)
+    every = objs.agg(F.lit("scan").alias("method"), F.count("*").cast("double").alias("n_dist")).withColumn("kind", F.explode(F.array(F.lit("range"), F.lit("knn"))))
     return out.unionByName(every).withColumn("data", F.lit(name))
 
 
-_add("cost_distances", lambda s, d: measures.compare(method_costs(s, d), "tree", ["data"], "n_dist"))
-_add("best_existing", lambda s, d: measures.best_of(method_costs(s, d).where("method not like 'tree%' and method <> 'scan'"), ["data"], "n_dist"))
+def _all_costs(s, d) -> DataFrame:
+    """Of every compared set; computed once a session."""
+    def make():
+        out = None
+        for name in COMPARED:
+            t = method_costs(s, d, name)
+            out = t if out is None else out.unionByName(t)
+        return tree._kept(out)
+
+    return _held(s, ("costs", d), make)
+
+
+_add("cost_distances", lambda s, d: measures.compare(_all_costs(s, d), "tree", ["data", "kind"], "n_dist"))
+_add("best_existing", lambda s, d: measures.best_of(_all_costs(s, d).where("method not like 'tree%' and method <> 'scan'"), ["data", "kind"], "n_dist"))
 
 
 def _rule_costs(s, d) -> DataFrame:
@@ -292,11 +311,14 @@ _add("range_contractive_theory", lambda s, d: _contractive(s, d, "theory", _ever
 
 
 def _pages(s, d) -> DataFrame:
-    """Pages of 16 records read by paged range search, and of a scan."""
-    ix = _index(s, d, "num2", page=16)
-    c = search.costs(search.range_raw(ix, _every(s, d, "num2", r=4.0)))
-    n = objects(s, d, "num2").count()
-    return c.select("query_id", "n_dist", "n_records", F.ceil(F.col("n_records") / 16).alias("pages_at_least"), F.lit(-(-n // 16)).alias("scan_pages"))
+    """Pages of 4 KB that range and nearest-neighbour search read through a cache of 256 KB, beside those of a scan."""
+    out = None
+    for name, width in (("vec4", 4 * 8 + 8), ("words_es", 24), ("bits48", 16)):
+        ix = _index(s, d, name, page=16)
+        for kind, q in (("range", _every(s, d, name, r=RADIUS[name] if name != "bits48" else 8.0)), ("knn", _every(s, d, name, k=20))):
+            t = search.page_trace(ix, q, width).select(F.lit(name).alias("data"), F.lit(kind).alias("kind"), "*")
+            out = t if out is None else out.unionByName(t)
+    return out
 
 
 _add("cost_pages", _pages)
@@ -424,7 +446,7 @@ def _events(s, d) -> DataFrame:
 
 def _stream(s, d, shape, mode="complete") -> DataFrame:
     """Events as a stream of files, each matched with twenty reference values, counted by windows."""
-    folder = f"{s.conf.get('spark.checkpoint.dir', None) or '/tmp/metrictree-checkpoints'}/stream-{random.getrandbits(64):x}"
+    folder = f"{tree.shared_dir(s)}/stream-{random.getrandbits(64):x}"
     _events(s, d).repartition(4).write.parquet(f"{folder}/in")
     raw = streams.file_stream(s, f"{folder}/in", _events(s, d).schema, 100)
     refs = s.range(20).select(F.col("id").alias("obj_id"), F.array((F.col("id") * 10).cast("double"), F.lit(5.0)).alias("obj"))
