@@ -25,6 +25,7 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     from metrictree import queries as q
     from metrictree.operators import rings, scan, search, tree
+    from metrictree.sources import fixtures
 
     seconds: dict[str, float] = {}
     ratios: dict[str, float] = {}
@@ -41,7 +42,7 @@ def main() -> None:
     for name, share, k in (("vec4", 0.08, 20), ("words_es", 0.16, 20), ("num2", 0.08, 20)):
         objs = q.objects(spark, sf_dir, name)
         metric, n = q.SETS[name][1], objs.count()
-        asked = q._asked(spark, sf_dir, name, 50).cache()
+        asked = fixtures.sampled_queries(objs, 50).cache()
         index = took(f"{name}_build", lambda objs=objs, metric=metric: tree.build_local(objs, metric, seed=7))
         search.searcher(index)
         top = scan.max_distance(objs, asked, metric).first()[0]
@@ -56,7 +57,7 @@ def main() -> None:
         took(f"{name}_rings_range", lambda: done(rings.rings_range(ring, r)))
     bits = q.objects(spark, sf_dir, "bits48")
     ring = took("bits48_rings_build", lambda: rings.build_rings(bits, q.SETS["bits48"][1], 512, seed=7))
-    asked = q._asked(spark, sf_dir, "bits48", 50, r=8.0)
+    asked = fixtures.sampled_queries(bits, 50).withColumn("r", F.lit(8.0))
     took("bits48_rings_range", lambda: done(rings.rings_range(ring, asked)))
     took("bits48_scan_range", lambda: done(scan.scan_range(bits, asked, q.SETS["bits48"][1])))
     print(json.dumps({"metric": "headline_queries_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "distance_ratios": ratios, "sf": os.path.basename(sf_dir.rstrip("/"))}))

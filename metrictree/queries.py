@@ -73,13 +73,6 @@ def _rounded(answers: DataFrame) -> DataFrame:
     return answers.withColumn("dist", F.round("dist", 6))
 
 
-def _asked(spark, sf_dir, name, n=5, **values) -> DataFrame:
-    q = fixtures.sampled_queries(objects(spark, sf_dir, name), n)
-    for k, v in values.items():
-        q = q.withColumn(k, F.lit(v))
-    return q
-
-
 def _every(spark, sf_dir, name, step=100, rows=True, **values) -> DataFrame:
     """Every row whose id is divisible by step, asked for its object; without rows, the distinct objects that have such a row."""
     divisible = lambda i: i % step == 0
@@ -88,19 +81,20 @@ def _every(spark, sf_dir, name, step=100, rows=True, **values) -> DataFrame:
     return q.withColumns({k: F.lit(v) for k, v in values.items()})
 
 
-def _ctes(name: str, n: int = 5) -> str:
+def _ctes(name: str, step: int = 100) -> str:
+    """Distinct objects, the queries (every row whose id is divisible by step), and all distances between them."""
     _, _, rows, dist = SETS[name]
     return f"""objs AS (SELECT min(id) AS obj_id, obj FROM ({rows}) WHERE obj IS NOT NULL GROUP BY obj),
-q AS (SELECT obj_id AS query_id, obj AS q_obj FROM objs ORDER BY md5(obj_id::VARCHAR), obj_id LIMIT {n}),
+q AS (SELECT id AS query_id, obj AS q_obj FROM ({rows}) WHERE obj IS NOT NULL AND id % {step} = 0),
 d AS (SELECT query_id, obj_id, {dist.format(a="objs.obj", b="q_obj")} AS dist FROM objs, q)"""
 
 
-def range_sql(name: str, r: float, n: int = 5) -> str:
-    return f"WITH {_ctes(name, n)} SELECT query_id, obj_id, round(dist, 6) AS dist FROM d WHERE dist <= {r}::DOUBLE"
+def range_sql(name: str, r: float, step: int = 100) -> str:
+    return f"WITH {_ctes(name, step)} SELECT query_id, obj_id, round(dist, 6) AS dist FROM d WHERE dist <= {r}::DOUBLE"
 
 
-def knn_sql(name: str, k: int, n: int = 5) -> str:
-    return f"""WITH {_ctes(name, n)}
+def knn_sql(name: str, k: int, step: int = 100) -> str:
+    return f"""WITH {_ctes(name, step)}
 SELECT query_id, obj_id, round(dist, 6) AS dist, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, obj_id) AS rank FROM d) WHERE rank <= {k}"""
 
 
@@ -114,35 +108,35 @@ def _add(name: str, run, sql: str | None = None) -> None:
 RADIUS = {"vec64": 1.25, "vec4": 0.16, "vec2": 0.05, "vec4_l1": 0.25, "vec4_linf": 0.12, "words_en": 2.0, "words_de": 2.0, "words_es": 2.0, "words_fr": 2.0, "bits48": 14.0, "bitstr48": 14.0, "num2": 4.0, "acctbal": 150.0, "shingles": 0.6}
 
 for _name in SETS:
-    _add(f"range_{_name}", lambda s, d, x=_name: _rounded(search.range_search(_index(s, d, x), _asked(s, d, x, r=RADIUS[x]))), range_sql(_name, RADIUS[_name]))
+    _add(f"range_{_name}", lambda s, d, x=_name: _rounded(search.range_search(_index(s, d, x), _every(s, d, x, r=RADIUS[x]))), range_sql(_name, RADIUS[_name]))
 for _name in ("vec64", "vec4", "words_en", "words_de", "bits48", "num2"):
-    _add(f"knn_{_name}", lambda s, d, x=_name: _rounded(search.knn_search(_index(s, d, x), _asked(s, d, x, k=20))), knn_sql(_name, 20))
+    _add(f"knn_{_name}", lambda s, d, x=_name: _rounded(search.knn_search(_index(s, d, x), _every(s, d, x, k=20))), knn_sql(_name, 20))
 for _label, _rules in (("all", search.ALL), ("mtree", search.MTREE), ("r1_to_r6", frozenset({"R1", "R2", "R3", "R4", "R5", "R6"})), ("none", frozenset())):
-    _add(f"range_rules_{_label}", lambda s, d, x=_rules: _rounded(search.range_search(_index(s, d, "words_es"), _asked(s, d, "words_es", r=3.0), x)), range_sql("words_es", 3.0))
+    _add(f"range_rules_{_label}", lambda s, d, x=_rules: _rounded(search.range_search(_index(s, d, "words_es"), _every(s, d, "words_es", r=3.0), x)), range_sql("words_es", 3.0))
 for _label in ("R4", "R7", "R8", "DT"):
-    _add(f"range_rules_without_{_label.lower()}", lambda s, d, x=search.ALL - {_label}: _rounded(search.range_search(_index(s, d, "words_es"), _asked(s, d, "words_es", r=3.0), x)), range_sql("words_es", 3.0))
-    _add(f"knn_rules_without_{_label.lower()}", lambda s, d, x=search.ALL - {_label}: _rounded(search.knn_search(_index(s, d, "vec4"), _asked(s, d, "vec4", k=10), x)), knn_sql("vec4", 10))
-_add("knn_rules_mtree", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _asked(s, d, "vec4", k=10), search.MTREE)), knn_sql("vec4", 10))
-_add("range_paged", lambda s, d: _rounded(search.range_search(_index(s, d, "vec4", page=16), _asked(s, d, "vec4", r=0.16))), range_sql("vec4", 0.16))
-_add("knn_paged", lambda s, d: _rounded(search.knn_search(_index(s, d, "num2", page=16), _asked(s, d, "num2", k=20))), knn_sql("num2", 20))
-_add("range_flat_leaf_vec64", lambda s, d: _rounded(search.range_search(_index(s, d, "vec64", flat=16), _asked(s, d, "vec64", r=1.25))), range_sql("vec64", 1.25))
-_add("scan_range", lambda s, d: _rounded(scan.scan_range(objects(s, d, "words_fr"), _asked(s, d, "words_fr", r=3.0), EDIT)), range_sql("words_fr", 3.0))
-_add("scan_knn", lambda s, d: _rounded(scan.scan_knn(objects(s, d, "vec4"), _asked(s, d, "vec4", k=20), L2)), knn_sql("vec4", 20))
+    _add(f"range_rules_without_{_label.lower()}", lambda s, d, x=search.ALL - {_label}: _rounded(search.range_search(_index(s, d, "words_es"), _every(s, d, "words_es", r=3.0), x)), range_sql("words_es", 3.0))
+    _add(f"knn_rules_without_{_label.lower()}", lambda s, d, x=search.ALL - {_label}: _rounded(search.knn_search(_index(s, d, "vec4"), _every(s, d, "vec4", k=10), x)), knn_sql("vec4", 10))
+_add("knn_rules_mtree", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _every(s, d, "vec4", k=10), search.MTREE)), knn_sql("vec4", 10))
+_add("range_paged", lambda s, d: _rounded(search.range_search(_index(s, d, "vec4", page=16), _every(s, d, "vec4", r=0.16))), range_sql("vec4", 0.16))
+_add("knn_paged", lambda s, d: _rounded(search.knn_search(_index(s, d, "num2", page=16), _every(s, d, "num2", k=20))), knn_sql("num2", 20))
+_add("range_flat_leaf_vec64", lambda s, d: _rounded(search.range_search(_index(s, d, "vec64", flat=16), _every(s, d, "vec64", r=1.25))), range_sql("vec64", 1.25))
+_add("scan_range", lambda s, d: _rounded(scan.scan_range(objects(s, d, "words_fr"), _every(s, d, "words_fr", r=3.0), EDIT)), range_sql("words_fr", 3.0))
+_add("scan_knn", lambda s, d: _rounded(scan.scan_knn(objects(s, d, "vec4"), _every(s, d, "vec4", k=20), L2)), knn_sql("vec4", 20))
 
 
 def _rings(s, d, name) -> rings.RingIndex:
     return _held(s, ("rings", d, name), lambda: rings.build_rings(objects(s, d, name), SETS[name][1], 256, seed=7))
 
 
-_add("range_bucketed", lambda s, d: _rounded(rings.rings_range(_rings(s, d, "words_es"), _asked(s, d, "words_es", r=2.0))), range_sql("words_es", 2.0))
-_add("knn_bucketed", lambda s, d: _rounded(rings.rings_knn(_rings(s, d, "bits48"), _asked(s, d, "bits48", k=10))), knn_sql("bits48", 10))
+_add("range_bucketed", lambda s, d: _rounded(rings.rings_range(_rings(s, d, "words_es"), _every(s, d, "words_es", r=2.0))), range_sql("words_es", 2.0))
+_add("knn_bucketed", lambda s, d: _rounded(rings.rings_knn(_rings(s, d, "bits48"), _every(s, d, "bits48", k=10))), knn_sql("bits48", 10))
 for _family in FAMILIES:
     _fam = lambda s, d, x: _held(s, ("family", d, "num2", x), lambda: Family(objects(s, d, "num2"), L2, x))
-    _add(f"range_{_family}", lambda s, d, x=_family, f=_fam: _rounded(f(s, d, x).range(_asked(s, d, "num2", r=4.0))), range_sql("num2", 4.0))
-    _add(f"knn_{_family}", lambda s, d, x=_family, f=_fam: _rounded(f(s, d, x).knn(_asked(s, d, "num2", k=15))), knn_sql("num2", 15))
+    _add(f"range_{_family}", lambda s, d, x=_family, f=_fam: _rounded(f(s, d, x).range(_every(s, d, "num2", r=4.0))), range_sql("num2", 4.0))
+    _add(f"knn_{_family}", lambda s, d, x=_family, f=_fam: _rounded(f(s, d, x).knn(_every(s, d, "num2", k=15))), knn_sql("num2", 15))
 _table = lambda s, d: _held(s, ("pivots", d), lambda: lipschitz.PivotTable(objects(s, d, "vec4"), L2))
-_add("range_pivot_table", lambda s, d: _rounded(_table(s, d).range(_asked(s, d, "vec4", r=0.16))), range_sql("vec4", 0.16))
-_add("knn_pivot_table", lambda s, d: _rounded(_table(s, d).knn(_asked(s, d, "vec4", k=20))), knn_sql("vec4", 20))
+_add("range_pivot_table", lambda s, d: _rounded(_table(s, d).range(_every(s, d, "vec4", r=0.16))), range_sql("vec4", 0.16))
+_add("knn_pivot_table", lambda s, d: _rounded(_table(s, d).knn(_every(s, d, "vec4", k=20))), knn_sql("vec4", 20))
 _add("candidate_counts", lambda s, d: _table(s, d).candidates(_every(s, d, "vec4", r=0.16)).groupBy("query_id").agg(F.count("*").alias("candidates")))
 
 
@@ -150,15 +144,15 @@ def _learned(s, d, name, model="gbt", m=15):
     return _held(s, ("model", d, name, model, m), lambda: learned.fit_position_model(_index(s, d, name), m, model))
 
 
-def _knn_learned(s, d, model="gbt", ask=_asked) -> DataFrame:
+def _knn_learned(s, d, model="gbt") -> DataFrame:
     ix = _index(s, d, "vec4")
-    q = learned.initial_radius(ix, _learned(s, d, "vec4", model), ask(s, d, "vec4", k=10)).select("query_id", "q_obj", "k", "r0")
+    q = learned.initial_radius(ix, _learned(s, d, "vec4", model), _every(s, d, "vec4", k=10)).select("query_id", "q_obj", "k", "r0")
     return _rounded(search.knn_search(ix, q, starts="r0"))
 
 
 for _model in ("gbt", "linear", "forest", "nearest"):
     _add(f"knn_learned_{_model}", lambda s, d, x=_model: _knn_learned(s, d, x), knn_sql("vec4", 10))
-_add("knn_nolearn_vec4", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _asked(s, d, "vec4", k=10))), knn_sql("vec4", 10))
+_add("knn_nolearn_vec4", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _every(s, d, "vec4", k=10))), knn_sql("vec4", 10))
 
 
 def _initial_radius(s, d) -> DataFrame:
@@ -197,16 +191,16 @@ _add("lid_sample", lambda s, d: measures.local_dim(objects(s, d, "vec4"), L2),
      f"""WITH {_ctes('vec4')}, f AS (SELECT obj_id AS q, obj AS oq FROM {_first.format(n=10)}), n AS (SELECT q, list_distance(obj, oq) AS d, row_number() OVER (PARTITION BY q ORDER BY list_distance(obj, oq), obj_id) AS i FROM objs, f WHERE obj_id <> q),
 t AS (SELECT q, d, max(d) OVER (PARTITION BY q) AS top FROM n WHERE i <= 20)
 SELECT q AS obj_id, round(-count(*) / sum(ln(d / top)), 6) AS lid FROM t WHERE d > 0 AND top > d GROUP BY q""")
-_add("max_distance", lambda s, d: scan.max_distance(objects(s, d, "words_es"), _asked(s, d, "words_es"), EDIT), f"WITH {_ctes('words_es')} SELECT max(dist) AS max_dist FROM d")
+_add("max_distance", lambda s, d: scan.max_distance(objects(s, d, "words_es"), _every(s, d, "words_es"), EDIT), f"WITH {_ctes('words_es')} SELECT max(dist) AS max_dist FROM d")
 
 
-def _sweep(s, d, name="words_es", ask=_asked) -> DataFrame:
+def _sweep(s, d, name="words_es") -> DataFrame:
     """Answers and distance computations for radii from 2 % to all of the largest distance."""
     ix = _index(s, d, name)
-    top = scan.max_distance(objects(s, d, name), ask(s, d, name), ix.metric).first()[0]
+    top = scan.max_distance(objects(s, d, name), _every(s, d, name), ix.metric).first()[0]
     out = None
     for share in (0.02, 0.04, 0.08, 0.16, 0.32, 0.5, 0.7, 1.0):
-        raw = search.range_raw(ix, ask(s, d, name, r=share * top), with_distance=False)
+        raw = search.range_raw(ix, _every(s, d, name, r=share * top), with_distance=False)
         row = raw.agg(F.count("obj_id").alias("answers"), F.sum("n_dist").alias("n_dist")).select(F.lit(share).alias("share"), "answers", "n_dist")
         out = row if out is None else out.unionByName(row)
     return out
@@ -214,13 +208,13 @@ def _sweep(s, d, name="words_es", ask=_asked) -> DataFrame:
 
 _add("range_radius_sweep_words_es", lambda s, d: _sweep(s, d).select("share", "answers"),
      f"WITH {_ctes('words_es')}, m AS (SELECT max(dist) AS top FROM d), r AS (SELECT unnest([0.02::DOUBLE, 0.04, 0.08, 0.16, 0.32, 0.5, 0.7, 1.0]) AS share) SELECT share, count(*) AS answers FROM d, m, r WHERE dist <= share * top GROUP BY share")
-_add("cost_radius_sweep", lambda s, d: _sweep(s, d, "vec4", _every))
+_add("cost_radius_sweep", lambda s, d: _sweep(s, d, "vec4"))
 
 
 def _k_sweep(s, d) -> DataFrame:
     out = None
     for k in (5, 10, 20, 50, 100):
-        a = search.knn_search(_index(s, d, "vec4"), _asked(s, d, "vec4", k=k)).agg(F.lit(k).alias("k"), F.count("*").alias("n"), F.round(F.max("dist"), 6).alias("farthest"))
+        a = search.knn_search(_index(s, d, "vec4"), _every(s, d, "vec4", k=k)).agg(F.lit(k).alias("k"), F.count("*").alias("n"), F.round(F.max("dist"), 6).alias("farthest"))
         out = a if out is None else out.unionByName(a)
     return out
 
@@ -306,7 +300,7 @@ def _contractive(s, d, mode: str, asked: DataFrame) -> DataFrame:
     return asked.select("query_id", "r").mapInPandas(run, "query_id long, obj_id long, dist double")
 
 
-_add("range_contractive_measured", lambda s, d: _rounded(_contractive(s, d, "measured", _asked(s, d, "vec2", r=0.05)).where("obj_id >= 0")), range_sql("vec2", 0.05))
+_add("range_contractive_measured", lambda s, d: _rounded(_contractive(s, d, "measured", _every(s, d, "vec2", r=0.05)).where("obj_id >= 0")), range_sql("vec2", 0.05))
 _add("range_contractive_theory", lambda s, d: _contractive(s, d, "theory", _every(s, d, "vec2", rows=False, r=0.05)).where("obj_id < 0").select("query_id", F.col("dist").cast("long").alias("candidates")))
 
 
@@ -325,12 +319,8 @@ _add("cost_pages", _pages)
 _geometry = lambda beta=0.75, top=1.0: LevelGeometry(beta, top)
 
 
-def _small(s, d) -> DataFrame:
-    return objects(s, d, "vec2").orderBy("prio", "obj_id").limit(200)
-
-
-_add("classic_hst_centers", lambda s, d: measures.classic_hst(_small(s, d), L2, _geometry(), 5),
-     f"""WITH {_ctes('vec2')}, f AS (SELECT *, ('0x' || substr(md5(obj_id::VARCHAR), 1, 15))::BIGINT AS prio FROM {_first.format(n=200)}),
+_add("classic_hst_centers", lambda s, d: blocks.classic_hst(objects(s, d, "vec2"), L2, _geometry(), 5),
+     f"""WITH {_ctes('vec2')}, f AS (SELECT *, ('0x' || substr(md5(obj_id::VARCHAR), 1, 15))::BIGINT AS prio FROM objs),
 l AS (SELECT unnest(range(1, 6)) AS level), p AS (SELECT a.obj_id, b.obj_id AS center, b.prio, list_distance(a.obj, b.obj) AS d FROM f a, f b)
 SELECT obj_id, level::INT AS level, arg_min(center, prio) AS center FROM p, l WHERE d <= 0.75 * 2.0 ** (1 - level) GROUP BY obj_id, level""")
 _add("classic_hst_distance", lambda s, d: s.range(1, 6).select(F.col("id").cast("int").alias("level"), F.round(F.lit(2 * 0.75) * F.pow(F.lit(2.0), 1 - F.col("id")) * (2 - F.pow(F.lit(2.0), F.col("id") - 5)), 6).alias("tree_distance")),
@@ -362,15 +352,15 @@ def _set_coords(s, d) -> DataFrame:
 _add("lipschitz_sets", _set_coords)
 
 
-def _pair_table(s, d) -> DataFrame:
-    objs = _small(s, d)
-    return lipschitz.pair_table(objs, lipschitz.pivot_coords(objs, lipschitz.random_pivots(objs, 3), L2).select("obj_id", "coords"), L2)
+def _pair_report(s, d) -> DataFrame:
+    objs = objects(s, d, "vec2")
+    return blocks.pair_report(objs, lipschitz.pivot_coords(objs, lipschitz.random_pivots(objs, 3), L2), L2)
 
 
-_pairs_sql = f"""WITH {_ctes('vec2')}, f AS (SELECT * FROM {_first.format(n=200)}), {_pivots_sql.format(t=_first.format(n=3))},
-p AS (SELECT a.obj_id AS a, b.obj_id AS b, list_distance(a.obj, b.obj) AS dist, max(abs(list_distance(a.obj, p) - list_distance(b.obj, p))) AS emb FROM f a, f b, pv WHERE a.obj_id < b.obj_id GROUP BY 1, 2, 3)"""
-_add("contraction_check", lambda s, d: lipschitz.contraction_report(_pair_table(s, d)), f"{_pairs_sql} SELECT count(*) AS pairs, 0::BIGINT AS violations FROM p")
-_add("embedding_distortion", lambda s, d: lipschitz.distortion(_pair_table(s, d)).select(F.round("distortion", 4).alias("distortion")), f"{_pairs_sql} SELECT round(max(dist / emb), 4) AS distortion FROM p WHERE dist > 0")
+_pairs_sql = f"""WITH {_ctes('vec2')}, {_pivots_sql.format(t=_first.format(n=3))}, c AS (SELECT obj_id, obj, list(list_distance(obj, p) ORDER BY i) AS c FROM objs, pv GROUP BY 1, 2),
+p AS (SELECT list_distance(a.obj, b.obj) AS dist, greatest(abs(a.c[1] - b.c[1]), abs(a.c[2] - b.c[2]), abs(a.c[3] - b.c[3])) AS emb FROM c a, c b WHERE a.obj_id < b.obj_id)"""
+_add("contraction_check", lambda s, d: _pair_report(s, d).select("pairs", "violations"), f"{_pairs_sql} SELECT count(*) AS pairs, count(*) FILTER (emb > dist + 1e-9) AS violations FROM p")
+_add("embedding_distortion", lambda s, d: _pair_report(s, d).select(F.round("distortion", 3).alias("distortion")), f"{_pairs_sql} SELECT round(max(dist / emb), 3) AS distortion FROM p WHERE dist > 0")
 
 
 def _lipschitz_dilemma(s, d) -> DataFrame:
@@ -378,7 +368,7 @@ def _lipschitz_dilemma(s, d) -> DataFrame:
     out = None
     for m in (1, 2, 4, 8, 16):
         t = lipschitz.PivotTable(objects(s, d, "vec4"), L2, m, "random")
-        row = t.candidates(_asked(s, d, "vec4", r=0.16)).agg(F.lit(m).alias("pivots"), F.count("*").alias("candidates"))
+        row = t.candidates(_every(s, d, "vec4", r=0.16)).agg(F.lit(m).alias("pivots"), F.count("*").alias("candidates"))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -390,20 +380,17 @@ _add("planner_choice", lambda s, d: s.createDataFrame([(n, choose(objects(s, d,
 
 
 # joins, reports and functions around a search
-def _near_words(s, d) -> DataFrame:
-    return search.range_search(_index(s, d, "words_es"), _asked(s, d, "words_es", 40, r=1.0))
-
-
-_add("range_join_words_es", lambda s, d: _rounded(_near_words(s, d)), range_sql("words_es", 1.0, 40))
-_add("knn_join_vec4", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _asked(s, d, "vec4", 60, k=3))), knn_sql("vec4", 3, 60))
-_add("hybrid_filter_then_search", lambda s, d: _rounded(search.range_search(_index(s, d, "vec4"), _asked(s, d, "vec4", r=0.2)).join(fixtures.table(s, d, "embeddings").where("label < 5").select("vec_id"), F.col("obj_id") == F.col("vec_id"), "left_semi")),
+_add("range_join_words_es", lambda s, d: _rounded(expand_members(scan.edit1_join(objects(s, d, "words_es"), _every(s, d, "words_es", 1), EDIT), objects(s, d, "words_es"))),
+     f"WITH w AS ({SETS['words_es'][2]}) SELECT a.id AS query_id, b.id AS obj_id, levenshtein(a.obj, b.obj)::DOUBLE AS dist FROM w a JOIN w b ON length(b.obj) BETWEEN length(a.obj) - 1 AND length(a.obj) + 1 WHERE levenshtein(a.obj, b.obj) <= 1")
+_add("knn_join_vec4", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _every(s, d, "vec4", 1, k=3))), knn_sql("vec4", 3, 1))
+_add("hybrid_filter_then_search", lambda s, d: _rounded(search.range_search(_index(s, d, "vec4"), _every(s, d, "vec4", r=0.2)).join(fixtures.table(s, d, "embeddings").where("label < 5").select("vec_id"), F.col("obj_id") == F.col("vec_id"), "left_semi")),
      f"WITH {_ctes('vec4')} SELECT query_id, obj_id, round(dist, 6) AS dist FROM d JOIN embeddings ON vec_id = obj_id WHERE label < 5 AND dist <= 0.2")
-_ans = f"WITH {_ctes('acctbal', 20)}, a AS (SELECT * FROM d WHERE dist <= 5)"
-_balances = lambda s, d: search.range_search(_index(s, d, "acctbal"), _asked(s, d, "acctbal", 20, r=5.0))
+_ans = f"WITH {_ctes('acctbal')}, a AS (SELECT * FROM d WHERE dist <= 5)"
+_balances = lambda s, d: search.range_search(_index(s, d, "acctbal"), _every(s, d, "acctbal", r=5.0))
 _others = lambda s, d: _balances(s, d).where("obj_id <> query_id")
-_add("answers_semi", lambda s, d: _asked(s, d, "acctbal", 20).join(_others(s, d), "query_id", "left_semi").select("query_id"), f"{_ans} SELECT query_id FROM q WHERE query_id IN (SELECT query_id FROM a WHERE obj_id <> query_id)")
-_add("answers_anti", lambda s, d: _asked(s, d, "acctbal", 20).join(_others(s, d), "query_id", "left_anti").select("query_id"), f"{_ans} SELECT query_id FROM q WHERE query_id NOT IN (SELECT query_id FROM a WHERE obj_id <> query_id)")
-_add("answers_full_outer", lambda s, d: measures.exactness(_balances(s, d), scan.scan_range(objects(s, d, "acctbal"), _asked(s, d, "acctbal", 20, r=5.0), ABS_DIFF)), f"{_ans} SELECT count(*) AS both, 0::BIGINT AS missing, 0::BIGINT AS spurious FROM a")
+_add("answers_semi", lambda s, d: _every(s, d, "acctbal").join(_others(s, d), "query_id", "left_semi").select("query_id"), f"{_ans} SELECT query_id FROM q WHERE query_id IN (SELECT query_id FROM a WHERE obj_id <> query_id)")
+_add("answers_anti", lambda s, d: _every(s, d, "acctbal").join(_others(s, d), "query_id", "left_anti").select("query_id"), f"{_ans} SELECT query_id FROM q WHERE query_id NOT IN (SELECT query_id FROM a WHERE obj_id <> query_id)")
+_add("answers_full_outer", lambda s, d: measures.exactness(_balances(s, d), scan.scan_range(objects(s, d, "acctbal"), _every(s, d, "acctbal", r=5.0), ABS_DIFF)), f"{_ans} SELECT count(*) AS both, 0::BIGINT AS missing, 0::BIGINT AS spurious FROM a")
 
 
 def _with_segments(s, d) -> DataFrame:
@@ -434,7 +421,7 @@ _add("word_lengths", lambda s, d: objects(s, d, "words_es").groupBy(F.length("ob
 def _user_metric(s, d) -> DataFrame:
     gap = register_metric("capped_gap", lambda a, b: min(abs(a - b), 1000.0), "double")
     ix = _held(s, ("user", d), lambda: tree.build_local(objects(s, d, "acctbal"), gap, seed=7))
-    return _rounded(search.range_search(ix, _asked(s, d, "acctbal", r=120.0)))
+    return _rounded(search.range_search(ix, _every(s, d, "acctbal", r=120.0)))
 
 
 _add("udf_metric", _user_metric, f"WITH {_ctes('acctbal')} SELECT query_id, obj_id, round(least(dist, 1000.0), 6) AS dist FROM d WHERE least(dist, 1000.0) <= 120")
@@ -462,7 +449,7 @@ _add("nearest_previous_event", lambda s, d: streams.nearest_previous(fixtures.ev
 SELECT a.event_id, round(min(sqrt((a.v - b.v) ** 2 + (a.k - b.k) ** 2)), 6) AS dist FROM e a LEFT JOIN e b ON a.user_id = b.user_id AND b.i < a.i AND b.i >= a.i - 5 GROUP BY a.event_id""")
 
 
-_add("range_frontier_sql", lambda s, d: _rounded(frontier.frontier_range(_index(s, d, "words_es"), _asked(s, d, "words_es", r=2.0))), range_sql("words_es", 2.0))
+_add("range_frontier_sql", lambda s, d: _rounded(frontier.frontier_range(_index(s, d, "words_es"), _every(s, d, "words_es", r=2.0))), range_sql("words_es", 2.0))
 _add("node_distortion", lambda s, d: frontier.node_distortion(_index(s, d, "vec2")))
 _add("expected_distortion", lambda s, d: blocks.expected_distortion(objects(s, d, "vec2"), L2))
 _add("beta_costs", lambda s, d: s.createDataFrame(frontier.beta_costs(objects(s, d, "bits48"), HAMMING_BITS)))
@@ -483,7 +470,7 @@ _add("tune_m", _tune_m)
 
 def _udtf(s, d) -> DataFrame:
     sql_surface.register(s, "words_es", _index(s, d, "words_es"), "string")
-    asked = _asked(s, d, "words_es", r=2.0)
+    asked = _every(s, d, "words_es", r=2.0)
     asked.createOrReplaceTempView("asked_words")
     return _rounded(s.sql("SELECT query_id, t.obj_id, t.dist FROM asked_words, LATERAL words_es_range(q_obj, r) t"))
 
@@ -510,7 +497,8 @@ def _medoid(s, d) -> DataFrame:
 _add("udaf_medoid", _medoid,
      """WITH v AS (SELECT vec_id, label, list_slice(embedding::DOUBLE[], 1, 2) AS o FROM embeddings), t AS (SELECT a.label, a.vec_id, round(sum(list_distance(a.o, b.o)), 9) AS t FROM v a JOIN v b ON a.label = b.label GROUP BY 1, 2)
 SELECT label, arg_min(vec_id, struct_pack(t := t, v := vec_id)) AS medoid FROM t GROUP BY label""")
-_add("self_join_bits48", lambda s, d: _rounded(search.range_search(_index(s, d, "bits48"), _asked(s, d, "bits48", 100, r=9.0)).where("obj_id <> query_id")), f"WITH {_ctes('bits48', 100)} SELECT query_id, obj_id, round(dist, 6) AS dist FROM d WHERE dist <= 9 AND obj_id <> query_id")
+_add("self_join_bits48", lambda s, d: _rounded(scan.hamming_join(objects(s, d, "bits48").select(F.explode("members").alias("obj_id"), "obj"), 9)),
+     f"WITH w AS ({SETS['bits48'][2]}) SELECT a.id AS query_id, b.id AS obj_id, bit_count(xor(a.obj, b.obj))::DOUBLE AS dist FROM w a JOIN w b ON a.id <> b.id WHERE bit_count(xor(a.obj, b.obj)) <= 9")
 _add("first_level_siblings", lambda s, d: _index(s, d, "vec2").centers.where((F.col("parent_cp") == _index(s, d, "vec2").root_id) & (F.col("start_lev") == 1)).select("cp_id", "dis2cp", "l"))
 _add("answers_lag", lambda s, d: _balances(s, d).select("query_id", "obj_id", F.round(F.col("dist") - F.lag("dist").over(_w()), 6).alias("gap"), F.coalesce(F.lead("obj_id").over(_w()), F.lit(-1)).alias("next_obj")),
      f"{_ans} SELECT query_id, obj_id, round(dist - lag(dist) OVER w, 6) AS gap, coalesce(lead(obj_id) OVER w, -1) AS next_obj FROM a WINDOW w AS (PARTITION BY query_id ORDER BY dist, obj_id)")
@@ -559,52 +547,6 @@ _dna = ", ".join(f"({i}, '{x}')" for i, x in enumerate(fixtures.DNA))
 _add("worked_example", _worked_example, f"WITH o(i, x) AS (VALUES {_dna}) SELECT a.i::BIGINT AS a, b.i::BIGINT AS b, levenshtein(a.x, b.x)::DOUBLE AS dist, 7.76::DOUBLE AS w1, 3.88::DOUBLE AS w2 FROM o a, o b WHERE a.i < b.i")
 
 
-# searches for every row whose id is divisible by 100, and joins of all rows: the SQL above is for samples of queries, these have none
-WHOLE: dict[str, tuple] = {}  # name: (set, radius or k, run of a query table)
-for _name in SETS:
-    WHOLE[f"range_{_name}"] = (_name, {"r": RADIUS[_name]}, lambda s, d, q, x=_name: search.range_search(_index(s, d, x), q))
-for _name in ("vec64", "vec4", "words_en", "words_de", "bits48", "num2"):
-    WHOLE[f"knn_{_name}"] = (_name, {"k": 20}, lambda s, d, q, x=_name: search.knn_search(_index(s, d, x), q))
-for _label, _rules in (("all", search.ALL), ("mtree", search.MTREE), ("r1_to_r6", frozenset({"R1", "R2", "R3", "R4", "R5", "R6"})), ("none", frozenset())):
-    WHOLE[f"range_rules_{_label}"] = ("words_es", {"r": 3.0}, lambda s, d, q, x=_rules: search.range_search(_index(s, d, "words_es"), q, x))
-for _family in FAMILIES:
-    WHOLE[f"range_{_family}"] = ("num2", {"r": 4.0}, lambda s, d, q, x=_family: _fam(s, d, x).range(q))
-    WHOLE[f"knn_{_family}"] = ("num2", {"k": 15}, lambda s, d, q, x=_family: _fam(s, d, x).knn(q))
-WHOLE |= {
-    "knn_rules_mtree": ("vec4", {"k": 10}, lambda s, d, q: search.knn_search(_index(s, d, "vec4"), q, search.MTREE)),
-    "range_paged": ("vec4", {"r": 0.16}, lambda s, d, q: search.range_search(_index(s, d, "vec4", page=16), q)),
-    "knn_paged": ("num2", {"k": 20}, lambda s, d, q: search.knn_search(_index(s, d, "num2", page=16), q)),
-    "range_flat_leaf_vec64": ("vec64", {"r": 1.25}, lambda s, d, q: search.range_search(_index(s, d, "vec64", flat=16), q)),
-    "scan_range": ("words_fr", {"r": 3.0}, lambda s, d, q: scan.scan_range(objects(s, d, "words_fr"), q, EDIT)),
-    "scan_knn": ("vec4", {"k": 20}, lambda s, d, q: scan.scan_knn(objects(s, d, "vec4"), q, L2)),
-    "range_bucketed": ("words_es", {"r": 2.0}, lambda s, d, q: rings.rings_range(_rings(s, d, "words_es"), q)),
-    "knn_bucketed": ("bits48", {"k": 10}, lambda s, d, q: rings.rings_knn(_rings(s, d, "bits48"), q)),
-    "range_pivot_table": ("vec4", {"r": 0.16}, lambda s, d, q: _table(s, d).range(q)),
-    "knn_pivot_table": ("vec4", {"k": 20}, lambda s, d, q: _table(s, d).knn(q)),
-    "range_frontier_sql": ("words_es", {"r": 2.0}, lambda s, d, q: frontier.frontier_range(_index(s, d, "words_es"), q)),
-    "knn_nolearn_vec4": ("vec4", {"k": 10}, lambda s, d, q: search.knn_search(_index(s, d, "vec4"), q)),
-}
-for _label, (_name, _values, _run) in WHOLE.items():
-    _add(f"{_label}_whole", lambda s, d, x=_name, v=_values, f=_run: _rounded(f(s, d, _every(s, d, x, **v))))
-for _model in ("gbt", "linear", "forest", "nearest"):
-    _add(f"knn_learned_{_model}_whole", lambda s, d, x=_model: _knn_learned(s, d, x, _every))
-_add("range_contractive_measured_whole", lambda s, d: _rounded(_contractive(s, d, "measured", _every(s, d, "vec2", rows=False, r=0.05)).where("obj_id >= 0")))
-_add("range_join_words_es_whole", lambda s, d: _rounded(expand_members(scan.edit1_join(objects(s, d, "words_es"), _every(s, d, "words_es", 1), EDIT), objects(s, d, "words_es"))))
-_add("knn_join_vec4_whole", lambda s, d: _rounded(search.knn_search(_index(s, d, "vec4"), _every(s, d, "vec4", 1, k=3))))
-_add("self_join_bits48_whole", lambda s, d: _rounded(scan.hamming_join(objects(s, d, "bits48").select(F.explode("members").alias("obj_id"), "obj"), 9)))
-
-
-# measures over all objects, where the SQL above is for the first 200
-def _pairs_whole(s, d) -> DataFrame:
-    objs = objects(s, d, "vec2")
-    return blocks.pair_report(objs, lipschitz.pivot_coords(objs, lipschitz.random_pivots(objs, 3), L2), L2)
-
-
-_add("classic_hst_centers_whole", lambda s, d: blocks.classic_hst(objects(s, d, "vec2"), L2, _geometry(), 5))
-_add("contraction_check_whole", lambda s, d: _pairs_whole(s, d).select("pairs", "violations"))
-_add("embedding_distortion_whole", lambda s, d: _pairs_whole(s, d).select(F.round("distortion", 4).alias("distortion")))
-
-
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QUERIES["range_words_en"](spark, sf_dir)
 
