@@ -1,9 +1,10 @@
 """Search on sets of any size: a broadcast top, and rings of the other objects around its centers.
 
-The top of the tree (a uniform sample of a size given as a parameter) routes every object, without a shuffle, to the last center that captures it. Its
-bucket (center, level) is a ring: all members lie between two radii of the center, and none within the next radius of the top's
-centers in that group. Queries pick the buckets that these bounds can't rule out; the rest is one equi-join on the bucket with a range
-of stored distances, and a distance computed by Column expressions. Nothing that grows with the data is broadcast or collected.
+The top of the tree (a uniform sample of a size given as a parameter, carved once and broadcast) routes every object, without a shuffle,
+to the last center that captures it. Its bucket (center, level) is a ring: all members lie between two radii of the center, and none within
+the next radius of the top's centers in that group. Queries descend the top by the same bounds and pick the buckets that are left; the rest
+is one equi-join on the bucket with a range of stored distances, and a distance computed by Column expressions. Nothing that grows with
+the data is broadcast or collected. A null query object and an empty set give no answers.
 """
 
 from __future__ import annotations
@@ -12,6 +13,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -20,13 +22,33 @@ from ..functions.metrics import Metric
 from .tree import Carver, draw_beta, root_scan, _kept
 
 
+@dataclass
+class Top:
+    """The carved sample, made once on the driver: packed objects in order of priority, and the centers of each (center, level)."""
+
+    ids: np.ndarray
+    objs: list
+    store: object
+    groups: dict[tuple[int, int], np.ndarray]
+    geometry: LevelGeometry
+    metric: Metric
+
+    def __post_init__(self):
+        self.levels: dict[int, list[int]] = {}
+        for p, j in self.groups:
+            self.levels.setdefault(p, []).append(j)
+
+    def level(self, d: np.ndarray, least: int) -> np.ndarray:
+        return np.maximum(self.geometry.level_of(d), least)
+
+
 @dataclass
 class RingIndex:
     """objects: ``bucket, away, obj_id, obj``, all objects; top: the sample with its carving."""
 
     objects: DataFrame
-    top: pd.DataFrame
-    geometry: LevelGeometry
+    top: Top
+    sent: Broadcast
     metric: Metric
     bounds: DataFrame  # a row for each bucket: cp, lvl, bucket, lo, hi, n
 
@@ -35,73 +57,113 @@ class RingIndex:
         self.objects.withColumn("part", F.pmod(F.xxhash64("bucket"), F.lit(256))).repartition("part").sortWithinPartitions("bucket", "away").write.mode("overwrite").partitionBy("part").parquet(path)
 
 
-def _carved(top: pd.DataFrame, metric: Metric, geometry: LevelGeometry) -> Carver:
-    carver = Carver(metric, metric.pack(top["obj"].tolist()), geometry)
+def _carved(top: pd.DataFrame, metric: Metric, geometry: LevelGeometry) -> Top:
+    carver = Carver(metric, metric.pack(top["obj"].tolist()) if len(top) else None, geometry)
     carver.open = []
     if len(top):
         carver.root(0, np.arange(1, len(top)))
         carver.run()
-    return carver
+    return Top(top["obj_id"].to_numpy(), top["obj"].tolist(), carver.store, {k: np.array(v, np.int64) for k, v in carver.groups.items()}, geometry, metric)
+
+
+def _route(top: Top, objs: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(center, level, distance to it) of each object: members of a group are compared with one center at a time, all at once."""
+    n, metric = len(objs), top.metric
+    store = metric.pack(objs)
+    cp, away = np.zeros(n, np.int64), metric.many(metric.one(top.objs[0]), store, np.arange(n)).astype(float)
+    lvl = top.level(away, 1)
+    work = [(0, np.arange(n))]
+    while work:
+        p, rows = work.pop()
+        level = lvl[rows]  # a copy: captured members get other levels meanwhile
+        for j in np.unique(level).tolist():
+            centers, left = top.groups.get((p, j), ()), rows[level == j]
+            inner = float(top.geometry.w(j + 1))
+            few = len(left) < len(centers)  # then each member meets all centers at once
+            for c in () if few else centers:
+                if not len(left):
+                    break
+                d = metric.many(metric.one(top.objs[c]), store, left)
+                hit = d <= inner
+                if hit.any():
+                    mine = left[hit]
+                    cp[mine], away[mine], lvl[mine] = c, d[hit], top.level(d[hit], j + 1)
+                    work.append((int(c), mine))
+                    left = left[~hit]
+            for x in left.tolist() if few else ():
+                d = metric.many(metric.one(objs[x]), top.store, centers)
+                hit = np.flatnonzero(d <= inner)
+                if len(hit):
+                    first = d[hit[:1]]
+                    cp[x], away[x], lvl[x] = centers[hit[0]], first[0], top.level(first, j + 1)[0]
+                    work.append((int(cp[x]), np.array([x])))
+    return cp, lvl, away
+
+
+def _descend(top: Top, q, r: float) -> tuple[dict[int, float], dict[int, list[int]]]:
+    """Centers of the top that no bound excludes, with their distances, and their levels whose buckets hold no answer."""
+    w, many = top.geometry.w, top.metric.many
+    seen, shut, open_ = {0: float(many(q, top.store, np.zeros(1, np.int64))[0])}, {}, [0]
+    while open_:
+        p = open_.pop()
+        d = seen[p]
+        for j in top.levels.get(p, ()):
+            inner = float(w(j + 1))
+            # members lie between two radii of p; those of the root's first level may lie farther
+            if d + r < inner or d - r > float(w(j)) and (p or j > 1):
+                continue
+            centers = top.groups[p, j]
+            x = many(q, top.store, centers)
+            least = np.minimum.accumulate(x)
+            if inner - least[-1] > r:
+                shut.setdefault(p, []).append(j)
+            before = np.concatenate([[np.inf], least[:-1]])
+            for i in np.flatnonzero((x - r <= inner) & (inner - before <= r)).tolist():
+                seen[int(centers[i])] = float(x[i])
+                open_.append(int(centers[i]))
+    return seen, shut
 
 
 def build_rings(objs: DataFrame, metric: Metric, sample_size: int, beta: float | None = None, seed: int = 0) -> RingIndex:
     root_id, _, diameter = root_scan(objs, metric)
     geometry = LevelGeometry(draw_beta(seed) if beta is None else beta, diameter)
-    top = objs.orderBy("prio", "obj_id").select("obj_id", "obj").limit(sample_size).toPandas()  # bounded by the parameter
-    sent = objs.sparkSession.sparkContext.broadcast((top, geometry, metric))
+    top = _carved(objs.orderBy("prio", "obj_id").select("obj_id", "obj").limit(sample_size).toPandas(), metric, geometry)  # bounded by the parameter
+    sent = objs.sparkSession.sparkContext.broadcast(top)
     obj_type = objs.schema["obj"].dataType.simpleString()
 
     def route(batches):
-        top, geometry, metric = sent.value
-        carver = _carved(top, metric, geometry)
-        ids = top["obj_id"].to_numpy()
-        own = {int(o): r for r, o in enumerate(ids)}
+        top = sent.value
+        own = {int(o): r for r, o in enumerate(top.ids)}
         for b in batches:
-            out = []
-            for obj_id, obj in zip(b["obj_id"], b["obj"], strict=True):
-                q, p = metric.one(obj), 0
-                d = float(metric.many(q, carver.store, np.zeros(1, np.int64))[0])
-                level = max(int(geometry.level_of(np.array([d]))[0]), 1)
-                while obj_id not in own:  # a sampled object is its own center
-                    centers = np.array(carver.groups.get((p, level), ()), np.int64)
-                    hit = np.zeros(0, np.int64)
-                    if len(centers):
-                        x = metric.many(q, carver.store, centers)
-                        hit = np.flatnonzero(x <= float(geometry.w(level + 1)))
-                    if not len(hit):
-                        break
-                    p, d = int(centers[hit[0]]), float(x[hit[0]])
-                    level = max(int(geometry.level_of(np.array([d]))[0]), level + 1)
-                if obj_id in own:
-                    p, d, level = own[int(obj_id)], 0.0, 0
-                out.append((obj_id, obj, p, level, d))
-            yield pd.DataFrame(out, columns=["obj_id", "obj", "cp", "lvl", "away"])
+            if not len(b):
+                continue
+            cp, lvl, away = _route(top, b["obj"].tolist())
+            for x, o in enumerate(b["obj_id"].tolist()):
+                if o in own:  # a sampled object is its own center
+                    cp[x], lvl[x], away[x] = own[o], 0, 0.0
+            yield b.assign(cp=cp, lvl=lvl, away=away)
 
     routed = objs.select("obj_id", "obj").mapInPandas(route, f"obj_id long, obj {obj_type}, cp int, lvl int, away double")
     routed = routed.withColumn("bucket", F.col("cp").cast("long") * 4096 + F.col("lvl"))
     routed = _kept(routed)
     bounds = routed.groupBy("bucket", "cp", "lvl").agg(F.min("away").alias("lo"), F.max("away").alias("hi"), F.count("*").alias("n"))
-    return RingIndex(routed, top, geometry, metric, _kept(bounds))
+    return RingIndex(routed, top, sent, metric, _kept(bounds))
 
 
 def _open_buckets(index: RingIndex, queries: DataFrame) -> DataFrame:
-    """``query_id, cp, lvl`` not ruled out by the top, with the distance of the query to the bucket's center."""
-    sent = index.objects.sparkSession.sparkContext.broadcast((index.top, index.geometry, index.metric))
+    """``query_id, cp, center_dist, shut``: the centers that a descent of the top doesn't rule out."""
+    sent = index.sent
 
     def pick(batches):
-        top, geometry, metric = sent.value
-        carver = _carved(top, metric, geometry)
-        every = np.arange(len(top))
-        nearest_of = {k: np.array(v) for k, v in carver.groups.items()}
+        top = sent.value
         for b in batches:
-            frames = []
+            out = []
             for row in b.itertuples(index=False):
-                d = metric.many(metric.one(row.q_obj), carver.store, every)
-                r = float(row.r) + metric.slack
-                # every center has a bucket of itself and one for each level; rings that miss the query go later, by their bounds
-                shut = [(p, j) for (p, j), c in nearest_of.items() if float(geometry.w(j + 1)) - d[c].min() > r]
-                frames.append(pd.DataFrame({"query_id": row.query_id, "cp": every, "center_dist": d, "shut": [[j for p_, j in shut if p_ == p] for p in every.tolist()] if shut else [[] for _ in every]}))
-            yield pd.concat(frames) if frames else pd.DataFrame(columns=["query_id", "cp", "center_dist", "shut"])
+                if row.q_obj is None or not len(top.ids):
+                    continue
+                seen, shut = _descend(top, top.metric.one(row.q_obj), float(row.r) + top.metric.slack)
+                out += [(row.query_id, p, d, shut.get(p, [])) for p, d in seen.items()]
+            yield pd.DataFrame(out, columns=["query_id", "cp", "center_dist", "shut"])
 
     return queries.select("query_id", "q_obj", "r").mapInPandas(pick, "query_id long, cp int, center_dist double, shut array<int>")
 
@@ -120,16 +182,16 @@ def rings_range(index: RingIndex, queries: DataFrame) -> DataFrame:
 
 def rings_knn(index: RingIndex, queries: DataFrame) -> DataFrame:
     """The k-th nearest sampled object gives a radius that holds k objects (all objects if the sample has fewer); then a range and a top k."""
-    sent = index.objects.sparkSession.sparkContext.broadcast((index.top, index.metric, index.geometry.diameter))
+    sent = index.sent
 
     def radius(batches):
-        top, metric, diameter = sent.value
-        store = metric.pack(top["obj"].tolist())
+        top = sent.value
+        metric, diameter, every = top.metric, top.geometry.diameter, np.arange(len(top.ids))
         for b in batches:
             r = []
             for q, k in zip(b["q_obj"], b["k"], strict=True):
-                d = np.sort(metric.many(metric.one(q), store, np.arange(len(top))))
-                r.append(d[k - 1] if 0 < k <= len(d) else float(d[0] + 2 * diameter) if len(d) else 0.0)
+                d = metric.many(metric.one(q), top.store, every) if q is not None and len(every) else np.zeros(0)
+                r.append(np.partition(d, k - 1)[k - 1] if 0 < k <= len(d) else float(d[0] + 2 * diameter) if len(d) else 0.0)
             yield b.assign(r=np.array(r, float) + metric.slack)
 
     fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in queries.schema.fields)

@@ -297,3 +297,26 @@ def test_queries_without_an_answer(spark, points, words):
     long = spark.createDataFrame([(1, "x" * 20_000, 30.0, 1), (2, None, 1.0, 1), (3, "", 1.0, 1)], "query_id long, q_obj string, r double, k int")
     found = search.knn_search(words[1], long).collect()
     assert {r["query_id"] for r in found} == {1, 3} and search.range_search(words[1], long.where("query_id <> 3")).count() == 0
+
+
+def test_top_routes_and_descends_like_single_objects():
+    rng = np.random.default_rng(5)
+    every = rng.random((3000, 2)) * 100
+    import pandas as pd
+
+    from metrictree.functions.geometry import LevelGeometry
+
+    sample = pd.DataFrame({"obj_id": np.arange(800), "obj": every[:800].tolist()})
+    top = rings._carved(sample, L2, LevelGeometry(0.7, float(np.linalg.norm(every - every[0], axis=1).max())))
+    cp, lvl, away = rings._route(top, every.tolist())
+    alone = [rings._route(top, [x]) for x in every[::50].tolist()]
+    assert [(int(a[0][0]), int(a[1][0])) for a in alone] == list(zip(cp[::50].tolist(), lvl[::50].tolist(), strict=True))
+    visited = 0
+    for q, r in zip(every[1000:1040], np.tile([0.0, 2.0, 9.0, 300.0], 10), strict=True):
+        seen, shut = rings._descend(top, q, r + 1e-9)
+        visited += len(seen) if r < 5 else 0
+        d = np.linalg.norm(every - q, axis=1)
+        for x in np.flatnonzero(d <= r).tolist():  # every answer lies in a bucket that is open
+            c, level = (x, 0) if x < 800 else (int(cp[x]), int(lvl[x]))
+            assert c in seen and level not in shut.get(c, []) and abs(seen[c] - (0.0 if x < 800 else away[x])) <= r + 1e-9
+    assert visited < 0.4 * 20 * 800
