@@ -301,7 +301,15 @@ def _contractive(s, d, mode: str, asked: DataFrame) -> DataFrame:
 
 
 _add("range_contractive_measured", lambda s, d: _rounded(_contractive(s, d, "measured", _every(s, d, "vec2", r=0.05)).where("obj_id >= 0")), range_sql("vec2", 0.05))
-_add("range_contractive_theory", lambda s, d: _contractive(s, d, "theory", _every(s, d, "vec2", rows=False, r=0.05)).where("obj_id < 0").select("query_id", F.col("dist").cast("long").alias("candidates")))
+def _contractive_recall(s, d) -> DataFrame:
+    """Candidates of the theoretical stretch for each query, and the share of the scan's answers among them."""
+    asked = _every(s, d, "vec2", rows=False, r=0.05)
+    got = _contractive(s, d, "theory", asked).groupBy("query_id").agg(F.max(F.when(F.col("obj_id") < 0, F.col("dist"))).cast("long").alias("candidates"), F.count_if(F.col("obj_id") >= 0).alias("found"))
+    true = scan.scan_range(objects(s, d, "vec2"), asked, L2).groupBy(F.col("query_id").alias("_q")).agg(F.count("*").alias("answers"))
+    return got.join(true, F.col("query_id") == F.col("_q")).select("query_id", "candidates", "found", "answers", (F.col("found") / F.col("answers")).alias("recall"))
+
+
+_add("range_contractive_theory", _contractive_recall)
 
 
 def _pages(s, d) -> DataFrame:
