@@ -182,7 +182,7 @@ def rings_range(index: RingIndex, queries: DataFrame) -> DataFrame:
 
 def rings_knn(index: RingIndex, queries: DataFrame) -> DataFrame:
     """The k-th nearest sampled object gives a radius that holds k objects (all objects if the sample has fewer); then a range and a top k."""
-    sent = index.sent
+    sent, queries = index.sent, queries.select("query_id", "q_obj", "k")
 
     def radius(batches):
         top = sent.value

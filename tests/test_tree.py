@@ -320,3 +320,11 @@ def test_top_routes_and_descends_like_single_objects():
             c, level = (x, 0) if x < 800 else (int(cp[x]), int(lvl[x]))
             assert c in seen and level not in shut.get(c, []) and abs(seen[c] - (0.0 if x < 800 else away[x])) <= r + 1e-9
     assert visited < 0.4 * 20 * 800
+
+
+def test_rings_of_nothing_and_null_queries(spark):
+    asked = spark.createDataFrame([(1, "ab", 1.0, 2), (2, None, 1.0, 2)], "query_id long, q_obj string, r double, k int")
+    for rows, want in (([], []), ([(1, "ab"), (2, "abc"), (3, "zzzz"), (4, None)], [(1, 1), (1, 2)])):
+        ring = rings.build_rings(prepare(spark.createDataFrame(rows, "id long, obj string")), EDIT, 2)
+        for answers in (rings.rings_range(ring, asked), rings.rings_knn(ring, asked)):
+            assert sorted((r["query_id"], r["obj_id"]) for r in answers.collect()) == want
