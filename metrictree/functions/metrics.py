@@ -27,6 +27,10 @@ class Metric:
     one: Callable[[object], object] = field(default=lambda q: q)
     is_integer: bool = False
     slack: float = 0.0
+    bounded: Callable[[object, object, np.ndarray, float], np.ndarray] | None = None  # as many, but any number above a limit where the distance is
+
+    def within(self, q, store, rows: np.ndarray, limit: float) -> np.ndarray:
+        return self.bounded(q, store, rows, limit) if self.bounded and np.isfinite(limit) else self.many(q, store, rows)
 
     def between(self, a, b) -> float:
         return float(self.many(self.one(a), self.pack([b]), np.zeros(1, np.int64))[0])
@@ -134,6 +138,33 @@ def _edit_many(q: np.ndarray, store, rows: np.ndarray) -> np.ndarray:
     return cost[np.arange(len(rows)), n].astype(float)
 
 
+def _edit_within(q: np.ndarray, store, rows: np.ndarray, limit: float) -> np.ndarray:
+    """As ``_edit_many`` up to a limit: texts whose length differs by more are left out, and a text is given up once a whole line of costs lies above."""
+    text, size = store
+    top = int(limit)
+    out = np.full(len(rows), top + 1.0)
+    live = np.flatnonzero(np.abs(size[rows] - len(q)) <= top)
+    if not len(live):
+        return out
+    x, n = text[rows[live]], size[rows[live]]
+    width = int(n.max())
+    place = np.arange(width + 1)
+    cost = np.broadcast_to(place, (len(live), width + 1)).astype(np.int32)
+    for i, c in enumerate(q, 1):
+        step = np.empty_like(cost)
+        step[:, 0] = i
+        np.minimum(cost[:, 1:] + 1, cost[:, :-1] + (x[:, :width] != c), out=step[:, 1:])
+        cost = np.minimum.accumulate(step - place, axis=1) + place
+        if i % 4 == 0:
+            ok = cost[:, max(0, i - top) : i + top + 1].min(axis=1, initial=top + 1) <= top
+            if not ok.all():
+                live, x, n, cost = live[ok], x[ok], n[ok], cost[ok]
+                if not len(live):
+                    return out
+    out[live] = np.minimum(cost[np.arange(len(live)), n], top + 1)
+    return out
+
+
 def _edit_pairs(store, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """As ``_edit_many``, each row with a text of its own; a row stops at the end of its text."""
     text, size = store
@@ -153,7 +184,7 @@ def _codes(q: str) -> np.ndarray:
     return np.frombuffer(q.encode("utf-32-le", "surrogatepass"), np.int32)
 
 
-EDIT = Metric("edit", "string", lambda a, b: F.levenshtein(a, b).cast("double"), _pack_text, _edit_many, _codes, is_integer=True)
+EDIT = Metric("edit", "string", lambda a, b: F.levenshtein(a, b).cast("double"), _pack_text, _edit_many, _codes, is_integer=True, bounded=_edit_within)
 
 
 def _hamming_text(q: np.ndarray, store, rows: np.ndarray) -> np.ndarray:

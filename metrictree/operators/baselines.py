@@ -6,15 +6,21 @@ from __future__ import annotations
 
 import bisect
 import heapq
+import pickle
+import time
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 
 from ..functions.metrics import Metric
+from .lipschitz import pick_pivots
 from .search import Cost, _dealt, _frame, ranked
 from .tree import LOCAL_OBJECTS
 
+#: Pivots are chosen among so many first objects.
+PIVOT_SAMPLE = 200
+
 
 class Baseline:
     def __init__(self, ids: np.ndarray, values: list, metric: Metric, **options):
@@ -91,12 +97,9 @@ class Baseline:
         return np.array([b[2] for b in best], np.int64), np.array([b[0] for b in best]), cost
 
     def spread(self, m: int) -> list[int]:
-        """m pivots, each far from those before."""
-        out, near = [0], self.between(0, self.everything)
-        while len(out) < min(m, self.n):
-            out.append(int(near.argmax()))
-            near = np.minimum(near, self.between(out[-1], self.everything))
-        return out
+        """m pivots, by one choice for all families: that of ``lipschitz.select_pivots``, on the same first objects."""
+        first = np.arange(min(self.n, PIVOT_SAMPLE))
+        return pick_pivots(np.array([self.between(x, first) for x in first.tolist()]).reshape(len(first), len(first)), m)
 
 
 class PivotTree(Baseline):
@@ -363,9 +366,16 @@ class Family:
         if n > LOCAL_OBJECTS:
             raise ValueError(f"{n} objects: more than {LOCAL_OBJECTS}")
         rows = objs.orderBy("prio", "obj_id").select("obj_id", "obj").toPandas()
+        start = time.time()
         self.index = cls(rows["obj_id"].to_numpy(), rows["obj"].tolist(), metric, **given | options)
+        self.seconds = time.time() - start
         self.sent = objs.sparkSession.sparkContext.broadcast(self.index)
 
+    def built(self) -> tuple[float, int, int]:
+        """Seconds and distances of the build, and serialised bytes of what it adds to the objects."""
+        own = {k: v for k, v in vars(self.index).items() if k not in ("ids", "metric", "store", "values", "options", "everything", "n", "build_dist")}
+        return self.seconds, self.index.build_dist, len(pickle.dumps(own, pickle.HIGHEST_PROTOCOL))
+
     def _run(self, queries: DataFrame, one) -> DataFrame:
         sent = self.sent
 

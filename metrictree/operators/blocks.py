@@ -58,8 +58,8 @@ def classic_hst(objs: DataFrame, metric: Metric, geometry, levels: int) -> DataF
     return _each_row(objs.sparkSession, len(o), value, run, "obj_id long, level int, center long")
 
 
-def pair_report(objs: DataFrame, coords: DataFrame, metric: Metric) -> DataFrame:
-    """``pairs, violations, distortion`` over all pairs, by the largest difference of ``obj_id, coords``; distortion is infinite if different objects meet."""
+def pair_report(objs: DataFrame, coords: DataFrame, metric: Metric, p: str = "Linf") -> DataFrame:
+    """``pairs, violations, distortion`` over all pairs, by the largest, mean (L1) or mean square (L2) difference of ``obj_id, coords``; distortion is infinite if different objects meet."""
     o = _all(objs.join(coords.select(F.col("obj_id").alias("_i"), "coords"), F.col("obj_id") == F.col("_i")), "coords")
     value = (metric.pack(o["obj"].tolist()) if len(o) else None), o["obj"].tolist(), np.array(o["coords"].tolist(), float)
     n = len(o)
@@ -69,7 +69,8 @@ def pair_report(objs: DataFrame, coords: DataFrame, metric: Metric) -> DataFrame
         pairs, violations, worst = 0, 0, None
         for x in rows:
             d = metric.many(metric.one(raw[x]), store, np.arange(x + 1, n))
-            emb = np.abs(c[x + 1 :] - c[x]).max(axis=1)
+            gaps = np.abs(c[x + 1 :] - c[x])
+            emb = gaps.max(axis=1) if p == "Linf" else gaps.mean(axis=1) if p == "L1" else np.sqrt((gaps * gaps).mean(axis=1))
             pairs, violations = pairs + len(d), violations + int((emb > d + 1e-9).sum())
             far = d > 0
             if far.any():

@@ -17,6 +17,28 @@ def random_pivots(objs: DataFrame, m: int) -> DataFrame:
     return objs.orderBy("prio", "obj_id").limit(m).select((F.row_number().over(w) - 1).alias("pivot"), F.col("obj").alias("p_obj"), F.col("obj_id").alias("p_id"))
 
 
+def pick_pivots(far: np.ndarray, m: int, how: str = "hfi", pairs: int = 400) -> list[int]:
+    """m rows of a matrix of distances: outliers, for 'hfi' those of four times as many that raise the pivot bounds of random pairs most."""
+    n = len(far)
+    out = [int(far[0].argmax())] if n else []
+    while len(out) < min(n, 4 * m if how == "hfi" else m):
+        out.append(int(far[out].min(axis=0).argmax()))
+    if how != "hfi" or n < 2:
+        return out[:m]
+    rng = np.random.default_rng(1)
+    a, b = rng.integers(0, n, pairs), rng.integers(0, n, pairs)
+    true = far[a, b] + (a == b)
+    chosen, bound = [], np.zeros(pairs)
+    for _ in range(min(m, len(out))):
+        gains = {c: (np.maximum(bound, np.abs(far[c, a] - far[c, b])) / true).mean() for c in dict.fromkeys(out) if c not in chosen}
+        if not gains:
+            break
+        best = max(gains, key=lambda c: (gains[c], -c))
+        chosen.append(best)
+        bound = np.maximum(bound, np.abs(far[best, a] - far[best, b]))
+    return chosen
+
+
 def select_pivots(objs: DataFrame, m: int, metric: Metric, how: str = "hfi", sample: int = 200, pairs: int = 400) -> DataFrame:
     """Pivots chosen on a sample of the first objects: 'random', 'farthest', or 'hfi' (outliers first, then the one whose bounds come nearest to true distances)."""
     if how == "random":
@@ -24,22 +46,7 @@ def select_pivots(objs: DataFrame, m: int, metric: Metric, how: str = "hfi", sam
     rows = objs.orderBy("prio", "obj_id").limit(sample).select("obj_id", "obj").toPandas()  # bounded by the parameter
     store, n = metric.pack(rows["obj"].tolist()), len(rows)
     far = np.array([metric.many(metric.one(o), store, np.arange(n)) for o in rows["obj"]]).reshape(n, n)
-    out = [int(far[0].argmax())] if n else []
-    while len(out) < min(n, 4 * m if how == "hfi" else m):
-        out.append(int(far[out].min(axis=0).argmax()))
-    if how == "hfi" and n > 1:
-        rng = np.random.default_rng(1)
-        a, b = rng.integers(0, n, pairs), rng.integers(0, n, pairs)
-        true = far[a, b] + (a == b)
-        chosen, bound = [], np.zeros(pairs)
-        for _ in range(min(m, len(out))):
-            gains = {c: (np.maximum(bound, np.abs(far[c, a] - far[c, b])) / true).mean() for c in dict.fromkeys(out) if c not in chosen}
-            if not gains:
-                break
-            best = max(gains, key=lambda c: (gains[c], -c))
-            chosen.append(best)
-            bound = np.maximum(bound, np.abs(far[best, a] - far[best, b]))
-        out = chosen
+    out = pick_pivots(far, m, how, pairs)
     spark = objs.sparkSession
     schema = f"pivot int, p_obj {objs.schema['obj'].dataType.simpleString()}, p_id long"
     plain = [x.tolist() if isinstance(x, (np.ndarray, np.generic)) else x for x in rows["obj"]]

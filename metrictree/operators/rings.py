@@ -129,6 +129,29 @@ def build_rings(objs: DataFrame, metric: Metric, sample_size: int, beta: float |
     geometry = LevelGeometry(draw_beta(seed) if beta is None else beta, diameter)
     top = _carved(objs.orderBy("prio", "obj_id").select("obj_id", "obj").limit(sample_size).toPandas(), metric, geometry)  # bounded by the parameter
     sent = objs.sparkSession.sparkContext.broadcast(top)
+    routed = _routed(sent, objs)
+    return RingIndex(routed, top, sent, metric, _kept(_bounds(routed)))
+
+
+def append_objects(index: RingIndex, more: DataFrame) -> RingIndex:
+    """The index with more rows of ``obj_id, obj``, routed by the top that is there; nothing that is indexed moves.
+
+    Answers stay exact however many rows come, also rows that lie beyond the root's first radius: buckets carry their own bounds. Rows are taken
+    as they are, repeated values and ids too. A top that has become small against the set costs time, not answers. Null objects are left out; an
+    empty index has no top to route by and is refused.
+    """
+    if not len(index.top.ids):
+        raise ValueError("nothing is indexed: build the index from the rows")
+    routed = _routed(index.sent, more.where("obj is not null"))
+    both = index.bounds.unionByName(_bounds(routed)).groupBy("bucket", "cp", "lvl").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.sum("n").alias("n"))
+    return RingIndex(index.objects.unionByName(routed), index.top, index.sent, index.metric, _kept(both))
+
+
+def _bounds(routed: DataFrame) -> DataFrame:
+    return routed.groupBy("bucket", "cp", "lvl").agg(F.min("away").alias("lo"), F.max("away").alias("hi"), F.count("*").alias("n"))
+
+
+def _routed(sent: Broadcast, objs: DataFrame) -> DataFrame:
     obj_type = objs.schema["obj"].dataType.simpleString()
 
     def route(batches):
@@ -144,10 +167,7 @@ def build_rings(objs: DataFrame, metric: Metric, sample_size: int, beta: float |
             yield b.assign(cp=cp, lvl=lvl, away=away)
 
     routed = objs.select("obj_id", "obj").mapInPandas(route, f"obj_id long, obj {obj_type}, cp int, lvl int, away double")
-    routed = routed.withColumn("bucket", F.col("cp").cast("long") * 4096 + F.col("lvl"))
-    routed = _kept(routed)
-    bounds = routed.groupBy("bucket", "cp", "lvl").agg(F.min("away").alias("lo"), F.max("away").alias("hi"), F.count("*").alias("n"))
-    return RingIndex(routed, top, sent, metric, _kept(bounds))
+    return _kept(routed.withColumn("bucket", F.col("cp").cast("long") * 4096 + F.col("lvl")))
 
 
 def _open_buckets(index: RingIndex, queries: DataFrame) -> DataFrame:
@@ -186,16 +206,16 @@ def rings_knn(index: RingIndex, queries: DataFrame) -> DataFrame:
 
     def radius(batches):
         top = sent.value
-        metric, diameter, every = top.metric, top.geometry.diameter, np.arange(len(top.ids))
+        metric, every = top.metric, np.arange(len(top.ids))
         for b in batches:
             r = []
             for q, k in zip(b["q_obj"], b["k"], strict=True):
                 d = metric.many(metric.one(q), top.store, every) if q is not None and len(every) else np.zeros(0)
-                r.append(np.partition(d, k - 1)[k - 1] if 0 < k <= len(d) else float(d[0] + 2 * diameter) if len(d) else 0.0)
+                r.append(np.partition(d, k - 1)[k - 1] if 0 < k <= len(d) else np.inf)
             yield b.assign(r=np.array(r, float) + metric.slack)
 
     fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in queries.schema.fields)
     ranged = queries.mapInPandas(radius, fields + ", r double")
-    near = rings_range(index, ranged).join(F.broadcast(queries.select(F.col("query_id").alias("_q"), "k")), F.col("query_id") == F.col("_q")).drop("_q")
+    near = rings_range(index, ranged).join(queries.select(F.col("query_id").alias("_q"), "k"), F.col("query_id") == F.col("_q")).drop("_q")
     w = Window.partitionBy("query_id").orderBy("dist", "obj_id")
     return near.withColumn("rank", F.row_number().over(w)).where("rank <= k").select("query_id", "obj_id", "dist", "rank")

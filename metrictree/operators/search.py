@@ -92,6 +92,13 @@ class Searcher:
             cost.touched += rows.tolist()
         return self.metric.many(q, self.store, rows)
 
+    def near(self, q, rows: np.ndarray, r: float, cost: Cost) -> np.ndarray:
+        """As ``far`` for objects that nothing lies below: a distance above r need not be told exactly."""
+        cost.n_dist += len(rows)
+        if cost.touched is not None:
+            cost.touched += rows.tolist()
+        return self.metric.within(q, self.store, rows, r)
+
     def _apart(self, c: int, lev: int, rules) -> float:
         """Lower bound of the distance between a node's center, or a child's, and what lies below a later child."""
         inner = float(self.geometry.w(lev + 1))
@@ -179,7 +186,7 @@ class Searcher:
                         rows, away = self.records[c, lev]
                         part = rows[np.searchsorted(away, d - r - slack) : np.searchsorted(away, d + r + slack, "right")]
                         cost.n_records += len(part)
-                        x = self.far(q, part, cost)
+                        x = self.near(q, part, r, cost)
                         single += part[x <= r].tolist()
                         distance += x[x <= r].tolist()
                 if "R5" in rules and d - inner > r + slack:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 
 import random
+import time
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -11,8 +12,8 @@ from pyspark.sql import functions as F
 
 from .functions import measures
 from .functions.geometry import LevelGeometry
-from .functions.metrics import ABS_DIFF, EDIT, HAMMING_BITS, HAMMING_TEXT, JACCARD, L1, L2, LINF, register_metric
-from .operators import blocks, frontier, learned, lipschitz, rings, scan, search, tree
+from .functions.metrics import ABS_DIFF, ANGULAR, EDIT, HAMMING_BITS, HAMMING_TEXT, JACCARD, L1, L2, LINF, Lp, register_metric
+from .operators import blocks, contractive, frontier, learned, lipschitz, rings, scan, search, tree
 from .operators.baselines import FAMILIES, Family
 from .operators.objects import expand_members, prepare
 from .plans.planner import choose
@@ -35,6 +36,8 @@ _SHINGLE = """SELECT doc_id AS id, list_sort(list_distinct([w[i] || ' ' || w[i +
 _L1 = "list_sum(list_transform(list_zip({a}, {b}), lambda x: abs(x[1] - x[2])))"
 _LINF = "list_max(list_transform(list_zip({a}, {b}), lambda x: abs(x[1] - x[2])))"
 _L2 = "list_distance({a}, {b})"
+_L3 = "pow(list_sum(list_transform(list_zip({a}, {b}), lambda x: abs(x[1] - x[2]) ** 3)), 1 / 3.0::DOUBLE)"
+_ANGULAR = "2 * asin(least(1.0::DOUBLE, sqrt(greatest(0.0::DOUBLE, 2 - 2 * list_cosine_similarity({a}, {b}))) / 2))"
 _EDIT = "levenshtein({a}, {b})::DOUBLE"
 _JACCARD = "1 - len(list_intersect({a}, {b})) / len(list_distinct(list_concat({a}, {b})))::DOUBLE"
 
@@ -44,6 +47,8 @@ SETS: dict[str, tuple] = {
     "vec2": (lambda s, d: fixtures.vectors(s, d, 2), L2, _VEC4.format(2), _L2),
     "vec4_l1": (lambda s, d: fixtures.vectors(s, d, 4), L1, _VEC4.format(4), _L1),
     "vec4_linf": (lambda s, d: fixtures.vectors(s, d, 4), LINF, _VEC4.format(4), _LINF),
+    "vec4_l3": (lambda s, d: fixtures.vectors(s, d, 4), Lp(3), _VEC4.format(4), _L3),
+    "vec4_angular": (lambda s, d: fixtures.vectors(s, d, 4), ANGULAR, _VEC4.format(4), _ANGULAR),
     **{f"words_{x}": (partial(fixtures.words, lang=x), EDIT, _WORDS.format(x), _EDIT) for x in ("en", "de", "es", "fr")},
     "bits48": (fixtures.bits48, HAMMING_BITS, _BITS, "bit_count(xor({a}, {b}))::DOUBLE"),
     "bitstr48": (fixtures.bitstr48, HAMMING_TEXT, f"SELECT id, lpad(bin(obj), 48, '0') AS obj FROM ({_BITS})", "hamming({a}, {b})::DOUBLE"),
@@ -105,7 +110,7 @@ def _add(name: str, run, sql: str | None = None) -> None:
 
 
 #: A radius of each set's range queries.
-RADIUS = {"vec64": 1.25, "vec4": 0.16, "vec2": 0.05, "vec4_l1": 0.25, "vec4_linf": 0.12, "words_en": 2.0, "words_de": 2.0, "words_es": 2.0, "words_fr": 2.0, "bits48": 14.0, "bitstr48": 14.0, "num2": 4.0, "acctbal": 150.0, "shingles": 0.6}
+RADIUS = {"vec64": 1.25, "vec4": 0.16, "vec2": 0.05, "vec4_l1": 0.25, "vec4_linf": 0.12, "vec4_l3": 0.14, "vec4_angular": 0.3, "words_en": 2.0, "words_de": 2.0, "words_es": 2.0, "words_fr": 2.0, "bits48": 14.0, "bitstr48": 14.0, "num2": 4.0, "acctbal": 150.0, "shingles": 0.6}
 
 for _name in SETS:
     _add(f"range_{_name}", lambda s, d, x=_name: _rounded(search.range_search(_index(s, d, x), _every(s, d, x, r=RADIUS[x]))), range_sql(_name, RADIUS[_name]))
@@ -555,6 +560,130 @@ _dna = ", ".join(f"({i}, '{x}')" for i, x in enumerate(fixtures.DNA))
 _add("worked_example", _worked_example, f"WITH o(i, x) AS (VALUES {_dna}) SELECT a.i::BIGINT AS a, b.i::BIGINT AS b, levenshtein(a.x, b.x)::DOUBLE AS dist, 7.76::DOUBLE AS w1, 3.88::DOUBLE AS w2 FROM o a, o b WHERE a.i < b.i")
 
 
+def _contractive_knn(s, d) -> DataFrame:
+    """Nearest objects by tree distances over the stretch of all pairs of the index; a query that is indexed gets exact answers."""
+    ix = _index(s, d, "vec2")
+    stretch = _held(s, ("stretch", d), lambda: measures.tree_stretch(search.searcher(ix)))
+    raw = contractive.contractive_raw(ix, _every(s, d, "vec2", k=10), stretch)
+    return _rounded(search.ranked(raw.where("obj_id is not null").select("query_id", "obj_id", "dist")))
+
+
+_add("knn_contractive_measured", _contractive_knn, knn_sql("vec2", 10))
+
+
+def _contractive_outside(s, d) -> DataFrame:
+    """Queries that are no objects of the index: candidates and recall of the measured stretch."""
+    ix = _index(s, d, "vec2")
+    stretch = _held(s, ("stretch", d), lambda: measures.tree_stretch(search.searcher(ix)))
+    asked = _every(s, d, "vec2", rows=False, r=0.05).withColumn("q_obj", F.transform("q_obj", lambda x: x * 1.01 + 0.001))
+    raw = contractive.contractive_raw(ix, asked, stretch)
+    got = raw.groupBy("query_id").agg(F.sum("n_dist").alias("n_dist"), F.count("obj_id").alias("found"))
+    true = scan.scan_range(objects(s, d, "vec2"), asked, L2).groupBy(F.col("query_id").alias("_q")).agg(F.count("*").alias("answers"))
+    return got.join(true, F.col("query_id") == F.col("_q"), "left").select("query_id", "n_dist", "found", F.coalesce("answers", F.lit(0)).alias("answers"))
+
+
+_add("range_contractive_outside", _contractive_outside)
+_add("range_paged_words_es", lambda s, d: _rounded(search.range_search(_index(s, d, "words_es", page=16), _every(s, d, "words_es", r=2.0))), range_sql("words_es", 2.0))
+
+
+def _appended(s, d) -> DataFrame:
+    """Rings over one half of the objects, the other half appended."""
+    o = objects(s, d, "words_es")
+    ix = rings.append_objects(rings.build_rings(o.where("obj_id % 2 = 0"), EDIT, 256, seed=7), o.where("obj_id % 2 <> 0"))
+    return _rounded(rings.rings_range(ix, _every(s, d, "words_es", r=2.0)))
+
+
+_add("range_after_append", _appended, range_sql("words_es", 2.0))
+_add("range_join_two_tables", lambda s, d: _rounded(rings.rings_range(_rings(s, d, "words_es"), _every(s, d, "words_fr", 1, r=1.0))),
+     f"WITH w AS ({SETS['words_es'][2]}), q AS ({SETS['words_fr'][2]}) SELECT q.id AS query_id, w.id AS obj_id, levenshtein(w.obj, q.obj)::DOUBLE AS dist FROM q JOIN w ON length(w.obj) BETWEEN length(q.obj) - 1 AND length(q.obj) + 1 WHERE levenshtein(w.obj, q.obj) <= 1")
+_add("knn_join_two_tables", lambda s, d: _rounded(rings.rings_knn(_rings(s, d, "num2"), _events(s, d).select("query_id", "q_obj").withColumn("k", F.lit(3)))),
+     f"""WITH objs AS ({_NUM2}), q AS (SELECT event_id AS query_id, [value::DOUBLE, coalesce((props::JSON ->> '$.k')::DOUBLE, 0)] AS q_obj FROM events),
+d AS (SELECT query_id, id AS obj_id, list_distance(obj, q_obj) AS dist FROM objs, q)
+SELECT query_id, obj_id, round(dist, 6) AS dist, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, obj_id) AS rank FROM d) WHERE rank <= 3""")
+for _p, _emb in (("L1", "(abs(a.c[1] - b.c[1]) + abs(a.c[2] - b.c[2]) + abs(a.c[3] - b.c[3])) / 3"), ("L2", "sqrt(((a.c[1] - b.c[1]) ** 2 + (a.c[2] - b.c[2]) ** 2 + (a.c[3] - b.c[3]) ** 2) / 3)")):
+    _sql = _pairs_sql.replace("greatest(abs(a.c[1] - b.c[1]), abs(a.c[2] - b.c[2]), abs(a.c[3] - b.c[3]))", _emb)
+    _add(f"contraction_check_{_p.lower()}", lambda s, d, p=_p: blocks.pair_report(objects(s, d, "vec2"), lipschitz.pivot_coords(objects(s, d, "vec2"), lipschitz.random_pivots(objects(s, d, "vec2"), 3), L2), L2, p).select("pairs", "violations", F.round("distortion", 3).alias("distortion")),
+         f"{_sql} SELECT count(*) AS pairs, count(*) FILTER (emb > dist + 1e-9) AS violations, round(max(dist / emb), 3) AS distortion FROM p")
+
+
+def _by_components(s, d) -> DataFrame:
+    """Principal components as a filter (a projection never lengthens a distance), then the true distance."""
+    c = _held(s, ("pca", d), lambda: tree._kept(lipschitz.pca_coords(objects(s, d, "vec64"), 8).select("obj_id", "obj", "coords")))
+    asked = _every(s, d, "vec64", r=RADIUS["vec64"]).join(c.select(F.col("obj").alias("_o"), F.col("coords").alias("q_coords")), F.col("q_obj") == F.col("_o")).drop("_o")
+    near = c.join(F.broadcast(asked), L2.expr(F.col("coords"), F.col("q_coords")) <= F.col("r") + 1e-6)
+    return _rounded(near.withColumn("dist", L2.expr(F.col("obj"), F.col("q_obj"))).where("dist <= r").select("query_id", "obj_id", "dist"))
+
+
+_add("range_principal_components", _by_components, range_sql("vec64", RADIUS["vec64"]))
+
+#: Radii (shares of the largest distance) and numbers of neighbours of the published grid: fixed values.
+GRID_SHARES, GRID_K = (0.02, 0.04, 0.08, 0.16, 0.32), (5, 10, 20, 50, 100)
+
+
+def _grid(s, d) -> DataFrame:
+    """Mean distance computations a query of every method for each radius and each k of the grid; one run a method, all settings in it."""
+    out = None
+    for name in ("num2", "vec4", "words_fr"):
+        m, objs, n = SETS[name][1], objects(s, d, name), len(GRID_K)
+        top = scan.max_distance(objs, _every(s, d, name), m).first()[0] or 0.0
+        pick = lambda values: F.element_at(F.array(*map(F.lit, values)), F.col("_i") + 1)
+        asked = _every(s, d, name, rows=False).withColumn("_i", F.explode(F.sequence(F.lit(0), F.lit(n - 1))))
+        q = asked.select((F.col("query_id") * n + F.col("_i")).alias("query_id"), "q_obj", pick([x * top for x in GRID_SHARES]).alias("r"), pick(GRID_K).alias("k"))
+        ix = _index(s, d, name)
+        parts = [(label, kind, raw) for label, rules in (("tree", search.ALL), ("tree_mtree_rules", search.MTREE)) for kind, raw in (("range", search.range_raw(ix, q, rules, with_distance=False)), ("knn", search.knn_raw(ix, q, rules)))]
+        for f in FAMILIES:
+            fam = _held(s, ("family", d, name, f), lambda f=f: Family(objs, m, f))
+            parts += [(f, "range", fam.range_raw(q)), (f, "knn", fam.knn_raw(q))]
+        for label, kind, raw in parts:
+            i = F.pmod("query_id", F.lit(n)).cast("int") + 1
+            setting = F.element_at(F.array(*[F.lit(float(x)) for x in (GRID_SHARES if kind == "range" else GRID_K)]), i)
+            row = search.costs(raw).groupBy(setting.alias("setting")).agg(F.avg("n_dist").alias("n_dist"))
+            row = row.select(F.lit(name).alias("data"), F.lit(kind).alias("kind"), "setting", F.lit(label).alias("method"), "n_dist")
+            out = row if out is None else out.unionByName(row)
+    return measures.compare(tree._kept(out), "tree", ["data", "kind", "setting"], "n_dist")
+
+
+_add("cost_grid", _grid)
+
+
+def _build_costs(s, d) -> DataFrame:
+    """Seconds, distances and serialised bytes of each index beside the number of objects; the tree's bytes are those of its rows."""
+    out = []
+    for name in ("num2", "vec4", "bits48"):
+        objs, m = objects(s, d, name), SETS[name][1]
+        n, start = objs.count(), time.time()
+        ix = tree.build_local(objs, m, seed=7)
+        seconds, r = time.time() - start, tree.space_report(ix).first().asDict()
+        out.append((name, "tree", n, seconds, int(ix.objects.agg(F.sum("n_centers")).first()[0] or 0), int(r["row_bytes"])))
+        out += [(name, f, n, *Family(objs, m, f).built()) for f in FAMILIES]
+    return s.createDataFrame(out, "data string, method string, n long, seconds double, n_dist long, bytes long")
+
+
+_add("cost_build", _build_costs)
+
+
+def _event_files(s, d, copies: int = 1) -> tuple[DataFrame, str]:
+    """The events as a stream of files, each event so many times."""
+    folder, e = f"{tree.shared_dir(s)}/stream-{random.getrandbits(64):x}", _events(s, d)
+    for _ in range(copies):
+        e.repartition(4).write.mode("append").parquet(f"{folder}/in")
+    return streams.file_stream(s, f"{folder}/in", e.schema, 100), folder
+
+
+def _stream_state(s, d) -> DataFrame:
+    raw, folder = _event_files(s, d)
+    return streams.run_once(streams.nearest_before(raw, 5, L2), folder).select(F.col("query_id").alias("event_id"), F.round("dist", 6).alias("dist"))
+
+
+def _stream_first(s, d) -> DataFrame:
+    raw, folder = _event_files(s, d, 2)
+    return streams.run_once(streams.first_seen(raw, "query_id"), folder).agg(F.count("*").alias("events"), F.count_distinct("query_id").alias("ids"))
+
+
+_add("stream_nearest_state", _stream_state, ORACLE["nearest_previous_event"])
+_add("stream_first_seen", _stream_first, "SELECT count(*) AS events, count(DISTINCT event_id) AS ids FROM events")
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QUERIES["range_words_en"](spark, sf_dir)
 

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -50,6 +52,39 @@ def run_once(stream: DataFrame, folder: str, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(f"{folder}/out")
 
 
+def first_seen(stream: DataFrame, key: str, late: str = "1 hour") -> DataFrame:
+    """A row for each key that arrives again within the watermark; state older than that is given up."""
+    return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
+
+
+def nearest_before(stream: DataFrame, m: int, metric: Metric) -> DataFrame:
+    """``query_id, user_id, nearest, dist``: each event with the nearest of its user's m events before it, kept as state of the user.
+
+    Events of a micro-batch are taken in order of time and id; an event that comes in a later batch counts as later. The first event of a
+    user has nulls. State holds m vectors a user, which must be of one length.
+    """
+
+    def step(key, batches, state):
+        ids, objs = [], []
+        if state.exists:
+            ids, flat = (list(x) for x in state.get)
+            width = len(flat) // max(len(ids), 1)
+            objs = [flat[i * width : (i + 1) * width] for i in range(len(ids))]
+        out = []
+        for row in pd.concat(list(batches)).sort_values(["ts", "query_id"]).itertuples(index=False):
+            best = None
+            if ids:
+                d = metric.many(metric.one(row.q_obj), metric.pack(objs), np.arange(len(ids)))
+                best = min(zip(d.tolist(), ids, strict=True))
+            out.append((row.query_id, key[0], best and best[1], best and best[0]))
+            ids, objs = [*ids, int(row.query_id)][-m:], [*objs, [float(x) for x in row.q_obj]][-m:]
+        state.update((ids, [x for o in objs for x in o]))
+        frame = pd.DataFrame(out, columns=["query_id", "user_id", "nearest", "dist"])
+        yield frame.astype({"nearest": "Int64", "dist": "float64"})
+
+    return stream.groupBy("user_id").applyInPandasWithState(step, "query_id long, user_id long, nearest long, dist double", "ids array<long>, flat array<double>", "append", "NoTimeout")
+
+
 def nearest_previous(events: DataFrame, m: int, distance: Callable) -> DataFrame:
     """Each event with the nearest of its user's m events before it, by windows over user and time (batch form)."""
     from pyspark.sql import Window
