@@ -53,7 +53,7 @@ def run_once(stream: DataFrame, folder: str, mode: str = "append") -> DataFrame:
 
 
 def first_seen(stream: DataFrame, key: str, late: str = "1 hour") -> DataFrame:
-    """A row for each key that arrives again within the watermark; state older than that is given up."""
+    """A row for each key that arrives again within the watermark; state older than that is given up. Times at or before 1970 count as late."""
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
 
 
