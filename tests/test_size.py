@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from metrictree import queries
-from metrictree.functions.metrics import HAMMING_BITS
+from metrictree.functions.metrics import HAMMING_BITS, HAMMING_TEXT, text_bits
 from metrictree.operators import rings, scan, tree
 from metrictree.operators.objects import prepare
 from metrictree.sources import fixtures
@@ -60,3 +60,18 @@ def test_rings_with_small_shelves_and_a_second_radius_equal_a_scan(spark, small,
     assert len(key(rings.rings_range(ix, q.unionByName(q)))) == 2 * len(key(rings.rings_range(ix, q)))
     plan = rings.rings_range(ix, q)._jdf.queryExecution().optimizedPlan().toString()
     assert "CoGroup" in plan  # distances are taken a shelf at a time, not a joined row at a time
+
+
+def test_hamming_distances_of_two_letter_texts_by_bits():
+    rng = np.random.default_rng(2)
+    for letters, size in (("01", 48), ("ab", 64), ("x", 5)):
+        texts = ["".join(rng.choice(list(letters), size)) for _ in range(50)]
+        store = HAMMING_TEXT.pack(texts)
+        bits = text_bits(HAMMING_TEXT, store)
+        for q in (texts[3], texts[4][:-1] + "é", "z" * size):
+            d = HAMMING_TEXT.many(HAMMING_TEXT.one(q), store, np.arange(50))
+            for rows in (None, np.arange(0, 50, 3)):
+                got, x = HAMMING_TEXT.found(HAMMING_TEXT.one(q), store, rows, 20.0, bits)
+                want = np.flatnonzero(d <= 20) if rows is None else rows[d[rows] <= 20]
+                assert got.tolist() == want.tolist() and x.tolist() == d[want].tolist()
+    assert text_bits(HAMMING_TEXT, HAMMING_TEXT.pack(["01", "012"])) is None and text_bits(HAMMING_TEXT, HAMMING_TEXT.pack(["01", "23"])) is None
