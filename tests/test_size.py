@@ -75,3 +75,10 @@ def test_hamming_distances_of_two_letter_texts_by_bits():
                 want = np.flatnonzero(d <= 20) if rows is None else rows[d[rows] <= 20]
                 assert got.tolist() == want.tolist() and x.tolist() == d[want].tolist()
     assert text_bits(HAMMING_TEXT, HAMMING_TEXT.pack(["01", "012"])) is None and text_bits(HAMMING_TEXT, HAMMING_TEXT.pack(["01", "23"])) is None
+
+
+def test_classic_hst_distance_reads_the_vectors(spark, small):
+    got = entry.queries()["classic_hst_distance"](spark, small)
+    want = sql_rows(small, "classic_hst_distance")
+    assert same(got.toPandas(), want)
+    assert len(want) == queries.objects(spark, small, "vec2").count() and want["level"].nunique() > 1
