@@ -82,3 +82,10 @@ def test_classic_hst_distance_reads_the_vectors(spark, small):
     want = sql_rows(small, "classic_hst_distance")
     assert same(got.toPandas(), want)
     assert len(want) == queries.objects(spark, small, "vec2").count() and want["level"].nunique() > 1
+
+
+def test_space_report_of_more_objects_than_a_tree_may_hold(spark, small, monkeypatch):
+    want = entry.queries()["space_report"](spark, small).collect()
+    monkeypatch.setattr(tree, "LOCAL_OBJECTS", 100)
+    monkeypatch.setattr(queries, "_HELD", {})
+    assert entry.queries()["space_report"](spark, small).collect() == want
