@@ -12,6 +12,7 @@ from metrictree import queries
 from metrictree.functions import metrics
 from metrictree.functions.metrics import EDIT, HAMMING_BITS, HAMMING_TEXT, text_bits
 from metrictree.operators import rings, scan, tree
+from metrictree.operators.baselines import ClusterList
 from metrictree.operators.objects import prepare
 from metrictree.sources import fixtures
 
@@ -107,3 +108,37 @@ def test_edit_distances_by_bits_equal_those_by_lines():
                 assert EDIT.many(code, store, rows).tolist() == want.tolist()
                 assert np.minimum(EDIT.within(code, store, rows, 3.0), 4).tolist() == np.minimum(want, 4).tolist()
     assert pickle.loads(pickle.dumps(store)).where(97).tolist() == store.where(97).tolist()
+
+
+@pytest.mark.parametrize("name", ["cost_build", "cost_pages"])
+def test_costs_of_more_objects_than_a_tree_may_hold(spark, small, monkeypatch, name):
+    want = entry.queries()[name](spark, small).toPandas()
+    monkeypatch.setattr(tree, "LOCAL_OBJECTS", 1_000)
+    monkeypatch.setattr(queries, "_HELD", {})
+    got = entry.queries()[name](spark, small).toPandas()
+    assert queries._dealt(spark, small, "bits48")[1] > 1 and len(got) == len(want)
+    if name == "cost_build":
+        key = ["data", "method"]
+        got, want = (t.set_index(key).sort_index() for t in (got, want))
+        assert (got["n"] == want["n"]).all() and (got["n_dist"] > 0).all()
+        assert got.loc[("bits48", "tree"), "bytes"] == want.loc[("bits48", "tree"), "bytes"]  # the same tree
+
+
+def test_method_costs_of_more_objects_than_a_tree_may_hold(spark, small, monkeypatch):
+    monkeypatch.setattr(tree, "LOCAL_OBJECTS", 1_000)
+    monkeypatch.setattr(queries, "_HELD", {})
+    monkeypatch.setattr(queries, "FAMILIES", {k: queries.FAMILIES[k] for k in ("pivot_tree", "cluster_list")})
+    got = queries.method_costs(spark, small, "bits48").toPandas().set_index(["method", "kind"])["n_dist"]
+    assert len(got) == 10 and (got > 0).all() and got["scan", "knn"] == 1500 and (got <= 1500 * 1.1).all()
+
+
+def test_cluster_list_takes_the_same_members_as_a_stable_sort():
+    rng = np.random.default_rng(5)
+    values = rng.integers(0, 1 << 12, 500).tolist()
+    left = np.arange(500)
+    for c, _, rows, away in ClusterList(left, values, HAMMING_BITS, bucket=20).clusters:
+        d = HAMMING_BITS.many(HAMMING_BITS.one(values[c]), HAMMING_BITS.pack(values), left)
+        order = np.argsort(d, kind="stable")[:21]
+        assert c == left[0] and rows.tolist() == left[order].tolist() and away.tolist() == d[order].tolist()
+        left = np.delete(left, order)
+    assert not len(left)
