@@ -179,10 +179,25 @@ def _links(one: tuple, two: tuple, f: int, limit: float, same: bool) -> tuple[np
         sims = np.triu(sims, 1) if limit > 0 else sims
     a, b = np.nonzero(sims >= limit)
     first = np.ones(len(a), bool)
-    for lo in range(0, len(a), 2048):
-        s = slice(lo, lo + 2048)
-        x, y = one[3][a[s]], two[3][b[s]]
-        first[s] = ~((x[:, :, None] == y[:, None, :]) & (x[:, :, None] < f) & (x[:, :, None] >= 0)).any(axis=(1, 2))
+    if not len(a):
+        return a, b, first
+    # only earlier filters of vectors that have a pair count, and of those only filters that several lists name
+    x, y = np.unique(a), np.unique(b)
+    early = np.concatenate([one[3][x], two[3][y]])
+    row, place = np.nonzero((early >= 0) & (early < f))
+    names, which, often = np.unique(early[row, place], return_inverse=True, return_counts=True)
+    keep = often[which] > 1
+    row, which = row[keep], (np.cumsum(often > 1) - 1)[which[keep]]
+    earlier = np.zeros((len(x), len(y)), bool)
+    order = np.argsort(which, kind="stable")
+    row, which = row[order], which[order]
+    several = int((often > 1).sum())
+    for lo in range(0, several, 4096):  # bounded: 4096 filters of two chunks
+        s = slice(*np.searchsorted(which, [lo, lo + 4096]))
+        named = np.zeros((len(early), min(4096, several - lo)), np.float32)
+        named[row[s], which[s] - lo] = 1
+        earlier |= named[: len(x)] @ named[len(x) :].T > 0
+    first = ~earlier[np.searchsorted(x, a), np.searchsorted(y, b)]
     return a, b, first
 
 

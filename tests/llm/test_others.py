@@ -327,3 +327,22 @@ def test_mixture_is_written_in_its_order(spark, tmp_path):
     half = got.iloc[: len(got) // 2]
     share = half.text.str.split().str.len().groupby(half.source).sum()
     assert (abs(share / share.sum() - weight) < 0.05).all()
+
+
+def test_first_shared_filters_equal_those_of_all_lists():
+    """As the lists compared entry by entry, without an array of all pairs' lists."""
+    rng = np.random.default_rng(6)
+    for n, width, kinds in ((40, 12, 60), (700, 30, 20_000), (300, 3, 5)):
+        x = np.repeat(rng.standard_normal((n // 10, 8)), 10, axis=0) + 0.05 * rng.standard_normal((n, 8))
+        x /= np.linalg.norm(x, axis=1, keepdims=True)
+        lists = np.sort(rng.integers(0, kinds, (n, width)), axis=1)
+        lists[rng.random((n, width)) < 0.2] = -1
+        f = kinds // 2
+        lists[:, -1] = f
+        one, two = (np.arange(n), np.ones(n), x, lists), (np.arange(n // 2), np.ones(n // 2), x[: n // 2], lists[: n // 2])
+        for right, same_ in ((one, True), (two, False)):
+            a, b, first = C._links(one, right, f, 0.9, same_)
+            assert len(a)
+            for i, j, got in zip(a, b, first, strict=True):
+                early = set(one[3][i].tolist()) & set(right[3][j].tolist())
+                assert got == (not any(0 <= e < f for e in early))
