@@ -142,3 +142,9 @@ def test_cluster_list_takes_the_same_members_as_a_stable_sort():
         assert c == left[0] and rows.tolist() == left[order].tolist() and away.tolist() == d[order].tolist()
         left = np.delete(left, order)
     assert not len(left)
+
+
+def test_range_join_two_tables_meets_only_words_with_a_common_rest(spark, small):
+    got = entry.queries()["range_join_two_tables"](spark, small)
+    assert same(got.toPandas(), sql_rows(small, "range_join_two_tables"))
+    assert "CoGroup" not in got._jdf.queryExecution().optimizedPlan().toString()  # no word is sent to shelves of all others
