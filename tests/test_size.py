@@ -148,3 +148,11 @@ def test_range_join_two_tables_meets_only_words_with_a_common_rest(spark, small)
     got = entry.queries()["range_join_two_tables"](spark, small)
     assert same(got.toPandas(), sql_rows(small, "range_join_two_tables"))
     assert "CoGroup" not in got._jdf.queryExecution().optimizedPlan().toString()  # no word is sent to shelves of all others
+
+
+def test_nearest_words_of_a_large_set_go_by_rings(spark, small, monkeypatch):
+    monkeypatch.setattr(queries, "KNN_TREE", 100)
+    monkeypatch.setattr(queries, "_HELD", {})
+    got = entry.queries()["knn_words_de"](spark, small)
+    assert same(got.toPandas(), sql_rows(small, "knn_words_de"))
+    assert "CoGroup" in got._jdf.queryExecution().optimizedPlan().toString()
