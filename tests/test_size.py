@@ -11,7 +11,7 @@ import __spark_entry__ as entry
 from metrictree import queries
 from metrictree.functions import metrics
 from metrictree.functions.metrics import EDIT, HAMMING_BITS, HAMMING_TEXT, text_bits
-from metrictree.operators import rings, scan, tree
+from metrictree.operators import rings, scan, search, tree
 from metrictree.operators.baselines import ClusterList
 from metrictree.operators.objects import prepare
 from metrictree.sources import fixtures
@@ -156,3 +156,15 @@ def test_nearest_words_of_a_large_set_go_by_rings(spark, small, monkeypatch):
     got = entry.queries()["knn_words_de"](spark, small)
     assert same(got.toPandas(), sql_rows(small, "knn_words_de"))
     assert "CoGroup" in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_a_range_without_rules_meets_every_object_at_once(spark, small, monkeypatch):
+    """Answers and counters of the walk from node to node, which an unknown rule's name leaves as it was."""
+    s = search.searcher(queries._index(spark, small, "words_es"))
+    calls, q = [], EDIT.one("casa")
+    monkeypatch.setattr(s, "far", lambda *a, far=s.far: calls.append(1) or far(*a))
+    _, rows, dist, cost = s.range(q, 2.0, frozenset())
+    assert len(calls) == 1
+    intervals, rows2, dist2, cost2 = s.range(q, 2.0, frozenset({"no rule"}))
+    assert not intervals and cost == cost2 and cost.n_dist == len(s.ids)
+    assert dict(zip(rows.tolist(), dist.tolist(), strict=True)) == dict(zip(rows2.tolist(), dist2.tolist(), strict=True)) and len(rows)
